@@ -20,7 +20,8 @@ the threshold of 0.85 is missed by all bands with probability 2e-9.
 
 Defined results: null or empty texts have no shingles and stand alone; a text
 shorter than the shingle is one shingle; repeated rows with equal ids get equal
-results; other columns are ignored.
+results; a row without id can't stand for a group and isn't kept; other columns are
+ignored.
 """
 
 from __future__ import annotations
@@ -256,4 +257,4 @@ def near_duplicates(docs: DataFrame, how: MinMax = MinMax()) -> DataFrame:
     drop(spark, shared, near, links, joined, opened, rest, more)
 
     named = classes.join(whole.select(F.col("node").alias("rep"), "component"), "rep", "left").select("set_hi", "set_lo", "n_shingles", F.coalesce("component", "rep").alias("component_id"))
-    return table.select("doc_id", "n_shingles", "set_hi", "set_lo").join(named, ["set_hi", "set_lo", "n_shingles"]).select("doc_id", "n_shingles", "component_id", (F.col("doc_id") == F.col("component_id")).alias("kept"))
+    return table.select("doc_id", "n_shingles", "set_hi", "set_lo").join(named, ["set_hi", "set_lo", "n_shingles"]).select("doc_id", "n_shingles", "component_id", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(False)).alias("kept"))

@@ -121,10 +121,11 @@ def rate_of(p: Column, steps: list[list[float]]) -> Column:
     return F.aggregate(each, F.lit(1.0), lambda r, g: F.greatest(F.lit(0.0), r - F.aggregate(F.zip_with(p, g, lambda a, b: a * b), F.lit(0.0), lambda s, x: s + x)))
 
 
-def fit_rates(table: DataFrame, weights: dict[str, float], how: Mix = Mix()) -> tuple[list[list[float]], list[dict[str, float]]]:
+def fit_rates(table: DataFrame, weights: dict[str, float], how: Mix = Mix(), relative: bool = False) -> tuple[list[list[float]], list[dict[str, float]]]:
     """Gradients of every round, and the expected tokens of each domain before each.
 
-    ``table`` has n_tokens and p; ``weights`` are the wanted shares of all tokens.
+    ``table`` has n_tokens and p; ``weights`` are the wanted shares of all tokens, or with
+    ``relative`` factors on the present shares (1 where none is given).
     """
     k = len(DOMAINS)
     steps: list[list[float]] = []
@@ -137,7 +138,7 @@ def fit_rates(table: DataFrame, weights: dict[str, float], how: Mix = Mix()) ->
         seen.append(dict(zip(DOMAINS, now.tolist())))
         if present is None:
             present = now
-            share = np.array([weights.get(d, 0.0) for d in DOMAINS]) * (present > 0)
+            share = np.array([weights.get(d, float(relative)) for d in DOMAINS]) * (present if relative else present > 0)
             target = share / (share.sum() or 1.0) * present.sum()
         error = np.where(present > 0, (now - target) / np.maximum(present, 1e-9), 0.0)
         if np.abs(error).max() < 1e-4:
@@ -146,14 +147,14 @@ def fit_rates(table: DataFrame, weights: dict[str, float], how: Mix = Mix()) ->
     return steps, seen
 
 
-def document_rates(docs: DataFrame, labels: DataFrame, weights: dict[str, float], how: Mix = Mix()) -> DataFrame:
+def document_rates(docs: DataFrame, labels: DataFrame, weights: dict[str, float], how: Mix = Mix(), relative: bool = False) -> DataFrame:
     """doc_id, n_tokens, one posterior for each domain, rate and copies for every row of ``docs``.
 
     ``copies`` rounds the rate up or down by a hash of the id, so totals hold in expectation.
     """
     spark = docs.sparkSession
     table = stage(spark, posteriors(docs, train(docs, labels, how), how), "posteriors")
-    steps, _ = fit_rates(table, weights, how)
+    steps, _ = fit_rates(table, weights, how, relative)
     return table.select("doc_id", "n_tokens", *(F.col("p")[i].alias(f"p_{d}") for i, d in enumerate(DOMAINS)), rate_of(F.col("p"), steps).alias("rate")).withColumn("copies", copies(F.col("rate"), F.col("doc_id")))
 
 
@@ -162,9 +163,9 @@ def copies(rate: Column, doc_id: Column) -> Column:
     return F.floor(rate + F.pmod(F.xxhash64(doc_id, F.lit("copies")), F.lit(1 << 30)) / float(1 << 30)).cast("long")
 
 
-def mixed(docs: DataFrame, labels: DataFrame, weights: dict[str, float], most: int | None = None, how: Mix = Mix()) -> DataFrame:
+def mixed(docs: DataFrame, labels: DataFrame, weights: dict[str, float], most: int | None = None, how: Mix = Mix(), relative: bool = False) -> DataFrame:
     """Rows of ``docs`` with all their columns, each as often as its copies say, at most ``most`` times."""
-    rates = document_rates(docs, labels, weights, how).select("doc_id", "copies").dropDuplicates(["doc_id"])
+    rates = document_rates(docs, labels, weights, how, relative).select("doc_id", "copies").dropDuplicates(["doc_id"])
     n = F.col("_copies") if most is None else F.least("_copies", F.lit(most))
     kept = docs.join(rates.select(F.col("doc_id").alias("_doc"), F.col("copies").alias("_copies")), docs["doc_id"] == F.col("_doc"))
     out = kept.filter(n > 0)
