@@ -30,9 +30,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .recent import Recent
+
 MARK = "▁"
 UNKNOWN_PENALTY = 10.0
-CACHE_WORDS, WORD_LIMIT = 1_000_000, 48
+CACHE_WORDS, WORD_LIMIT = 400_000, 48
 
 
 class Vocabulary:
@@ -159,7 +161,7 @@ class Codec:
     def __init__(self, path: str):
         self.vocab = Vocabulary(path)
         self.search = StreamingViterbi(self.vocab)
-        self.words: dict[str, bytes] = {}
+        self.words = Recent(CACHE_WORDS)
         self.runs = re.compile(" *[^ ]+| +").findall
 
     def _through(self, text: str) -> bytes:
@@ -171,16 +173,17 @@ class Codec:
             return b""
         if not self.vocab.words_stand_alone or MARK in text:
             return self._through(" " + text)
-        if len(self.words) > CACHE_WORDS:
-            self.words.clear()
-        known, out = self.words.get, []
+        self.words.settle()
+        known, out = self.words.young.get, []
         units = self.runs(" " + text) if "  " in text or text[0] == " " or text[-1] == " " else [" " + w for w in text.split(" ")]
         for unit in units:
             got = known(unit)
+            if got is None:
+                got = self.words.seldom(unit)
             if got is None:
                 got = self._through(unit)
                 if len(unit) <= WORD_LIMIT:
-                    self.words[unit] = got
+                    self.words.put(unit, got)
             out.append(got)
         return b"".join(out)
 
