@@ -66,26 +66,38 @@ def code_length(first: Column) -> Column:
 
 def _number(hex_digits: Column) -> Column:
     """Bigint of up to 16 hex digits, as two's complement where there are 16."""
-    padded = F.lpad(hex_digits, 16, "0")
-    high = F.conv(F.substring(padded, 1, 8), 16, 10).cast("bigint")
-    low = F.conv(F.substring(padded, 9, 8), 16, 10).cast("bigint")
+    high = F.conv(F.substring(F.lpad(hex_digits, 16, "0"), 1, 8), 16, 10).cast("bigint")
+    low = F.conv(F.right(hex_digits, F.lit(8)), 16, 10).cast("bigint")
     return F.shiftleft(high, 32).bitwiseOR(low)
 
 
+def _let(value: Column, body) -> Column:
+    """Evaluate ``value`` once and use it in ``body`` as often as needed."""
+    return F.element_at(F.transform(F.array(value), body), 1)
+
+
 def vl_decode(code: Column, start: Column | int = 1) -> Column:
     """The value whose code begins at byte ``start`` (from 1) of a longer key."""
     at = F.lit(start) if isinstance(start, int) else start
-    digits = F.hex(code)
-    first = F.conv(F.substring(digits, 2 * at - 1, F.lit(2)), 16, 10).cast("int")
-    n = code_length(first)
-    whole = F.substring(digits, 2 * at - 1, 2 * n)
-    out = F.when(n == 1, first.cast("bigint").bitwiseAND(F.lit(63)) - F.when(first < 0x80, 64).otherwise(0))
-    for k in range(2, 6):
-        body = _number(whole).bitwiseAND(F.lit((1 << BITS[k - 1]) - 1))
-        out = out.when(n == k, body - F.when(first < 0x80, 1 << BITS[k - 1]).otherwise(0))
-    for k in range(6, 9):
-        out = out.when(n == k, _number(F.substring(whole, 3, 2 * k - 2)) - F.when(first < 0x80, 1 << BITS[k - 1]).otherwise(0))
-    return out.otherwise(_number(F.substring(whole, 3, 16)))
+
+    def value(x: Column) -> Column:
+        first, whole = x["first"], x["whole"]
+        positive = first >= 0x80
+        out = F.when(x["n"] == 1, first.cast("bigint").bitwiseAND(F.lit(63)) - F.when(positive, 0).otherwise(64))
+        for k in range(2, 9):
+            low = x["number"].bitwiseAND(F.lit((1 << BITS[k - 1]) - 1))
+            out = out.when(x["n"] == k, low - F.when(positive, 0).otherwise(1 << BITS[k - 1]))
+        return out.otherwise(_number(F.substring(whole, 3, 16)))
+
+    def numbered(x: Column) -> Column:
+        whole = F.substring(x["digits"], F.lit(1), 2 * x["n"])
+        # the last sixteen digits hold every payload up to eight bytes
+        return F.struct(x["n"].alias("n"), x["first"].alias("first"), whole.alias("whole"), _number(F.right(whole, F.lit(16))).alias("number"))
+
+    digits = F.substring(F.hex(code), 2 * at - 1, F.lit(18))
+    head = _let(digits, lambda d: F.struct(d.alias("digits"), F.conv(F.substring(d, 1, 2), 16, 10).cast("int").alias("first")))
+    sized = _let(head, lambda x: F.struct(x["digits"].alias("digits"), x["first"].alias("first"), code_length(x["first"]).alias("n")))
+    return _let(_let(sized, numbered), value)
 
 
 def fixed_header_length(value: Column) -> Column:

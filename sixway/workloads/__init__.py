@@ -1,3 +1,3 @@
 """Registered queries: importing this package fills the registry."""
 
-from . import loading  # noqa: F401
+from . import codes, loading  # noqa: F401
