@@ -1,3 +1,3 @@
 """Registered queries: importing this package fills the registry."""
 
-from . import codes, loading  # noqa: F401
+from . import answers, codes, loading  # noqa: F401
