@@ -1,3 +1,3 @@
 """Registered queries: importing this package fills the registry."""
 
-from . import answers, codes, loading, surface  # noqa: F401
+from . import answers, codes, loading, streams, surface  # noqa: F401
