@@ -50,12 +50,7 @@ def import_engine(spark: SparkSession, sf_dir: str, **options):
     """The engine's full load: dictionary, six orders, twelve statistics."""
     from ..store import TripleStore
 
-    st = TripleStore(spark, sf_dir, "u", **options)
-    for perm in PERMS:
-        st.index(perm)
-        st.pairs(perm)
-        st.singles(perm)
-    return st
+    return TripleStore(spark, sf_dir, "u", **options).load()
 
 
 def indexed_rows(spark: SparkSession, paths: dict[str, str]) -> DataFrame:

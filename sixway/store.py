@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from concurrent.futures import ThreadPoolExecutor
+
 from pyspark.sql import DataFrame, SparkSession
 
 from .operators import ids as ids_
@@ -74,6 +76,21 @@ class TripleStore:
     def singles(self, perm: str) -> DataFrame:
         return self._once("singles " + perm, lambda: materialise(stats.single_stats(self.pairs(perm)), "singles"))
 
+    def load(self, at_once: int = 3) -> "TripleStore":
+        """The full bulk load: dictionary, six orders, twelve statistics.
+
+        ``at_once`` orders are written side by side; with one at a time the shuffle needs a sixth of the space.
+        """
+        self.encoded()
+        self.sample()
+        with ThreadPoolExecutor(at_once) as pool:
+            list(pool.map(self.index, stats.PERMS))
+            list(pool.map(self.pairs, ("spo", "pos", "sop")))  # the mirrored three are the same rows
+            for perm in stats.PERMS:
+                self.pairs(perm)
+            list(pool.map(self.singles, stats.PERMS))
+        return self
+
     def bucketed(self, by: str) -> str:
         """Name of the merge layout's table: by predicate, bucketed and sorted on subject or object."""
 
