@@ -16,7 +16,6 @@ kind, then start; repeated rows and other columns are carried along.
 
 from __future__ import annotations
 
-import hashlib
 import re
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -118,60 +117,72 @@ def neighbours(text: str, spans: dict[str, list[tuple[int, int]]], how: Disclosu
     return out
 
 
-def entity_terms(docs: DataFrame, how: Disclosure) -> DataFrame:
-    """(entity, term, n): different texts with the term near the entity; the empty term counts the entity itself."""
+def with_copies(docs: DataFrame, how: Disclosure) -> DataFrame:
+    """(text, copies): each text with the number of rows that hold exactly it.
+
+    Only texts that occur more than once are looked up; their hashes are broadcast while
+    they are at most ``broadcast_terms``, and joined by a shuffle beyond that.
+    """
+    marked = docs.select("text", F.xxhash64("text").alias("mark"))
+    again = stage(docs.sparkSession, marked.groupBy("mark").agg(F.count(F.lit(1)).alias("copies")).filter("copies > 1"), "copies")
+    few = again.limit(how.broadcast_terms + 1).count() <= how.broadcast_terms
+    joined = marked.join(F.broadcast(again) if few else again, "mark", "left")
+    return joined.select("text", F.coalesce("copies", F.lit(1)).alias("copies"))
+
+
+def _counted(rows: DataFrame, keys_of, keys: list[str]) -> DataFrame:
+    """Different texts of each key: every copy adds its share of one, combined in each task first."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total: dict[tuple, float] = {}
+
+        def flushed() -> pa.RecordBatch:
+            got = list(total)
+            out = pa.RecordBatch.from_arrays([*(pa.array([g[i] for g in got], pa.string()) for i in range(len(keys))), pa.array(list(total.values()), pa.float64())], names=[*keys, "part"])
+            total.clear()
+            return out
+
         for batch in batches:
-            entity, term, key = [], [], []
-            for item in batch.column(0):
-                text = item.as_py() or ""
-                found = neighbours(text, base_spans(text), how)
-                if found:
-                    mark = int.from_bytes(hashlib.blake2b(text.encode("utf-8", "surrogatepass"), digest_size=8).digest(), "little", signed=True)
-                    for e, t in found:
-                        entity.append(e)
-                        term.append(t)
-                        key.append(mark)
-            yield pa.RecordBatch.from_arrays([pa.array(entity, pa.string()), pa.array(term, pa.string()), pa.array(key, pa.int64())], names=["entity", "term", "mark"])
-
-    rows = docs.select("text").mapInArrow(run, "entity string, term string, mark long")
-    return rows.distinct().groupBy("entity", "term").agg(F.count(F.lit(1)).alias("n"))
-
-
-def _terms_of(docs: DataFrame, wanted: DataFrame, how: Disclosure) -> DataFrame:
-    """(term, mark) for every text and every wanted term in it."""
-    spark = docs.sparkSession
+            for item, copies in zip(batch.column(0), batch.column(1)):
+                share = 1.0 / copies.as_py()
+                for key in keys_of(item.as_py() or ""):
+                    total[key] = total.get(key, 0.0) + share
+            if len(total) > 500_000:
+                yield flushed()
+        yield flushed()
+
+    schema = ", ".join(f"{k} string" for k in keys) + ", part double"
+    return rows.mapInArrow(run, schema).groupBy(*keys).agg(F.round(F.sum("part")).cast("long").alias("n"))
+
+
+def entity_terms(texts: DataFrame, how: Disclosure) -> DataFrame:
+    """(entity, term, n): different texts with the term near the entity; the empty term counts the entity itself."""
+    return _counted(texts, lambda text: neighbours(text, base_spans(text), how), ["entity", "term"])
+
+
+def term_texts(texts: DataFrame, wanted: DataFrame, how: Disclosure) -> DataFrame:
+    """(term, n): different texts that hold each wanted term."""
+    spark = texts.sparkSession
     known = [r["term"] for r in wanted.limit(how.broadcast_terms + 1).collect()]
     small = len(known) <= how.broadcast_terms
     held = spark.sparkContext.broadcast(frozenset(known) if small else None)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        keep = held.value
-        for batch in batches:
-            term, key = [], []
-            for item in batch.column(0):
-                text = item.as_py() or ""
-                found = set(_TERM.findall(text.lower()))
-                if keep is not None:
-                    found &= keep
-                if found:
-                    mark = int.from_bytes(hashlib.blake2b(text.encode("utf-8", "surrogatepass"), digest_size=8).digest(), "little", signed=True)
-                    term += found
-                    key += [mark] * len(found)
-            yield pa.RecordBatch.from_arrays([pa.array(term, pa.string()), pa.array(key, pa.int64())], names=["term", "mark"])
-
-    rows = docs.select("text").mapInArrow(run, "term string, mark long")
-    return rows if small else rows.join(wanted, "term", "left_semi")
+    def terms(text: str):
+        found = set(_TERM.findall(text.lower()))
+        return [(t,) for t in (found if held.value is None else found & held.value)]
+
+    counted = _counted(texts, terms, ["term"])
+    return counted if small else counted.join(wanted, "term", "left_semi")
 
 
 def disclosing_terms(docs: DataFrame, how: Disclosure = Disclosure()) -> DataFrame:
     """(term, share, removed): terms whose information about some protected entity exceeds a threshold."""
     spark = docs.sparkSession
-    pairs = stage(spark, entity_terms(docs, how).filter(F.col("n") >= how.support), "pairs")
+    texts = with_copies(docs, how)
+    pairs = stage(spark, entity_terms(texts, how).filter(F.col("n") >= how.support), "pairs")
     wanted = pairs.filter("term <> ''").select("term").distinct()
     total = docs.select(F.count(F.lit(1)).alias("n")).first()["n"]
-    held = _terms_of(docs, wanted, how).distinct().groupBy("term").agg(F.count(F.lit(1)).alias("n_term"))
+    held = term_texts(texts, wanted, how).withColumnRenamed("n", "n_term")
     entities = pairs.filter("term = ''").select("entity", F.col("n").alias("n_entity"))
     scored = pairs.filter("term <> ''").join(entities, "entity").join(held, "term")
     mutual = F.log(F.col("n") * F.lit(float(max(total, 1))) / (F.col("n_entity") * F.col("n_term")))
