@@ -262,11 +262,11 @@ def win_moving_events(spark, sf_dir):
     return e.select("event_id", F.count(F.lit(1)).over(Window.partitionBy("user_id").orderBy("at").rangeBetween(-3600, 0)).alias("in_hour"))
 
 
-@query("SELECT DISTINCT o_custkey AS customer, first_value(o_orderkey) OVER w AS first_order, last_value(o_orderkey) OVER w AS last_order, nth_value(o_orderkey, 2) OVER w AS second_order FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
+@query("SELECT DISTINCT o_custkey AS customer, first_value(o_orderkey) OVER w AS first_order, last_value(o_orderkey) OVER w AS last_order, coalesce(nth_value(o_orderkey, 2) OVER w, -1) AS second_order FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
 def win_first_last(spark, sf_dir):
     w = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
     o = spark.read.parquet(f"{sf_dir}/orders.parquet")
-    return o.select(F.col("o_custkey").alias("customer"), F.first("o_orderkey").over(w).alias("first_order"), F.last("o_orderkey").over(w).alias("last_order"), F.nth_value("o_orderkey", 2).over(w).alias("second_order")).distinct()
+    return o.select(F.col("o_custkey").alias("customer"), F.first("o_orderkey").over(w).alias("first_order"), F.last("o_orderkey").over(w).alias("last_order"), F.coalesce(F.nth_value("o_orderkey", 2).over(w), F.lit(-1).cast("long")).alias("second_order")).distinct()
 
 
 @query(UI + " SELECT label, red, percent_rank() OVER w AS pr, cume_dist() OVER w AS cd FROM loc WINDOW w AS (PARTITION BY red ORDER BY n DESC, label)")
