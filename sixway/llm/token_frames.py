@@ -37,12 +37,17 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .recent import Recent
 from .shared import new_folder, open_shared, rename_shared
 
 #: Fixed values of the public frame formats.
 SKIPPABLE_INDEX, SKIPPABLE_SEEK, SEEK_FOOTER = 0x184D2A50, 0x184D2A5E, 0x8F92EAB1
 FRAME_IDS = 1 << 16
-CACHE_UNITS = 1_000_000
+CACHE_UNITS, CACHE_PIECES = 450_000, 60_000
+#: Fixed alphabet of byte-level vocabularies: printable bytes stand for themselves, the rest follow from 256 on.
+PRINTABLE = [*range(33, 127), *range(161, 173), *range(174, 256)]
+MARKS = frozenset(".,;:!?|")
+WRITTEN = {b: chr(256 + k) for k, b in enumerate(b for b in range(256) if b not in PRINTABLE)}
 
 
 class UnitEncoder:
@@ -64,20 +69,41 @@ class UnitEncoder:
         self.tok.encode_special_tokens = True
         self.width = 2 if self.tok.get_vocab_size() <= 1 << 16 else 4
         self.kind = f"<u{self.width}"
+        self.kind_code = "H" if self.width == 2 else "I"
         self.split = self.tok.pre_tokenizer.pre_tokenize_str
         self.merge = self.tok.model.tokenize
-        self.units: dict[str, bytes] = {}
-        self.pieces: dict[str, bytes] = {}
+        self.units = Recent(CACHE_UNITS)
+        self.pieces = Recent(CACHE_PIECES)
         self.long_runs = re.compile(r"\s\s\s|\s\s\Z").search
 
-    def _unit(self, unit: str) -> bytes:
-        out = []
-        for piece, _ in self.split(unit):
-            got = self.pieces.get(piece)
-            if got is None:
-                got = self.pieces[piece] = np.array([t.id for t in self.merge(piece)], self.kind).tobytes()
-            out.append(got)
-        found = self.units[unit] = b"".join(out)
+    def _ids(self, piece: str) -> bytes:
+        """Ids of one piece, in the byte alphabet."""
+        ids = [t.id for t in self.merge(piece)]
+        return struct.pack(f"<{len(ids)}{self.kind_code}", *ids)
+
+    def _piece(self, piece: str) -> bytes:
+        """The same from memory, for pieces other than words."""
+        got = self.pieces.young.get(piece)
+        if got is None:
+            got = self.pieces.seldom(piece)
+        if got is None:
+            got = self._ids(piece)
+            self.pieces.put(piece, got)
+        return got
+
+    def _word(self, word: str) -> bytes:
+        """Ids of a blank and what stands up to the next blank."""
+        found = self.units.seldom(word)
+        if found is None:
+            # a blank and Latin letters are one piece, and so is a single mark after them
+            if word.isalpha() and max(word) < "\u0250":
+                found = self._ids((" " + word).encode().decode("latin-1").translate(WRITTEN))
+            elif word[-1:] in MARKS and word[:-1].isalpha() and max(word) < "\u0250":
+                found = self.units.young.get(word[:-1]) or self._word(word[:-1])
+                found += self._piece(word[-1])
+            else:
+                found = b"".join([self._piece(piece) for piece, _ in self.split(" " + word)])
+            self.units.put(word, found)
         return found
 
     def encode(self, text: str) -> bytes:
@@ -85,16 +111,15 @@ class UnitEncoder:
             return b""
         if self.long_runs(text):
             return np.array(self.tok.encode(text, add_special_tokens=False).ids, self.kind).tobytes()
-        head, *rest = text.split(" ")
-        if len(self.units) > CACHE_UNITS:
-            self.units.clear()
-        if len(self.pieces) > CACHE_UNITS:
-            self.pieces.clear()
-        known = self.units.get
-        out = [self._unit(head)] if head else []
-        for unit in rest:
-            got = known(unit := " " + unit)
-            out.append(self._unit(unit) if got is None else got)
+        self.units.settle()
+        self.pieces.settle()
+        words = text.split(" ")
+        out = list(map(self.units.young.get, words))
+        out[0] = b"".join([self._piece(piece) for piece, _ in self.split(words[0])]) if words[0] else b""
+        if None in out:
+            for i, got in enumerate(out):
+                if got is None:
+                    out[i] = self._word(words[i])
         return b"".join(out)
 
 
