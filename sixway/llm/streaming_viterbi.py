@@ -6,8 +6,10 @@ as soon as the back pointers of all of them lead through one boundary. What lies
 that boundary can't change any more and is forgotten.
 
 Where no piece of the vocabulary goes on from other characters to a word mark, every
-word begins at such a boundary; words up to a length are then remembered with their ids
-(a bounded memory for each worker), and longer ones go through the window.
+word begins at such a boundary. So does a line, if line breaks have no piece, and a
+punctuation mark after a letter, if no piece holds the two. Words between such boundaries
+are remembered with their ids up to a length (a bounded memory for each worker); longer
+ones go through the window.
 
 Characters without a piece cost a fixed penalty below the worst score and become one byte
 piece for each of their UTF-8 bytes. White space is never dropped or normalised: the
@@ -22,6 +24,7 @@ repeated rows and other columns don't matter.
 from __future__ import annotations
 
 import re
+import struct
 import zlib
 from collections.abc import Iterator
 
@@ -34,7 +37,9 @@ from .recent import Recent
 
 MARK = "▁"
 UNKNOWN_PENALTY = 10.0
-CACHE_WORDS, WORD_LIMIT = 400_000, 48
+_NEVER = float("-inf")
+CACHE_WORDS, WORD_LIMIT = 150_000, 48
+MARKS = ".,;:!?|"
 
 
 class Vocabulary:
@@ -67,7 +72,9 @@ class Vocabulary:
         self.names = ["" if sp.is_control(i) else names[i] for i in range(n)]
         self.is_byte = np.zeros(n, bool)
         self.is_byte[list(self.byte_of)] = True
-        self.words_stand_alone = all(MARK not in names[i].lstrip(MARK) for i in plain)
+        self.words_stand_alone = all(MARK not in names[i].lstrip(MARK) for i in plain) and "\n" not in self.table and not any("\n" in names[i] for i in plain)
+        inside = {n[k : k + 2] for n in (names[i] for i in plain) for k in range(len(n) - 1)}
+        self.marks_stand_alone = frozenset(m for m in MARKS if not any(x[0].isalpha() and x[1] == m for x in inside))
 
     def byte_ids(self, char: str) -> list[int]:
         return [self.bytes[b] for b in char.encode("utf-8", "surrogatepass")]
@@ -99,6 +106,41 @@ class StreamingViterbi:
                 out += self._commit()
         return out
 
+    def whole(self, text: str) -> list[int]:
+        """All ids of a text that fits into the window at once: nothing can be committed before its end."""
+        size, look, unknown = len(text), self.vocab.table.get, self.vocab.unknown
+        best = [_NEVER] * (size + 1)
+        best[0] = 0.0
+        back = [0] * (size + 1)
+        piece = [-1] * (size + 1)
+        for i in range(size):
+            here = best[i]
+            if here == _NEVER:
+                continue
+            j = i + 1
+            entry = look(text[i])
+            if (entry is None or entry[0] < 0) and here + unknown > best[j]:
+                best[j], back[j], piece[j] = here + unknown, i, -1
+            while entry is not None:
+                k, gain = entry
+                if k >= 0 and here + gain > best[j]:
+                    best[j], back[j], piece[j] = here + gain, i, k
+                j += 1
+                if j > size:
+                    break
+                entry = look(text[i:j])
+        out: list[int] = []
+        end = size
+        while end > 0:
+            start, k = back[end], piece[end]
+            if k >= 0:
+                out.append(k)
+            else:
+                out.extend(reversed(self.vocab.byte_ids(text[start:end])))
+            end = start
+        out.reverse()
+        return out
+
     def finish(self) -> list[int]:
         """The remaining ids; afterwards a new text may begin."""
         self._search(len(self.text))
@@ -163,9 +205,30 @@ class Codec:
         self.search = StreamingViterbi(self.vocab)
         self.words = Recent(CACHE_WORDS)
         self.runs = re.compile(" *[^ ]+| +").findall
+        self.line_break = self._through("\n")
+        self.mark_ids = {m: self._through(m) for m in self.vocab.marks_stand_alone}
 
     def _through(self, text: str) -> bytes:
-        return np.array(self.search.feed(text.replace(" ", MARK)) + self.search.finish(), "<i4").tobytes()
+        marked = text.replace(" ", MARK)
+        if len(marked) < 3 * self.vocab.longest:
+            ids = self.search.whole(marked)
+        else:
+            ids = self.search.feed(marked) + self.search.finish()
+        return struct.pack(f"<{len(ids)}i", *ids)
+
+    def _look(self, key: str) -> bytes:
+        """Ids of a word: keyed by itself after one blank, behind a line break at a line's start, or with its blanks."""
+        got = self.words.young.get(key)
+        if got is None:
+            got = self.words.seldom(key)
+        if got is None:
+            if key[-1:] in self.mark_ids and key[-2:-1].isalpha():
+                got = self._look(key[:-1]) + self.mark_ids[key[-1]]
+            else:
+                got = self._through(key[1:] if key[:1] == "\n" else key if key[:1] == " " else " " + key)
+            if len(key) <= WORD_LIMIT:
+                self.words.put(key, got)
+        return got
 
     def encode(self, text: str) -> bytes:
         """Packed 32-bit ids of a whole text."""
@@ -174,17 +237,25 @@ class Codec:
         if not self.vocab.words_stand_alone or MARK in text:
             return self._through(" " + text)
         self.words.settle()
-        known, out = self.words.young.get, []
-        units = self.runs(" " + text) if "  " in text or text[0] == " " or text[-1] == " " else [" " + w for w in text.split(" ")]
-        for unit in units:
-            got = known(unit)
-            if got is None:
-                got = self.words.seldom(unit)
-            if got is None:
-                got = self._through(unit)
-                if len(unit) <= WORD_LIMIT:
-                    self.words.put(unit, got)
-            out.append(got)
+        known, look, out = self.words.young.get, self._look, []
+        for n, line in enumerate(text.split("\n")):
+            if n:
+                out.append(self.line_break)
+                if not line:
+                    continue
+            if "  " in line or line[:1] == " " or line[-1:] == " ":
+                units = self.runs(line if n else " " + line)
+                out += [look("\n" + u if u[0] != " " else u if u[:2] in ("  ", " ") else u[1:]) for u in units]
+                continue
+            words = line.split(" ")
+            got = list(map(known, words))
+            if n:
+                got[0] = look("\n" + words[0])
+            if None in got:
+                for i, ids in enumerate(got):
+                    if ids is None:
+                        got[i] = look(words[i])
+            out += got
         return b"".join(out)
 
     def decode(self, ids: np.ndarray) -> str:
