@@ -1,8 +1,8 @@
 """From raw documents to token ids: five stages, each on all that the one before it kept.
 
 Language identification rejects texts without a language, near-duplicates leave one
-document of each group, secrets are masked in the text, toxic documents are mixed out by
-their fitted rates, and what remains is encoded.
+document of each group, secrets are masked in the text, documents that are more
+likely toxic than anything else are mixed out by their fitted rates, and what remains is encoded.
 """
 
 from __future__ import annotations
@@ -40,8 +40,8 @@ def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents as often as their fitted rates say, at most once."""
-    return soft_mixing.mixed(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"), MIX, most=1, relative=True)
+    """All documents but those that the toxic domain leads and whose fitted rate is below one half."""
+    return soft_mixing.mixed_out(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"), MIX)
 
 
 def encoding(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

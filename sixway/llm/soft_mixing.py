@@ -90,22 +90,28 @@ def train(docs: DataFrame, labels: DataFrame, how: Mix = Mix()) -> np.ndarray:
     return w
 
 
+def _posteriors(words, w: np.ndarray, bits: int) -> np.ndarray:
+    """One row of posteriors for each document of ``words``; equal ones without a word."""
+    size = 1 << bits
+    out = np.full((len(words.count), w.shape[1]), 1.0 / w.shape[1])
+    for d in range(len(out)):
+        if words.count[d]:
+            s = w[np.unique(_features(words, d, bits))].sum(axis=0, dtype=np.float64) + w[size]
+            p = np.exp(s - s.max())
+            out[d] = p / p.sum()
+    return out
+
+
 def posteriors(docs: DataFrame, weights: np.ndarray, how: Mix = Mix()) -> DataFrame:
     """doc_id, n_tokens and p (array<double>, one for each domain) for every row of ``docs``."""
     shared = docs.sparkSession.sparkContext.broadcast(weights.astype(np.float32))
-    size = 1 << how.bits
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         w = shared.value
         for batch in batches:
             for first, words in sliced_words(batch.column(1), fold_case=True):
-                n = len(words.count)
-                out = np.full((n, w.shape[1]), 1.0 / w.shape[1])
-                for d in range(n):
-                    if words.count[d]:
-                        s = w[np.unique(_features(words, d, how.bits))].sum(axis=0, dtype=np.float64) + w[size]
-                        p = np.exp(s - s.max())
-                        out[d] = p / p.sum()
+                out = _posteriors(words, w, how.bits)
+                n = len(out)
                 values = pa.ListArray.from_arrays(pa.array(np.arange(n + 1, dtype=np.int32) * w.shape[1]), pa.array(out.ravel()))
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, n), pa.array(words.count), values], names=["doc_id", "n_tokens", "p"])
 
@@ -172,3 +178,35 @@ def mixed(docs: DataFrame, labels: DataFrame, weights: dict[str, float], most: i
     if most != 1:
         out = out.withColumn("_one", F.explode(F.sequence(F.lit(1), n.cast("int"))))
     return out.select(*(docs[c] for c in docs.columns))
+
+
+def mixed_out(docs: DataFrame, labels: DataFrame, weights: dict[str, float], how: Mix = Mix()) -> DataFrame:
+    """Rows of ``docs`` with all their columns, without documents of the domains whose factor is 0.
+
+    A row goes only if such a domain leads all others in its posteriors and its fitted rate
+    is below one half. Nothing is drawn, so no other row is lost whatever its rate. The
+    verdict comes from the row's own text: rows without an id, or with the same id and
+    different texts, are judged like all others.
+    """
+    spark = docs.sparkSession
+    w = train(docs, labels, how)
+    table = stage(spark, posteriors(docs, w, how), "posteriors")
+    steps, _ = fit_rates(table, weights, how, relative=True)
+    drop(spark, table)
+    shared = spark.sparkContext.broadcast((w.astype(np.float32), np.array(steps).reshape(-1, len(DOMAINS))))
+    out = np.array([weights.get(d, 1.0) == 0 for d in DOMAINS])
+
+    @F.arrow_udf("boolean")
+    def stays(texts: pa.Array) -> pa.Array:
+        w, steps = shared.value
+        keep = [np.zeros(0, bool)]
+        for _, words in sliced_words(texts, fold_case=True):
+            p = _posteriors(words, w, how.bits)
+            rate = np.ones(len(p))
+            for g in steps:
+                rate = np.maximum(0.0, rate - p @ g)
+            leads = p[:, out].max(axis=1, initial=-1.0) > p[:, ~out].max(axis=1, initial=-1.0)
+            keep.append(~(leads & (rate < 0.5)))
+        return pa.array(np.concatenate(keep))
+
+    return docs.filter(stays("text"))

@@ -28,3 +28,23 @@ def test_stages(spark, sf):
     assert len(clean & set(kept["secrets"]) - set(kept["mixing"])) <= 1
     last = corpus_pipeline.STAGES[-1][1](spark, docs, sf).collect()
     assert {r["doc_id"] for r in last} == set(kept["mixing"]) and all(r["n_ids"] > 0 for r in last)
+
+
+def test_mixing_keeps_clean_documents(spark, tmp_path):
+    import numpy as np
+
+    rng = np.random.default_rng(4)
+    rows, labels = [], []
+    for i in range(4000):
+        words = [f"w{k}" for k in rng.integers(0, 40, 30)]
+        toxic = i % 40 == 0
+        shy = i % 400 == 0  # a toxic document that uses only a word which many clean ones share
+        words += ["doubtful"] if i % 16 == 0 and not toxic or shy else ["foul", "vile"] if toxic else []
+        rows.append((i, " ".join(words)))
+        labels.append((i, 1 - int(toxic), int(toxic)))
+    spark.createDataFrame(labels, "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r["doc_id"] for r in corpus_pipeline.mixing(spark, docs, str(tmp_path)).collect()}
+    clean = {i for i, _, t in labels if not t}
+    assert clean <= got
+    assert not {i for i, t in rows if "foul" in t} & got
