@@ -8,10 +8,14 @@ bound; then it goes only to blocks whose own radius leaves room above that bound
 
 Identical vectors have identical products with any query, so of each such group only the
 k + 1 smallest ids can ever be asked for; the rest is set aside exactly, not sampled.
+Repeated rows, equal in id and vector, are one row before that cut and before the search.
 
 Defined results: vectors that are null, empty, or hold a null or non-finite component take
 no part; vectors of another length are never compared; ties go to the smaller id; a query
-with fewer candidates than k returns them all; other columns are ignored.
+with fewer candidates than k returns them all; other columns are ignored; repeated rows
+give the same result as one row (the SQL twin counts rows, so it repeats neighbours there;
+it is the same wherever no row is repeated); an id with several vectors takes part with each
+of them, and appears once for each different score.
 """
 
 from __future__ import annotations
@@ -100,7 +104,7 @@ class CoverTree:
 
 
 class Best:
-    """The k best (score, smaller id first) of each query of a group."""
+    """The k best different (score, smaller id first) of each query of a group."""
 
     def __init__(self, n: int, k: int, floor: np.ndarray):
         self.k = k
@@ -115,7 +119,13 @@ class Best:
     def add(self, rows: np.ndarray, scores: np.ndarray, ids: np.ndarray) -> None:
         s = np.concatenate((self.score[rows], scores), axis=1)
         i = np.concatenate((self.id[rows], np.broadcast_to(ids, scores.shape)), axis=1)
-        order = np.lexsort((i, -s), axis=1)[:, : self.k]
+        order = np.lexsort((i, -s), axis=1)
+        a, b = np.take_along_axis(s, order, 1), np.take_along_axis(i, order, 1)
+        again = (a[:, 1:] == a[:, :-1]) & (b[:, 1:] == b[:, :-1]) & (a[:, 1:] > -np.inf)
+        if again.any():  # vectors of one id with the same product are one entry
+            np.put_along_axis(s, order[:, 1:], np.where(again, -np.inf, a[:, 1:]), 1)
+            order = np.lexsort((i, -s), axis=1)
+        order = order[:, : self.k]
         self.score[rows] = np.take_along_axis(s, order, 1)
         self.id[rows] = np.take_along_axis(i, order, 1)
 
@@ -182,9 +192,10 @@ def _pivots(points: DataFrame, how: TopK) -> tuple[np.ndarray, np.ndarray]:
 def top_k(points: DataFrame, queries: DataFrame, how: TopK = TopK()) -> DataFrame:
     """(query_id, rank, vec_id, score) for every row of ``queries`` against all ``points`` but itself.
 
-    Both are (vec_id, v array<long>).
+    Both are (vec_id, v array<long>); repeated rows count once.
     """
     spark = points.sparkSession
+    points, queries = points.dropDuplicates(["vec_id", "v"]), queries.dropDuplicates(["vec_id", "v"])
     same = Window.partitionBy("v").orderBy("vec_id")
     slim = points.withColumn("nth", F.row_number().over(same)).filter(F.col("nth") <= how.k + 1).drop("nth")
     centres, _ = _pivots(points, how)
@@ -233,7 +244,7 @@ def top_k(points: DataFrame, queries: DataFrame, how: TopK = TopK()) -> DataFram
         return routed.groupBy(*keys).cogroup(split_blocks.groupBy(*keys)).applyInPandas(search, schema)
 
     def ranked(found: DataFrame) -> DataFrame:
-        # identical queries or repeated rows would repeat a candidate
+        # vectors of one query id would repeat a candidate
         order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
         return found.distinct().withColumn("rank", F.row_number().over(order)).filter(F.col("rank") <= how.k)
 

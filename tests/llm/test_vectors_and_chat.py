@@ -32,6 +32,25 @@ def test_top_k_with_copies_ties_and_bad_vectors(spark):
     assert got == brute(vectors, [i for i in vectors if i % 3 == 0], 5)
 
 
+def test_top_k_with_repeated_rows(spark):
+    rng = np.random.default_rng(3)
+    rows = [(i, [float(x) for x in rng.normal(size=8)], 0.0) for i in range(90)]
+    how = cover_tree.TopK(k=5, block=30, pivots=4, leaf=4, queries=20)
+    once, df = search(spark, rows, how)
+    assert once == brute({r["vec_id"]: np.array(r["v"]) for r in df.collect()}, range(0, 90, 3), 5)
+    assert search(spark, rows * 2, how)[0] == once
+    # one row many times beside other ids of the same vector
+    many = rows + [rows[0]] * 30 + [(i, rows[0][1], 0.0) for i in range(200, 204)]
+    got, df = search(spark, many, how)
+    assert got == brute({r["vec_id"]: np.array(r["v"]) for r in df.collect()}, [*range(0, 90, 3), 201], 5)
+
+
+def test_best_counts_an_entry_once():
+    best = cover_tree.Best(1, 2, np.array([-np.inf]))
+    best.add(np.array([0]), np.array([[3.0, 3.0, 2.0, 1.0]]), np.array([7, 7, 8, 9]))
+    assert best.score.tolist() == [[3.0, 2.0]] and best.id.tolist() == [[7, 8]]
+
+
 def test_top_k_empty_and_single(spark):
     assert search(spark, [], cover_tree.TopK(k=3))[0] == []
     assert search(spark, [(0, [1.0, 2.0], 0.0)], cover_tree.TopK(k=3))[0] == []
