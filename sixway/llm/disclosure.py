@@ -90,6 +90,11 @@ def base_spans(text: str) -> dict[str, list[tuple[int, int]]]:
     return out
 
 
+def terms_of(text: str) -> set[str]:
+    """Different terms of a text, each lower-cased by itself as those near an entity are."""
+    return set(_TERM.findall(text.lower())) if text.isascii() else {t.lower() for t in _TERM.findall(text)}
+
+
 def neighbours(text: str, spans: dict[str, list[tuple[int, int]]], how: Disclosure) -> set[tuple[str, str]]:
     """(entity, term) for the terms within ``window`` terms of a protected entity, and (entity, '') for itself."""
     every = sorted((s, e, k) for k, found in spans.items() for s, e in found)
@@ -168,7 +173,7 @@ def term_texts(texts: DataFrame, wanted: DataFrame, how: Disclosure) -> DataFram
     held = spark.sparkContext.broadcast(frozenset(known) if small else None)
 
     def terms(text: str):
-        found = set(_TERM.findall(text.lower()))
+        found = terms_of(text)
         return [(t,) for t in (found if held.value is None else found & held.value)]
 
     counted = _counted(texts, terms, ["term"])
@@ -218,8 +223,7 @@ def _spans(text: str, flagged: dict[str, bool]) -> tuple[dict[str, list[tuple[in
     base = base_spans(text)
     every = [(k, s, e) for k in KINDS for s, e in base[k]]
     if flagged:
-        lowered = text.lower()
-        if not flagged.keys().isdisjoint(_TERM.findall(lowered)):
+        if not flagged.keys().isdisjoint(terms_of(text)):
             added = []
             for m in _TERM.finditer(text):
                 removed = flagged.get(m[0].lower())
@@ -244,7 +248,16 @@ def sanitise(docs: DataFrame, terms: DataFrame, how: Disclosure = Disclosure(),
         rows = rows.withColumn("own", F.lit(None).cast("array<string>"))
     else:
         mark = F.xxhash64("text")
-        words = rows.select(mark.alias("mark"), F.explode(F.array_distinct(F.split(F.lower("text"), r"[\W_]+"))).alias("term")).distinct()
+
+        def terms_in(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                for i in range(0, batch.num_rows, 256):
+                    part = batch.slice(i, 256)
+                    found = [sorted(terms_of(item.as_py() or "")) for item in part.column(1)]
+                    yield pa.RecordBatch.from_arrays([part.column(0), pa.array(found, pa.list_(pa.string()))], names=["mark", "found"])
+
+        # the same terms as those counted: JVM patterns and lower-casing differ beyond ASCII
+        words = rows.select(mark.alias("mark"), "text").mapInArrow(terms_in, "mark long, found array<string>").select("mark", F.explode("found").alias("term")).distinct()
         per = words.join(terms, "term").groupBy("mark").agg(F.collect_list(F.concat(F.when(F.col("removed"), "1").otherwise("0"), "term")).alias("own"))
         rows = rows.withColumn("mark", mark).join(per, "mark", "left").drop("mark")
 

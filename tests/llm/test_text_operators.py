@@ -234,6 +234,19 @@ def test_private_data_and_disclosing_terms(spark):
     assert again == {k: r["spans"] for k, r in out.items()}
 
 
+def test_disclosing_terms_beyond_ascii(spark):
+    secret = ["müller-東京", "ΑΣ.Β", "İstanbul", "naïveté"]
+    rows = [(k, f"item {k} of {secret[k % 4]} for k{k % 4}@example.com here") for k in range(40)] + [(k, f"item {k} of friend here") for k in range(40, 80)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    out = []
+    for how in (disclosure.Disclosure(least_letters=1), disclosure.Disclosure(least_letters=1, broadcast_terms=0)):
+        terms = disclosure.disclosing_terms(df, how)
+        assert {"müller", "東京", "ας", "i̇stanbul", "naïveté"} <= {r["term"] for r in terms.collect()}
+        out.append({r["doc_id"]: (r["spans"], r["sanitised"]) for r in disclosure.sanitise(df, terms, how).collect()})
+    assert out[0] == out[1]
+    assert not any(t in out[0][k][1] for k in range(40) for t in ("müller", "東京", "ΑΣ", "İstanbul", "naïveté"))
+
+
 def test_base_private_data():
     got = disclosure.base_spans("a.b@c.de x@y +1 (555) 555-0100 4111 1111 1111 1111 10.0.0.256 10.0.0.1 4111111111111112")
     assert len(got["email"]) == 1 and len(got["ip"]) == 1
