@@ -8,6 +8,12 @@
   makes the probabilities honest.
 * Prediction reads nothing but the text, the whole of it.
 
+:func:`reject_unknown` tells texts of no learned language by their probability, which has to
+lie ``Language.least`` of the way from chance to certainty. It is taken at a temperature of at
+least 1: a calibration sample without errors asks for the lowest temperature there is, at which
+noise would be certain too. Where only one language is learned, nothing can be told apart and
+only texts without a letter go; very short noise can pass for a short text.
+
 Defined results: a null text, or one without a letter, is ``und`` with score 0; with no training
 rows at all every text is ``und``; ties go to the smaller language name; repeated rows get equal
 results; columns of other names are ignored.
@@ -30,7 +36,10 @@ SCHEMA = "doc_id long, lang_pred string, score double"
 
 @dataclass(frozen=True)
 class Language:
-    """``sample`` bounds the rows that are brought together for fitting."""
+    """``sample`` bounds the rows that are brought together for fitting.
+
+    ``least`` is the threshold for a language that can be told: 0 is chance, 1 certainty.
+    """
 
     orders: tuple[int, ...] = (1, 2, 3)
     bits: int = 15
@@ -41,6 +50,7 @@ class Language:
     l1: float = 0.02
     l2: float = 0.5
     seed: int = 5
+    least: float = 0.15
 
 
 @dataclass
@@ -51,6 +61,12 @@ class Model:
     temperature: float
     how: Language = field(default_factory=Language)
 
+    @property
+    def least(self) -> float:
+        """The probability from which on a language can be told."""
+        chance = 1 / max(1, len(self.labels))
+        return chance + self.how.least * (1 - chance)
+
     @property
     def sparsity(self) -> float:
         """Share of weights that are exactly zero."""
@@ -221,12 +237,14 @@ def predict(docs: DataFrame, model: Model) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, SCHEMA)
 
 
-def reject_unknown(docs: DataFrame, model: Model, least: float = 0.0) -> DataFrame:
+def reject_unknown(docs: DataFrame, model: Model, least: float | None = None) -> DataFrame:
     """Rows of ``docs`` with all their columns, without those whose language can't be told.
 
-    A row goes if its prediction is ``und`` or its score is below ``least``.
+    A row goes if its prediction is ``und`` or its probability, at a temperature of at least 1,
+    is below ``least`` (the model's own threshold where none is given).
     """
     shared = docs.sparkSession.sparkContext.broadcast(model)
+    least = model.least if least is None else least
 
     @F.pandas_udf("boolean")
     def known(texts: pd.Series) -> pd.Series:
@@ -235,12 +253,10 @@ def reject_unknown(docs: DataFrame, model: Model, least: float = 0.0) -> DataFra
         for text in texts:
             if not text or not m.labels or not has_letter(text):
                 out.append(False)
-            elif least <= 0:
-                out.append(True)
-            else:
-                at, n = counts(text, m.how)
-                s = weigh(at, n, m.idf) @ m.weights[at] / m.temperature
-                out.append(float(1 / np.exp(s - s.max()).sum()) >= least)
+                continue
+            at, n = counts(text, m.how)
+            s = weigh(at, n, m.idf) @ m.weights[at] / max(1.0, m.temperature)
+            out.append(float(1 / np.exp(s - s.max()).sum()) >= least)
         return pd.Series(out, dtype=bool)
 
     return docs.filter(known("text"))

@@ -48,3 +48,17 @@ def test_mixing_keeps_clean_documents(spark, tmp_path):
     clean = {i for i, _, t in labels if not t}
     assert clean <= got
     assert not {i for i, t in rows if "foul" in t} & got
+
+
+def test_language_rejects_gibberish(spark, sf):
+    import numpy as np
+
+    rng = np.random.default_rng(3)
+    alphabets = ["abcdefghijklmnopqrstuvwxyz ", "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/", "0123456789abcdef"]
+    noise = ["".join(rng.choice(list(a), n)) for a in alphabets for n in (200, 2000) for _ in range(5)]
+    noise += ["это русский текст о погоде и природе " * 5, "東京は日本の首都です。" * 10]
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    clean = {r["doc_id"] for r in docs.filter("text rlike '[a-z]'").select("doc_id").collect()}
+    other = spark.createDataFrame([(-1 - i, t) for i, t in enumerate(noise)], "doc_id long, text string")
+    got = {r["doc_id"] for r in corpus_pipeline.language(spark, docs.unionByName(other, allowMissingColumns=True), sf).select("doc_id").collect()}
+    assert clean <= got and min(got) >= 0
