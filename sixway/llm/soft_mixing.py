@@ -3,11 +3,17 @@
 A classifier fitted on a labelled table gives every document a posterior over domains.
 Nonnegative document rates are then fitted so that the expected tokens of each domain,
 the sum of rate * tokens * posterior, come to the targets: least squares by projected
-gradient, every gradient one aggregate over all documents. A document's rate follows
-from the gradients alone, so no state is kept for each document between rounds.
+gradient. A document's rate follows from the steps alone, so no state is kept for each
+document between rounds.
 
 With the residual of each domain weighed by its present tokens and steps measured by a
-document's tokens, the curvature is at most one, so a step of one always descends.
+document's tokens, the curvature is at most one, so a step of one always descends. Where
+posteriors overlap such steps are slow, so every round tries longer ones and steps scaled
+by the moments of the posteriors beside it, all in one pass over the documents, and takes
+the best. Rounds go on until every domain is within ``Mix.tolerance`` of its present tokens
+of the target, or until a plain step would move less than that share of all tokens: then the
+targets are out of reach or at the edge of what the posteriors allow, a warning says that they
+are not met, and the totals reached are given with the result.
 
 Defined results: a null or empty text has no tokens, equal posteriors and rate 1; without
 labelled rows all posteriors are equal; a domain without tokens can't be reached and its
@@ -17,6 +23,7 @@ come; other columns are carried along by ``mixed``.
 
 from __future__ import annotations
 
+import logging
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -40,15 +47,35 @@ class Mix:
     epochs: int = 6
     rate: float = 0.5
     l2: float = 1e-6
-    rounds: int = 25
+    tolerance: float = 1e-4
     seed: int = 7
 
 
+@dataclass
+class Fit:
+    """Steps of all rounds, expected tokens of each domain before and after them, and the targets.
+
+    ``reached`` is false where the targets are not met within the tolerance.
+    """
+
+    steps: list[list[float]]
+    present: dict[str, float]
+    totals: dict[str, float]
+    targets: dict[str, float]
+    reached: bool
+
+    def __str__(self) -> str:
+        return ", ".join(f"{d}: {self.totals[d]:.6g} of {self.targets[d]:.6g} tokens" for d in DOMAINS)
+
+
 def domain_of() -> Column:
     """Domain of a labelled row (quality, toxic)."""
     return F.when(F.col("toxic") == 1, 2).when(F.col("quality") == 1, 0).otherwise(1)
 
 
+_LOG = logging.getLogger(__name__)
+
+
 def _features(words, d: int, bits: int) -> np.ndarray:
     return (words.hash[words.first[d] : words.first[d + 1]] >> np.uint64(64 - bits)).astype(np.int32)
 
@@ -119,7 +146,7 @@ def posteriors(docs: DataFrame, weights: np.ndarray, how: Mix = Mix()) -> DataFr
 
 
 def rate_of(p: Column, steps: list[list[float]]) -> Column:
-    """A document's rate after the given gradients, from rate 1."""
+    """A document's rate after the given steps, from rate 1."""
     if not steps:
         return F.lit(1.0)
     flat = F.split(F.lit(";".join(",".join(repr(x) for x in s) for s in steps)), ";")
@@ -127,41 +154,83 @@ def rate_of(p: Column, steps: list[list[float]]) -> Column:
     return F.aggregate(each, F.lit(1.0), lambda r, g: F.greatest(F.lit(0.0), r - F.aggregate(F.zip_with(p, g, lambda a, b: a * b), F.lit(0.0), lambda s, x: s + x)))
 
 
-def fit_rates(table: DataFrame, weights: dict[str, float], how: Mix = Mix(), relative: bool = False) -> tuple[list[list[float]], list[dict[str, float]]]:
-    """Gradients of every round, and the expected tokens of each domain before each.
+def rates(p: np.ndarray, steps: list[list[float]] | np.ndarray) -> np.ndarray:
+    """Rates of documents (rows of posteriors) after the given steps, from rate 1."""
+    r = np.ones(len(p))
+    for g in steps:
+        r = np.maximum(0.0, r - p @ np.asarray(g))
+    return r
+
+
+def _tried(table: DataFrame, steps: list[list[float]], further: list[list[float]]) -> list[tuple[np.ndarray, np.ndarray, float]]:
+    """Tokens of each domain, moments of the posteriors and tokens moved after each of the further steps."""
+    k = len(DOMAINS)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = np.zeros((len(further), k + k * k + 1))
+        for batch in batches:
+            n = batch.column(0).to_numpy(zero_copy_only=False).astype(float)
+            p = batch.column(1).flatten().to_numpy(zero_copy_only=False).reshape(-1, k)
+            old = rates(p, steps)
+            for c, g in enumerate(further):
+                r = np.maximum(0.0, old - p @ np.asarray(g))
+                left = p * (n * (r > 0))[:, None]
+                total[c] += np.concatenate(((n * r) @ p, (left.T @ p).ravel(), [n @ np.abs(r - old)]))
+        yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(further), dtype=np.int32)), *(pa.array(x) for x in total.T)], names=["c", *(f"x{i}" for i in range(total.shape[1]))])
+
+    width = k + k * k + 1
+    sums = table.select("n_tokens", "p").mapInArrow(run, "c int, " + ", ".join(f"x{i} double" for i in range(width))).groupBy("c").agg(*(F.sum(f"x{i}").alias(f"x{i}") for i in range(width)))
+    got = {r["c"]: np.array(r[1:], float) for r in sums.collect()}
+    return [(x[:k], x[k:-1].reshape(k, k), float(x[-1])) for x in (got.get(c, np.zeros(width)) for c in range(len(further)))]
+
+
+def fit_rates(table: DataFrame, weights: dict[str, float], how: Mix = Mix(), relative: bool = False) -> Fit:
+    """Steps from rate 1 to the least-squares rates, run until they meet ``how.tolerance``.
 
     ``table`` has n_tokens and p; ``weights`` are the wanted shares of all tokens, or with
     ``relative`` factors on the present shares (1 where none is given).
     """
-    k = len(DOMAINS)
+    [(now, moments, _)] = _tried(table, [], [[0.0] * len(DOMAINS)])
+    present = now
+    share = np.array([weights.get(d, float(relative)) for d in DOMAINS]) * (present if relative else present > 0)
+    target = share / (share.sum() or 1.0) * present.sum()
+    weight = np.where(present > 0, 1 / np.maximum(present, 1e-9), 0.0)
     steps: list[list[float]] = []
-    seen: list[dict[str, float]] = []
-    present = target = None
-    for _ in range(how.rounds):
-        r = rate_of(F.col("p"), steps)
-        mass = table.select("n_tokens", "p", r.alias("r")).agg(*(F.coalesce(F.sum(F.col("r") * F.col("n_tokens") * F.col("p")[i]), F.lit(0.0)).alias(f"m{i}") for i in range(k))).first()
-        now = np.array([mass[f"m{i}"] for i in range(k)], float)
-        seen.append(dict(zip(DOMAINS, now.tolist())))
-        if present is None:
-            present = now
-            share = np.array([weights.get(d, float(relative)) for d in DOMAINS]) * (present if relative else present > 0)
-            target = share / (share.sum() or 1.0) * present.sum()
-        error = np.where(present > 0, (now - target) / np.maximum(present, 1e-9), 0.0)
-        if np.abs(error).max() < 1e-4:
+    while True:
+        error = (now - target) * weight
+        reached = bool(np.abs(error).max() < how.tolerance)
+        if reached:
             break
-        steps.append(error.tolist())
-    return steps, seen
+        root = np.sqrt(weight)
+        scaled = np.linalg.lstsq(root[:, None] * moments, root * (now - target), rcond=1e-12)[0]
+        further = [*((error * x).tolist() for x in (1, 4, 16, 64)), *((scaled * x).tolist() for x in (1, 0.5, 0.25, 0.125, 2, 4))]
+        tried = _tried(table, steps, further)
+        if tried[0][2] < how.tolerance * present.sum():
+            break
+        loss = [float((weight * (m - target) ** 2).sum()) for m, _, _ in tried]
+        best = int(np.argmin(loss))
+        if loss[best] >= float((weight * (now - target) ** 2).sum()):
+            break  # as near as floating-point numbers get
+        steps.append(further[best])
+        now, moments, _ = tried[best]
+    named = [dict(zip(DOMAINS, x.tolist())) for x in (present, now, target)]
+    fit = Fit(steps, *named, reached)
+    (_LOG.info if reached else _LOG.warning)("mixing targets %s after %d rounds (%s)", "met" if reached else "not met", len(steps), fit)
+    return fit
 
 
 def document_rates(docs: DataFrame, labels: DataFrame, weights: dict[str, float], how: Mix = Mix(), relative: bool = False) -> DataFrame:
     """doc_id, n_tokens, one posterior for each domain, rate and copies for every row of ``docs``.
 
     ``copies`` rounds the rate up or down by a hash of the id, so totals hold in expectation.
+    The totals reached and the targets are the result's attribute ``fit``.
     """
     spark = docs.sparkSession
     table = stage(spark, posteriors(docs, train(docs, labels, how), how), "posteriors")
-    steps, _ = fit_rates(table, weights, how, relative)
-    return table.select("doc_id", "n_tokens", *(F.col("p")[i].alias(f"p_{d}") for i, d in enumerate(DOMAINS)), rate_of(F.col("p"), steps).alias("rate")).withColumn("copies", copies(F.col("rate"), F.col("doc_id")))
+    fit = fit_rates(table, weights, how, relative)
+    out = table.select("doc_id", "n_tokens", *(F.col("p")[i].alias(f"p_{d}") for i, d in enumerate(DOMAINS)), rate_of(F.col("p"), fit.steps).alias("rate")).withColumn("copies", copies(F.col("rate"), F.col("doc_id")))
+    out.fit = fit
+    return out
 
 
 def copies(rate: Column, doc_id: Column) -> Column:
@@ -171,9 +240,9 @@ def copies(rate: Column, doc_id: Column) -> Column:
 
 def mixed(docs: DataFrame, labels: DataFrame, weights: dict[str, float], most: int | None = None, how: Mix = Mix(), relative: bool = False) -> DataFrame:
     """Rows of ``docs`` with all their columns, each as often as its copies say, at most ``most`` times."""
-    rates = document_rates(docs, labels, weights, how, relative).select("doc_id", "copies").dropDuplicates(["doc_id"])
+    drawn = document_rates(docs, labels, weights, how, relative).select("doc_id", "copies").dropDuplicates(["doc_id"])
     n = F.col("_copies") if most is None else F.least("_copies", F.lit(most))
-    kept = docs.join(rates.select(F.col("doc_id").alias("_doc"), F.col("copies").alias("_copies")), docs["doc_id"] == F.col("_doc"))
+    kept = docs.join(drawn.select(F.col("doc_id").alias("_doc"), F.col("copies").alias("_copies")), docs["doc_id"] == F.col("_doc"))
     out = kept.filter(n > 0)
     if most != 1:
         out = out.withColumn("_one", F.explode(F.sequence(F.lit(1), n.cast("int"))))
@@ -191,9 +260,9 @@ def mixed_out(docs: DataFrame, labels: DataFrame, weights: dict[str, float], how
     spark = docs.sparkSession
     w = train(docs, labels, how)
     table = stage(spark, posteriors(docs, w, how), "posteriors")
-    steps, _ = fit_rates(table, weights, how, relative=True)
+    steps = fit_rates(table, weights, how, relative=True).steps
     drop(spark, table)
-    shared = spark.sparkContext.broadcast((w.astype(np.float32), np.array(steps).reshape(-1, len(DOMAINS))))
+    shared = spark.sparkContext.broadcast((w.astype(np.float32), steps))
     out = np.array([weights.get(d, 1.0) == 0 for d in DOMAINS])
 
     @F.arrow_udf("boolean")
@@ -202,11 +271,8 @@ def mixed_out(docs: DataFrame, labels: DataFrame, weights: dict[str, float], how
         keep = [np.zeros(0, bool)]
         for _, words in sliced_words(texts, fold_case=True):
             p = _posteriors(words, w, how.bits)
-            rate = np.ones(len(p))
-            for g in steps:
-                rate = np.maximum(0.0, rate - p @ g)
             leads = p[:, out].max(axis=1, initial=-1.0) > p[:, ~out].max(axis=1, initial=-1.0)
-            keep.append(~(leads & (rate < 0.5)))
+            keep.append(~(leads & (rates(p, steps) < 0.5)))
         return pa.array(np.concatenate(keep))
 
     return docs.filter(stays("text"))

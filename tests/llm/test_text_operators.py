@@ -260,6 +260,16 @@ def test_base_private_data():
         assert [m.span() for m in plain.finditer(x)] == disclosure._mails(x)
 
 
+def test_mixing_runs_until_it_has_converged(spark):
+    for a, wanted in ((0.6, 0.59), (0.55, 0.545), (0.55, 0.7)):
+        table = spark.createDataFrame([(10 + i, [a, 1 - a, 0.0] if i % 2 else [1 - a, a, 0.0]) for i in range(200)], "n_tokens long, p array<double>")
+        fit = soft_mixing.fit_rates(table, {"high": wanted, "low": 1 - wanted})
+        rates = soft_mixing.rates(np.array([r["p"] for r in table.collect()]), fit.steps)
+        got = sum(x * r["n_tokens"] * r["p"][0] for x, r in zip(rates, table.collect())) / sum(x * r["n_tokens"] for x, r in zip(rates, table.collect()))
+        assert abs(got - min(a, wanted)) < 1e-3
+        assert fit.reached == (wanted <= a) and fit.totals["toxic"] == 0 and fit.targets["high"] > 0
+
+
 def test_mixing_reaches_its_targets(spark, sf, docs):
     labels = spark.read.parquet(f"{sf}/labels.parquet")
     rows = soft_mixing.document_rates(docs, labels, {"high": 0.7, "low": 0.3}).collect()
