@@ -25,9 +25,19 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near-duplicates, the one of the smallest id."""
-    kept = minmax_dedup.near_duplicates(docs.select("doc_id", "text")).filter("kept").select("doc_id")
-    return docs.join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(*docs.columns)
+    """One document of each group of near-duplicates, the one of the smallest id.
+
+    Rows without an id, and rows whose id stands for different texts, can't be told apart
+    by it: they stand alone, so all of them stay and none stands for a group.
+    """
+    mark = F.xxhash64(F.coalesce("text", F.lit("")))
+    clash = docs.filter("doc_id is not null").groupBy("doc_id").agg(F.min(mark).alias("lo"), F.max(mark).alias("hi")).filter("lo < hi").select("doc_id")
+    clash = stage(spark, clash, "clashing")
+    known = docs.join(clash, "doc_id", "left_anti").filter("doc_id is not null")
+    kept = minmax_dedup.near_duplicates(known.select("doc_id", "text")).filter("kept").select("doc_id")
+    one = known.join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(*docs.columns)
+    alone = docs.join(clash, "doc_id", "left_semi").select(*docs.columns).union(docs.filter("doc_id is null"))
+    return one.union(alone)
 
 
 def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -62,3 +62,11 @@ def test_language_rejects_gibberish(spark, sf):
     other = spark.createDataFrame([(-1 - i, t) for i, t in enumerate(noise)], "doc_id long, text string")
     got = {r["doc_id"] for r in corpus_pipeline.language(spark, docs.unionByName(other, allowMissingColumns=True), sf).select("doc_id").collect()}
     assert clean <= got and min(got) >= 0
+
+
+def test_rows_without_own_id_stand_alone(spark, sf):
+    text = "one two three four five six seven eight nine ten "
+    rows = [(1, text * 2), (2, text * 2), (3, text * 2), (3, "quite another text of the same id"), (4, "copied row"), (4, "copied row"), (None, "no id here"), (None, text * 2)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = [tuple(r) for r in corpus_pipeline.near_duplicates(spark, docs, sf).collect()]
+    assert sorted(got, key=str) == sorted([rows[0], rows[2], rows[3], rows[4], rows[6], rows[7]], key=str)
