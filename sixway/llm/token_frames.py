@@ -17,7 +17,8 @@ before one are the sizes of earlier files plus its own position.
 
 Defined results: a null text is an empty document, which still gets the end id;
 repeated rows are written as often as they come, side by side; an empty table writes
-no file; special-token strings in a text are ordinary text; other columns are ignored.
+no file; the string of an added token in a text becomes that token's id, as the library has
+it (``ordinary`` reads it as text instead); other columns are ignored.
 """
 
 from __future__ import annotations
@@ -56,17 +57,20 @@ class UnitEncoder:
     Byte-level pre-tokenisation never joins what stands before a run of white space with
     the run, nor a single blank with anything but the word after it. So a text whose white
     space comes in runs of at most two may be cut before every blank, and each distinct
-    piece is encoded once. Any other text goes to the library in one piece.
+    piece is encoded once. Any other text, and every text that holds the string of an
+    added token, goes to the library in one piece.
     """
 
-    def __init__(self, path: str):
+    def __init__(self, path: str, ordinary: bool = False):
         import re
 
         from tokenizers import Tokenizer
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         self.tok = Tokenizer.from_file(path)
-        self.tok.encode_special_tokens = True
+        self.tok.encode_special_tokens = ordinary
+        added = [t.content for t in self.tok.get_added_tokens_decoder().values() if not (ordinary and t.special)]
+        self.added = re.compile("|".join(map(re.escape, added))).search if added else None
         self.width = 2 if self.tok.get_vocab_size() <= 1 << 16 else 4
         self.kind = f"<u{self.width}"
         self.kind_code = "H" if self.width == 2 else "I"
@@ -109,7 +113,7 @@ class UnitEncoder:
     def encode(self, text: str) -> bytes:
         if not text:
             return b""
-        if self.long_runs(text):
+        if self.long_runs(text) or (self.added and self.added(text)):
             return np.array(self.tok.encode(text, add_special_tokens=False).ids, self.kind).tobytes()
         self.units.settle()
         self.pieces.settle()
@@ -123,14 +127,14 @@ class UnitEncoder:
         return b"".join(out)
 
 
-_ENCODERS: dict[str, UnitEncoder] = {}
+_ENCODERS: dict[tuple[str, bool], UnitEncoder] = {}
 
 
-def encoder(path: str) -> UnitEncoder:
+def encoder(path: str, ordinary: bool = False) -> UnitEncoder:
     """The encoder of this worker process; it stays for later tasks."""
-    if path not in _ENCODERS:
-        _ENCODERS[path] = UnitEncoder(path)
-    return _ENCODERS[path]
+    if (path, ordinary) not in _ENCODERS:
+        _ENCODERS[path, ordinary] = UnitEncoder(path, ordinary)
+    return _ENCODERS[path, ordinary]
 
 
 class FrameWriter:
@@ -227,11 +231,11 @@ class TokenFiles:
     files: tuple[tuple[str, int, int], ...]
 
 
-def encode_ids(docs: DataFrame, tokenizer: str, end_id: int | None) -> DataFrame:
+def encode_ids(docs: DataFrame, tokenizer: str, end_id: int | None, ordinary: bool = False) -> DataFrame:
     """doc_id and packed ids of every whole text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        enc = encoder(tokenizer)
+        enc = encoder(tokenizer, ordinary)
         end = b"" if end_id is None else np.array([end_id], enc.kind).tobytes()
         for batch in batches:
             for i in range(0, batch.num_rows, 512):
@@ -241,7 +245,7 @@ def encode_ids(docs: DataFrame, tokenizer: str, end_id: int | None) -> DataFrame
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, ids binary")
 
 
-def write_token_files(docs: DataFrame, tokenizer: str, end_id: int | None = None, folder: str | None = None, rows_per_file: int = 20_000, frame_ids: int = FRAME_IDS) -> TokenFiles:
+def write_token_files(docs: DataFrame, tokenizer: str, end_id: int | None = None, folder: str | None = None, rows_per_file: int = 20_000, frame_ids: int = FRAME_IDS, ordinary: bool = False) -> TokenFiles:
     """Encode ``docs`` and write files of ascending, disjoint doc_id ranges.
 
     Cut points come from quantiles of doc_id alone, a scan of one column, so texts are
@@ -263,7 +267,7 @@ def write_token_files(docs: DataFrame, tokenizer: str, end_id: int | None = None
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(np.searchsorted(bounds, ids.to_numpy(zero_copy_only=False), "left").astype(np.int32))], names=["doc_id", "ids", "part"])
 
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        width = encoder(tokenizer).width
+        width = encoder(tokenizer, ordinary).width
         attempt = TaskContext.get().taskAttemptId()
         done: list[tuple[int, str, int, int]] = []
         sink = writer = None
@@ -289,7 +293,7 @@ def write_token_files(docs: DataFrame, tokenizer: str, end_id: int | None = None
             finish()
         yield pa.RecordBatch.from_arrays([pa.array([d[k] for d in done], t) for k, t in enumerate((pa.int32(), pa.string(), pa.int64(), pa.int64()))], names=["part", "file", "docs", "ids"])
 
-    placed = encode_ids(docs, tokenizer, end_id).mapInArrow(place, "doc_id long, ids binary, part int")
+    placed = encode_ids(docs, tokenizer, end_id, ordinary).mapInArrow(place, "doc_id long, ids binary, part int")
     made = placed.repartitionById(len(cuts) + 1, F.col("part")).sortWithinPartitions("part", "doc_id").mapInArrow(write, "part int, file string, docs long, ids long")
     before, files = 0, []
     for r in sorted(made.collect()):  # one row for each file

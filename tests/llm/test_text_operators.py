@@ -71,7 +71,6 @@ def test_token_files(spark, docs, texts):
 
     path = queries._tokenizer("byte_bpe_50k.json")
     tok = Tokenizer.from_file(path)
-    tok.encode_special_tokens = True
     files = token_frames.write_token_files(docs, path, end_id=2, rows_per_file=60, frame_ids=1000)
     assert len(files.files) > 2
     at = 0
@@ -81,6 +80,20 @@ def test_token_files(spark, docs, texts):
         at += len(ids)
 
 
+def test_added_tokens_are_the_library(spark):
+    from tokenizers import Tokenizer
+
+    path = queries._tokenizer("byte_bpe_50k.json")
+    texts = ["<|endoftext|>", "a <|endoftext|> b", "x<|endoftext|>\n<|endoftext|>", "<|endoftext", "the end|> of <| text"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    for ordinary in (False, True):
+        tok = Tokenizer.from_file(path)
+        tok.encode_special_tokens = ordinary
+        got = {r["doc_id"]: np.frombuffer(r["ids"], "<u2").tolist() for r in token_frames.encode_ids(df, path, 2, ordinary).collect()}
+        assert got == {i: [*tok.encode(t, add_special_tokens=False).ids, 2] for i, t in enumerate(texts)}
+        assert (50256 in got[0]) is not ordinary
+
+
 def test_token_frames_are_checked(tmp_path):
     p = tmp_path / "x"
     with open(p, "wb") as f:
