@@ -5,11 +5,11 @@ The best segmentation of a text maximises the sum of its pieces' scores. Only th
 as soon as the back pointers of all of them lead through one boundary. What lies before
 that boundary can't change any more and is forgotten.
 
-Where no piece of the vocabulary goes on from other characters to a word mark, every
-word begins at such a boundary. So does a line, if line breaks have no piece, and a
-punctuation mark after a letter, if no piece holds the two. Words between such boundaries
-are remembered with their ids up to a length (a bounded memory for each worker); longer
-ones go through the window.
+Where no piece of the vocabulary goes on from other characters to a word mark, all paths
+meet where a word begins, so the window commits everything there. So it does at a line
+break, if line breaks have no piece, and at a punctuation mark after a letter, if no piece
+holds the two. What the window committed between two such boundaries is remembered up to
+a length (a bounded memory for each worker), so a word goes through the window once.
 
 Characters without a piece cost a fixed penalty below the worst score and become one byte
 piece for each of their UTF-8 bytes. White space is never dropped or normalised: the
@@ -85,35 +85,49 @@ class StreamingViterbi:
 
     def __init__(self, vocab: Vocabulary):
         self.vocab = vocab
+        self.step = 4 * vocab.longest
+        self.held = 0  # most characters that were ever held
+        self.fed = 0  # characters that went through the window
+        self._forget()
+
+    def _forget(self) -> None:
         self.text = ""  # from the last committed boundary on
-        self.best: list[float | None] = [0.0]
-        self.back: list[tuple[int, int]] = [(-1, -1)]  # start of the last piece, its id or -1
+        self.best = [0.0]  # best score up to each position of the window
+        self.back = [-1]  # where the last piece on that path begins
+        self.piece = [-1]  # and its id, or -1 for bytes
         self.next = 0  # first start not yet searched
-        self.held = 0  # most characters that were ever held
 
-    def feed(self, more: str) -> list[int]:
-        """Ids that became certain with ``more``."""
+    def feed(self, more: str, boundary: bool = False) -> list[int]:
+        """Ids that became certain with ``more``.
+
+        ``boundary`` says that no piece goes on beyond it, as at the end of a text or of a
+        word that stands alone: all paths meet there, so everything is committed.
+        """
         out: list[int] = []
-        step = 4 * self.vocab.longest
-        for i in range(0, len(more), step):
-            part = more[i : i + step]
-            self.text += part
-            self.best += [None] * len(part)
-            self.back += [(-1, -1)] * len(part)
-            self.held = max(self.held, len(self.text))
+        for i in range(0, len(more), self.step):
+            part = more[i : i + self.step] if len(more) > self.step else more
+            size = len(part)
+            self.text = self.text + part if self.text else part
+            self.best += [_NEVER] * size
+            self.back += [-1] * size
+            self.piece += [-1] * size
+            self.fed += size
+            if len(self.text) > self.held:
+                self.held = len(self.text)
             if len(self.text) >= 3 * self.vocab.longest:
                 self._search(len(self.text) - self.vocab.longest + 1)
                 out += self._commit()
+        if boundary:
+            self._search(len(self.text))
+            out += self._ids(len(self.text))
+            self._forget()
         return out
 
-    def whole(self, text: str) -> list[int]:
-        """All ids of a text that fits into the window at once: nothing can be committed before its end."""
-        size, look, unknown = len(text), self.vocab.table.get, self.vocab.unknown
-        best = [_NEVER] * (size + 1)
-        best[0] = 0.0
-        back = [0] * (size + 1)
-        piece = [-1] * (size + 1)
-        for i in range(size):
+    def _search(self, stop: int) -> None:
+        """Extend every path that ends before ``stop`` by all pieces of the vocabulary."""
+        text, best, back, piece, look, unknown = self.text, self.best, self.back, self.piece, self.vocab.table.get, self.vocab.unknown
+        size = len(text)
+        for i in range(self.next, stop):
             here = best[i]
             if here == _NEVER:
                 continue
@@ -129,70 +143,36 @@ class StreamingViterbi:
                 if j > size:
                     break
                 entry = look(text[i:j])
+        self.next = max(self.next, stop)
+
+    def _ids(self, end: int) -> list[int]:
+        """Ids of the best path up to a position of the window."""
         out: list[int] = []
-        end = size
         while end > 0:
-            start, k = back[end], piece[end]
+            start, k = self.back[end], self.piece[end]
             if k >= 0:
                 out.append(k)
             else:
-                out.extend(reversed(self.vocab.byte_ids(text[start:end])))
+                out.extend(reversed(self.vocab.byte_ids(self.text[start:end])))
             end = start
         out.reverse()
         return out
 
-    def finish(self) -> list[int]:
-        """The remaining ids; afterwards a new text may begin."""
-        self._search(len(self.text))
-        out = self._ids(len(self.text))
-        self.text, self.best, self.back, self.next = "", [0.0], [(-1, -1)], 0
-        return out
-
-    def _search(self, stop: int) -> None:
-        text, best, back, look = self.text, self.best, self.back, self.vocab.table.get
-        size, unknown = len(text), self.vocab.unknown
-        for i in range(self.next, stop):
-            here = best[i]
-            if here is None:
-                continue
-            for j in range(i + 1, size + 1):
-                entry = look(text[i:j])
-                if entry is None:
-                    break
-                piece, gain = entry
-                if piece >= 0:
-                    score = here + gain
-                    old = best[j]
-                    if old is None or score > old:
-                        best[j] = score
-                        back[j] = (i, piece)
-            first = look(text[i])
-            if (first is None or first[0] < 0) and (best[i + 1] is None or here + unknown > best[i + 1]):
-                best[i + 1] = here + unknown
-                back[i + 1] = (i, -1)
-        self.next = max(self.next, stop)
-
-    def _ids(self, end: int) -> list[int]:
-        parts = []
-        while end > 0:
-            start, piece = self.back[end]
-            parts.append([piece] if piece >= 0 else self.vocab.byte_ids(self.text[start:end]))
-            end = start
-        return [x for part in reversed(parts) for x in part]
-
     def _commit(self) -> list[int]:
-        live = {j for j in range(self.next, len(self.text) + 1) if self.best[j] is not None}
+        """Follow all surviving paths back to where they meet; ids before that are certain."""
+        live = {j for j in range(self.next, len(self.text) + 1) if self.best[j] != _NEVER}
         while len(live) > 1:
             top = max(live)
             live.remove(top)
-            live.add(self.back[top][0])
+            live.add(self.back[top])
         boundary = live.pop() if live else 0
         if boundary <= 0:
             return []
         out, base = self._ids(boundary), self.best[boundary]
         self.text = self.text[boundary:]
-        self.best = [None if s is None else s - base for s in self.best[boundary:]]
-        self.back = [(-1, -1)] + [(s - boundary, p) if s >= boundary else (-1, -1) for s, p in self.back[boundary + 1 :]]
+        self.best = [s - base for s in self.best[boundary:]]
+        self.back = [s - boundary if s >= boundary else -1 for s in self.back[boundary:]]
+        self.piece = self.piece[boundary:]
         self.next -= boundary
         return out
 
@@ -209,11 +189,7 @@ class Codec:
         self.mark_ids = {m: self._through(m) for m in self.vocab.marks_stand_alone}
 
     def _through(self, text: str) -> bytes:
-        marked = text.replace(" ", MARK)
-        if len(marked) < 3 * self.vocab.longest:
-            ids = self.search.whole(marked)
-        else:
-            ids = self.search.feed(marked) + self.search.finish()
+        ids = self.search.feed(text.replace(" ", MARK), boundary=True)
         return struct.pack(f"<{len(ids)}i", *ids)
 
     def _look(self, key: str) -> bytes:

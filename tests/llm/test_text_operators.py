@@ -227,10 +227,25 @@ def test_viterbi_is_optimal_and_streams():
         assert ids.tolist() == full((" " + x).replace(" ", "▁")) and c.decode(ids) == x
         s, whole = streaming_viterbi.StreamingViterbi(v), x.replace(" ", "")
         parts = [whole[k : k + 5] for k in range(0, len(whole), 5)]
-        assert [i for p in parts for i in s.feed(p)] + s.finish() == full(whole)
+        assert [i for p in parts for i in s.feed(p)] + s.feed("", boundary=True) == full(whole)
     s = streaming_viterbi.StreamingViterbi(v)
     s.feed("thetion" * 5000)
     assert s.held < 20 * v.longest
+    # blanks included and words not cut first: the window commits before the text ends, with the same ids
+    x = "▁" + "▁".join(["the", "thing", "internationalisation", "of", "é", "words,"] * 300)
+    s = streaming_viterbi.StreamingViterbi(v)
+    early = [i for k in range(0, len(x), 7) for i in s.feed(x[k : k + 7])]
+    assert len(early) > 1500 and s.held < 6 * v.longest and early + s.feed("", boundary=True) == full(x)
+
+
+def test_every_word_goes_through_the_window():
+    c = streaming_viterbi.Codec(queries._tokenizer("piece_bpe_32k.model"))
+    text = "Every new word, once.\nEvery line too; " + "unbroken" * 400
+    c.encode(text)
+    words = ["Every", "new", "word", "once", "line", "too", "unbroken" * 400]
+    assert c.search.fed >= sum(map(len, words)) and c.search.held < 20 * c.vocab.longest
+    before = c.search.fed
+    assert len(c.encode("new line Every word")) and c.search.fed - before <= len("▁new▁line")  # remembered, but for the first word of a text
 
 
 def test_private_data_and_disclosing_terms(spark):
