@@ -7,6 +7,9 @@ text can't be compressed, like random letters or encoded data. A chunk outside
 its band counts against the document only if such chunks hold more than a given
 share of its bytes, so one table or one licence in a long text doesn't matter.
 
+The limits are calibrated on prose of alphabetic languages; other material (code, scripts
+of several bytes a letter) needs its own ``Bands``.
+
 Defined results: a null or empty text has no words and fails the base rules; a
 text shorter than the smallest band limit is not judged by compression; repeated
 rows are judged one by one and equal texts get equal verdicts.
@@ -43,9 +46,17 @@ class Band:
     high: float
 
 
-#: Short texts compress little and long ones more, so the limits move with the length.
-DOCUMENT_BANDS = (Band(256, 1.05, 6.0), Band(1024, 1.15, 8.0), Band(4096, 1.25, 10.0), Band(16384, 1.35, 12.0), Band(65536, 1.40, 14.0))
-CHUNK_BANDS = (Band(512, 1.05, 8.0), Band(2048, 1.15, 10.0))
+#: Limits for zstandard level 1, by length in bytes. Running prose of alphabetic languages gains
+#: with its length: its ratios lie within 1.3..1.7 at 256 bytes, 1.6..2.05 at 1 KB, 2.05..2.3 at
+#: 4 KB and 2.2..2.45 from 12 KB on. The upper limits stand just above that, so word tables,
+#: symbol noise and repeated phrases go; the lower ones stand an eighth below it, where base-64
+#: data (1.3 at any length) and, with growing length, random letters and digits end.
+DOCUMENT_BANDS = (
+    Band(256, 1.15, 2.05), Band(384, 1.25, 2.05), Band(512, 1.30, 2.05), Band(768, 1.40, 2.06), Band(1024, 1.46, 2.10), Band(1536, 1.58, 2.19),
+    Band(2048, 1.66, 2.22), Band(3072, 1.74, 2.27), Band(4096, 1.82, 2.34), Band(6144, 1.88, 2.37), Band(8192, 1.94, 2.43), Band(12288, 1.96, 2.47),
+    Band(65536, 1.96, 2.58),
+)
+CHUNK_BANDS = (Band(1024, 1.40, 2.25), Band(2048, 1.50, 2.32), Band(4096, 1.60, 2.42))
 
 
 @dataclass(frozen=True)

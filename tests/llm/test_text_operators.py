@@ -55,15 +55,61 @@ def test_quality_against_brute_force(docs, texts):
         assert not (r["kept"] and r["base_failed"])
 
 
-def test_quality_bands_reject_by_ratio():
+def test_quality_bands_reject_by_ratio(spark, docs, texts):
+    import base64
+
     import zstandard
 
     pack, rng = zstandard.ZstdCompressor(level=1), np.random.default_rng(1)
-    noise = bytes(rng.integers(33, 127, 20_000, dtype=np.uint8))
-    strict = quality_bands.Bands(document=(quality_bands.Band(256, 1.3, 6.0),))
-    assert quality_bands.verdict(b"spam " * 4000, quality_bands.Bands(), pack)[2] == "repetitive"
-    assert quality_bands.verdict(noise, strict, pack)[2] == "incompressible"
-    assert quality_bands.verdict(noise[:200], strict, pack)[2] == ""
+    bands = quality_bands.Bands()
+    assert quality_bands.verdict(b"spam " * 4000, bands, pack)[2] == "repetitive"
+    assert quality_bands.verdict(rng.bytes(200), bands, pack)[2] == ""  # too short to be judged
+    prose = [t for t in texts.values() if len(t) > 1500 and " | " not in t and not re.search(r"[#*$%&]{3}", t) and len(set(WORD.findall(t))) > 0.5 * len(WORD.findall(t))]
+    assert len(prose) > 50
+    # encoded data in words passes the base rules, whatever its length
+    noise = [" ".join(base64.b64encode(rng.bytes(9)).decode() for _ in range(n)) for n in (60, 200, 900, 4000)]
+    hexes = [" ".join(rng.bytes(6).hex() for _ in range(n)) for n in (1500, 5000)]
+    tables = [" | ".join(w + "***" for w in WORD.findall(t)) for t in prose if len(t) > 3000][:20]
+    half = [prose[k] + " " + " ".join(base64.b64encode(rng.bytes(9)).decode() for _ in range(len(prose[k]) // 7)) for k in range(10)]
+    joined = ["\n".join(prose[k : k + 12]) for k in range(0, 36, 12)]
+    planted = {"clean": prose + joined, "incompressible": noise + hexes, "repetitive": tables, "mixed": half}
+    rows = [(i, k, t) for i, (k, t) in enumerate((k, t) for k, ts in planted.items() for t in ts)]
+    got = {r["doc_id"]: r for r in quality_bands.quality_bands(spark.createDataFrame([(i, t) for i, _, t in rows], "doc_id long, text string")).collect()}
+    of = lambda kind: [got[i] for i, k, _ in rows if k == kind]
+    assert all(r["kept"] for r in of("clean"))
+    assert all(not r["base_failed"] and r["reason"] == "incompressible" for r in of("incompressible"))
+    assert all(not r["base_failed"] and r["reason"] in ("repetitive", "chunks") for r in of("repetitive"))
+
+
+def test_quality_bands_decide_on_the_table(spark):
+    """Noise that the base rules let through goes, prose stays; verdicts equal a plain computation."""
+    import zstandard
+
+    table = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    texts = {r["doc_id"]: r["text"] for r in table.select("doc_id", "text").collect()}
+    got = quality_bands.quality_bands(table).collect()
+    junk = {i for i, t in texts.items() if t and (t.count(" | ") > 0.2 * len(t.split()) or len(re.findall(r"[#*$%&]{3}", t)) > 0.2 * len(t.split()))}
+    passed = [r for r in got if not r["base_failed"]]
+    prose, noise = ([r for r in passed if (r["doc_id"] in junk) == flag] for flag in (False, True))
+    assert all(r["kept"] for r in prose) and len(prose) > 700
+    assert sum(not r["kept"] for r in noise) > 0.4 * len(noise) > 5
+    assert {r["reason"] for r in got} >= {"", "base", "repetitive"}
+    bands = quality_bands.Bands()
+    for r in got:
+        raw, why = (texts[r["doc_id"]] or "").encode(), ""
+        size = lambda x: len(zstandard.compress(x, 1))
+        for pieces, limits in (([raw], bands.document), ([raw[i : i + 4096] for i in range(0, len(raw), 4096)] if len(raw) > 4096 else [], bands.chunk)):
+            bad = 0
+            for x in pieces:
+                fit = [b for b in limits if b.at_least <= len(x)]
+                if fit and not fit[-1].low <= len(x) / size(x) <= fit[-1].high:
+                    bad += len(x)
+                    side = "repetitive" if len(x) / size(x) > fit[-1].high else "incompressible"
+            if limits is bands.document:
+                why = side if bad else ""
+            elif bad > bands.bad_share * len(raw):
+                why = why or "chunks"
+        assert r["reason"] == ("base" if r["base_failed"] else why) and r["kept"] == (not r["base_failed"] and not why)
 
 
 def test_token_files(spark, docs, texts):
