@@ -69,7 +69,7 @@ def test_quality_bands_reject_by_ratio(spark, docs, texts):
     # encoded data in words passes the base rules, whatever its length
     noise = [" ".join(base64.b64encode(rng.bytes(9)).decode() for _ in range(n)) for n in (60, 200, 900, 4000)]
     hexes = [" ".join(rng.bytes(6).hex() for _ in range(n)) for n in (1500, 5000)]
-    tables = [" | ".join(w + "***" for w in WORD.findall(t)) for t in prose if len(t) > 3000][:20]
+    tables = [" ".join(w + "*#$%"[int(rng.integers(4))] * 3 for w in WORD.findall(t)) for t in prose if len(t) > 3000][:20]
     half = [prose[k] + " " + " ".join(base64.b64encode(rng.bytes(9)).decode() for _ in range(len(prose[k]) // 7)) for k in range(10)]
     joined = ["\n".join(prose[k : k + 12]) for k in range(0, 36, 12)]
     planted = {"clean": prose + joined, "incompressible": noise + hexes, "repetitive": tables, "mixed": half}
@@ -78,7 +78,7 @@ def test_quality_bands_reject_by_ratio(spark, docs, texts):
     of = lambda kind: [got[i] for i, k, _ in rows if k == kind]
     assert all(r["kept"] for r in of("clean"))
     assert all(not r["base_failed"] and r["reason"] == "incompressible" for r in of("incompressible"))
-    assert all(not r["base_failed"] and r["reason"] in ("repetitive", "chunks") for r in of("repetitive"))
+    assert [(r["reason"], round(r["ratio"], 2)) for r in of("repetitive") if r["base_failed"] or r["reason"] not in ("repetitive", "chunks")] == []
 
 
 def test_quality_bands_decide_on_the_table(spark):
