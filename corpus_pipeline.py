@@ -42,11 +42,12 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """All documents, with every secret in their texts masked."""
-    ratios = markov_secrets.transition_ratios(markov_secrets.labelled_strings(docs))
-    found = markov_secrets.find_secrets(docs, ratios)
-    masked = markov_secrets.redacted(F.col("text"), F.col("spans"))
-    changed = found.withColumn("n_chars", F.when(F.size("spans") > 0, F.length(masked).cast("long")).otherwise(F.col("n_chars"))).withColumn("text", masked)
-    return changed.select(*docs.columns)
+    found = markov_secrets.find_secrets(docs, markov_secrets.train(docs))
+    masked = found.select("row", F.size("spans").alias("n"), markov_secrets.redacted(F.col("row.text"), F.col("spans")).alias("masked"))
+    anew = {"text": F.col("masked")}
+    if "n_chars" in docs.columns:
+        anew["n_chars"] = F.when(F.col("n") > 0, F.length("masked").cast("long")).otherwise(F.col("row.n_chars"))
+    return masked.select(*(anew.get(c, F.col("row")[c]).alias(c) for c in docs.columns))
 
 
 def mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

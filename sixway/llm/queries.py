@@ -55,9 +55,8 @@ def op5_language(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op6_markov_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = documents(spark, sf_dir).select("doc_id", "text")
-    ratios = markov_secrets.transition_ratios(markov_secrets.labelled_strings(docs))
-    found = markov_secrets.find_secrets(docs, ratios)
-    return found.select("doc_id", "n_assign", "n_access", "n_hex", F.sha2(markov_secrets.joined(F.col("base")), 256).alias("base_sha256"), markov_secrets.joined(F.col("spans")).alias("spans"))
+    found = markov_secrets.find_secrets(docs, markov_secrets.train(docs))
+    return found.select("row.doc_id", "n_assign", "n_access", "n_hex", F.sha2(markov_secrets.joined(F.col("base")), 256).alias("base_sha256"), markov_secrets.joined(F.col("spans")).alias("spans"))
 
 
 def op7_soft_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:

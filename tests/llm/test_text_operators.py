@@ -182,15 +182,47 @@ def test_language_held_out(spark, docs):
 
 def test_secrets_against_brute_force(docs, texts):
     kinds = (("assign", re.compile(r"(?i:(password|passwd|secret|token|api_?key))[\"']?\x20*[:=]\x20*[\"']?([A-Za-z0-9+/_.=-]+)"), 2, 6), ("access", re.compile("AKIA[A-Z0-9]+"), 0, 20), ("hex", re.compile("[0-9a-f]+"), 0, 24))
-    ratios = markov_secrets.transition_ratios(markov_secrets.labelled_strings(docs))
-    rows = markov_secrets.find_secrets(docs.select("doc_id", "text"), ratios).select("doc_id", markov_secrets.joined(F.col("base")).alias("b"), markov_secrets.redacted(F.col("text"), F.col("spans")).alias("r"), F.size("spans").alias("n")).collect()
-    for r in rows:
-        t = texts[r["doc_id"]]
+    model = markov_secrets.train(docs)
+    size, alphabet = len(markov_secrets.ALPHABET), markov_secrets.ALPHABET
+    run = re.compile(f"{markov_secrets.RUN}{{{model.how.length},}}")
+
+    def mean(w):
+        return sum(model.ratios[alphabet.find(a) * size + alphabet.find(b)] for a, b in zip(w, w[1:])) / (len(w) - 1)
+
+    planted = {-1: "the key kJ8s7Dq2LmX0pZr4TyVb91Qe is here, and 9f86d081884c7d659a2f too", -2: "é ünïcode AbC9xQ2zT7mK4wN1 end", -3: "internationalization_of_names 2024-01-02-0304 ------------------"}
+    rows = docs.select("doc_id", "text").union(docs.sparkSession.createDataFrame(list(planted.items()), "doc_id long, text string"))
+    got = markov_secrets.find_secrets(rows, model).select("row.doc_id", markov_secrets.joined(F.col("base")).alias("b"), markov_secrets.joined(F.col("spans")).alias("s"), markov_secrets.redacted(F.col("row.text"), F.col("spans")).alias("r")).collect()
+    for r in got:
+        t = (texts | planted)[r["doc_id"]]
         want = sorted((m.start(), i, k, m.end()) for i, (k, p, g, n) in enumerate(kinds) for m in p.finditer(t) if len(m[g]) >= n)
         assert r["b"] == ",".join(f"{k}:{s}:{e}" for s, _, k, e in want)
-        assert r["r"] == t or r["n"]
-    score = lambda w: docs.sparkSession.range(1).select(markov_secrets.ratio(F.lit(w), ratios)).first()[0]
-    assert score("kJ8s7Dq2LmX0pZr4TyVb91Qe") > 40 > 0 > score("internationalization_of_names")
+        more = [(m.start(), 3, "markov", m.end()) for m in run.finditer(t) if mean(m[0]) >= model.least and not any(s < m.end() and m.start() < e for s, _, _, e in want)]
+        assert r["s"] == ",".join(f"{k}:{s}:{e}" for s, _, k, e in sorted(want + more))
+        out, at = "", 0
+        for s, _, _, e in sorted(want + more):
+            out, at = (out + t[at:s] + "<secret>", e) if s >= at else (out, max(at, e))
+        assert r["r"] == out + t[at:]
+        assert ("markov" in r["s"]) == (r["doc_id"] in (-1, -2))
+
+
+def test_secret_models_on_held_out_strings(spark, docs, texts):
+    """Precision and recall on strings that neither the models nor the threshold have seen."""
+    import base64
+    import random
+
+    rnd = random.Random(8)
+    letters = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz"
+    draw = lambda a, n: "".join(rnd.choice(a) for _ in range(n))
+    secret = [draw(letters + "0123456789", rnd.randint(16, 48)) for _ in range(300)] + [base64.urlsafe_b64encode(rnd.randbytes(rnd.randint(12, 40))).decode() for _ in range(300)] + [draw("ABCDEFGHIJKLMNOPQRSTUVWXYZ234567", rnd.randint(16, 32)) for _ in range(100)]
+    words = sorted({w for t in texts.values() for w in re.findall("[A-Za-z]{3,}", t)})
+    usual = [rnd.choice("_-/").join(rnd.choice(words) for _ in range(rnd.randint(2, 5))) for _ in range(2000)] + [rnd.choice(words) + rnd.choice(words).title() + rnd.choice(words).title() for _ in range(1000)] + [f"{rnd.randint(10**15, 10**16)}" for _ in range(300)] + [f"{rnd.choice(words)}_{rnd.choice(words)}_{rnd.randint(0, 99)}" for _ in range(300)]
+    model = markov_secrets.train(docs)
+    usual = [w for w in usual if len(w) >= model.how.length]
+    rows = spark.createDataFrame([(w, True) for w in secret] + [(w, False) for w in usual], "string string, random boolean")
+    n = {(r["random"], r["found"]): r["count"] for r in rows.select("random", markov_secrets.is_random(F.col("string"), model).alias("found")).groupBy("random", "found").count().collect()}
+    caught, wrong = n.get((True, True), 0), n.get((False, True), 0)
+    assert caught >= 0.98 * len(secret), n
+    assert wrong <= 0.002 * len(usual), n
 
 
 def brute_components(texts):
@@ -369,8 +401,10 @@ def test_edge_cases(spark):
     assert p[0]["lang_pred"] == p[1]["lang_pred"] == p[2]["lang_pred"] == "und" and p[3]["lang_pred"] == "en"
     assert lang.reject_unknown(d, model).columns == d.columns
     assert lang.predict(d, lang.train(none)).filter("lang_pred <> 'und'").isEmpty() and lang.predict(none, model).isEmpty()
-    ratios = markov_secrets.transition_ratios(markov_secrets.labelled_strings(none))
-    s = {r["doc_id"]: r["n_assign"] for r in markov_secrets.find_secrets(d, ratios).collect()}
+    odd = d.withColumns({"base": F.lit("mine"), "spans": F.lit("keep"), "row": F.lit(1), "markov": F.lit(2), "n_hex": F.lit("x"), "string": F.lit(None)})
+    model = markov_secrets.train(none)
+    s = {r["doc_id"]: r["n_assign"] for r in markov_secrets.find_secrets(odd, model).select("row.doc_id", "n_assign").collect()}
+    assert {tuple(r) for r in markov_secrets.find_secrets(odd, model).select("row.base", "row.spans", "row.markov", "row.n_hex").collect()} == {("mine", "keep", 2, "x")}
     assert s[0] == 0 and s[8] == 1
     m = {r["doc_id"]: r for r in minmax_dedup.near_duplicates(d).collect()}
     assert m[5]["component_id"] == 4 and not m[5]["kept"] and m[0]["kept"] and m[0]["n_shingles"] == 0 and m[2]["kept"]
