@@ -9,6 +9,8 @@ much of the entity the term discloses: 1 if the term never occurs without it. Fr
 ``remove_from`` on a term is removed, from ``generalise_from`` on it is replaced by its
 kind. A pair needs ``support`` different texts, so chance neighbours don't count.
 
+Texts are counted once however many rows hold them, in the total as well.
+
 Defined results: a null text is empty; equal texts get equal spans; without protected
 entities nothing is added; ties in nothing matter, as every span is reported in order of
 kind, then start; repeated rows and other columns are carried along.
@@ -28,7 +30,8 @@ from .shared import drop, stage
 
 #: Fixed patterns of the base kinds.
 EMAIL = re.compile(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
-IP = re.compile(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)")
+#: Each try begins where a run of digits begins and takes runs whole, so long runs are read once; matches are the same.
+IP = re.compile(r"(?<![0-9])[0-9]++(?:\.[0-9]++){3}")
 CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])+")
 PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 KINDS = ("email", "ip", "card", "phone")
@@ -46,6 +49,8 @@ class Disclosure:
     remove_from: float = 0.98
     generalise_from: float = 0.90
     broadcast_terms: int = 200_000
+    group_rows: int = 1_000_000
+    salts: int = 32
 
 
 def luhn(digits: str) -> bool:
@@ -79,7 +84,7 @@ def base_spans(text: str) -> dict[str, list[tuple[int, int]]]:
     if "@" in text:
         out["email"] = _mails(text)
     if _DIGIT.search(text):
-        out["ip"] = [m.span() for m in IP.finditer(text) if all(len(x.lstrip("0")) <= 3 and int(x) <= 255 for x in m[0].split("."))] if "." in text else []
+        out["ip"] = [m.span() for m in IP.finditer(text) if all(len(x) <= 3 and int(x or 0) <= 255 for x in (p.lstrip("0") for p in m[0].split(".")))] if "." in text else []
         for m in CARD.finditer(text):
             if m.end() - m.start() >= 13:
                 digits = m[0].replace(" ", "").replace("-", "")
@@ -122,17 +127,26 @@ def neighbours(text: str, spans: dict[str, list[tuple[int, int]]], how: Disclosu
     return out
 
 
-def with_copies(docs: DataFrame, how: Disclosure) -> DataFrame:
-    """(text, copies): each text with the number of rows that hold exactly it.
+def with_copies(docs: DataFrame, how: Disclosure) -> tuple[DataFrame, int]:
+    """(text, copies), each text with the number of rows that hold exactly it, and the number of different texts.
 
-    Only texts that occur more than once are looked up; their hashes are broadcast while
-    they are at most ``broadcast_terms``, and joined by a shuffle beyond that.
+    Only texts that occur more than once are looked up. The ``broadcast_terms`` most frequent
+    hashes are broadcast; where there are more, the rest is joined by a shuffle, in which no
+    hash has more than one in ``broadcast_terms`` of all rows.
     """
-    marked = docs.select("text", F.xxhash64("text").alias("mark"))
-    again = stage(docs.sparkSession, marked.groupBy("mark").agg(F.count(F.lit(1)).alias("copies")).filter("copies > 1"), "copies")
-    few = again.limit(how.broadcast_terms + 1).count() <= how.broadcast_terms
-    joined = marked.join(F.broadcast(again) if few else again, "mark", "left")
-    return joined.select("text", F.coalesce("copies", F.lit(1)).alias("copies"))
+    spark = docs.sparkSession
+    marked = docs.select(F.coalesce("text", F.lit("")).alias("text")).withColumn("mark", F.xxhash64("text"))
+    again = stage(spark, marked.groupBy("mark").agg(F.count(F.lit(1)).alias("copies")).filter("copies > 1"), "copies")
+    sizes = again.agg(F.count(F.lit(1)).alias("n"), F.coalesce(F.sum(F.col("copies") - 1), F.lit(0)).alias("extra")).first()
+    total = docs.count() - sizes["extra"]
+    if sizes["n"] <= how.broadcast_terms:
+        joined = marked.join(F.broadcast(again), "mark", "left")
+        return joined.select("text", F.coalesce("copies", F.lit(1)).alias("copies")), total
+    head = stage(spark, again.orderBy(F.desc("copies"), "mark").limit(how.broadcast_terms), "head")
+    tail = again.join(F.broadcast(head.select("mark")), "mark", "left_anti").withColumnRenamed("copies", "few")
+    most = marked.join(F.broadcast(head), "mark", "left")
+    rest = most.filter("copies is null").drop("copies").join(tail.hint("shuffle_hash"), "mark", "left")
+    return most.filter("copies is not null").select("text", "copies").union(rest.select("text", F.coalesce("few", F.lit(1)))), total
 
 
 def _counted(rows: DataFrame, keys_of, keys: list[str]) -> DataFrame:
@@ -183,10 +197,9 @@ def term_texts(texts: DataFrame, wanted: DataFrame, how: Disclosure) -> DataFram
 def disclosing_terms(docs: DataFrame, how: Disclosure = Disclosure()) -> DataFrame:
     """(term, share, removed): terms whose information about some protected entity exceeds a threshold."""
     spark = docs.sparkSession
-    texts = with_copies(docs, how)
+    texts, total = with_copies(docs, how)
     pairs = stage(spark, entity_terms(texts, how).filter(F.col("n") >= how.support), "pairs")
     wanted = pairs.filter("term <> ''").select("term").distinct()
-    total = docs.select(F.count(F.lit(1)).alias("n")).first()["n"]
     held = term_texts(texts, wanted, how).withColumnRenamed("n", "n_term")
     entities = pairs.filter("term = ''").select("entity", F.col("n").alias("n_entity"))
     scored = pairs.filter("term <> ''").join(entities, "entity").join(held, "term")
@@ -237,7 +250,8 @@ def sanitise(docs: DataFrame, terms: DataFrame, how: Disclosure = Disclosure(),
     """Counts, base and all spans, and the sanitised text, for every row of ``docs`` (doc_id, text).
 
     Disclosing terms are broadcast while they are at most ``broadcast_terms``. Beyond that
-    each text gets its own terms by a join, keyed by the text's row.
+    each text gets its own terms by a join; rows with one text are dealt to groups of about
+    ``group_rows``, and a term is repeated for ``salts`` tasks, so neither becomes hot.
     """
     spark = docs.sparkSession
     known = terms.select("term", "removed").limit(how.broadcast_terms + 1).collect()
@@ -247,19 +261,22 @@ def sanitise(docs: DataFrame, terms: DataFrame, how: Disclosure = Disclosure(),
     if small:
         rows = rows.withColumn("own", F.lit(None).cast("array<string>"))
     else:
-        mark = F.xxhash64("text")
+        groups = 1 + docs.count() // how.group_rows
+        rows = rows.withColumns({"mark": F.xxhash64("text"), "part": F.pmod(F.xxhash64("doc_id", F.lit(3)), F.lit(groups)).cast("int")})
 
         def terms_in(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
                 for i in range(0, batch.num_rows, 256):
                     part = batch.slice(i, 256)
-                    found = [sorted(terms_of(item.as_py() or "")) for item in part.column(1)]
-                    yield pa.RecordBatch.from_arrays([part.column(0), pa.array(found, pa.list_(pa.string()))], names=["mark", "found"])
+                    found = [sorted(terms_of(item.as_py() or "")) for item in part.column(2)]
+                    yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(found, pa.list_(pa.string()))], names=["mark", "part", "found"])
 
         # the same terms as those counted: JVM patterns and lower-casing differ beyond ASCII
-        words = rows.select(mark.alias("mark"), "text").mapInArrow(terms_in, "mark long, found array<string>").select("mark", F.explode("found").alias("term")).distinct()
-        per = words.join(terms, "term").groupBy("mark").agg(F.collect_list(F.concat(F.when(F.col("removed"), "1").otherwise("0"), "term")).alias("own"))
-        rows = rows.withColumn("mark", mark).join(per, "mark", "left").drop("mark")
+        words = rows.select("mark", "part", "text").mapInArrow(terms_in, "mark long, part int, found array<string>").select("mark", "part", F.explode("found").alias("term")).distinct()
+        dealt = terms.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(how.salts - 1))))
+        flagged = words.withColumn("salt", F.pmod(F.xxhash64("mark", "part"), F.lit(how.salts)).cast("int")).join(dealt, ["term", "salt"])
+        per = flagged.groupBy("mark", "part").agg(F.collect_list(F.concat(F.when(F.col("removed"), "1").otherwise("0"), "term")).alias("own"))
+        rows = rows.drop("own").join(per, ["mark", "part"], "left")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         common = held.value

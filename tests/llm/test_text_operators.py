@@ -353,6 +353,70 @@ def test_disclosing_terms_beyond_ascii(spark):
     assert not any(t in out[0][k][1] for k in range(40) for t in ("müller", "東京", "ΑΣ", "İstanbul", "naïveté"))
 
 
+def test_information_measure_against_brute_force(spark):
+    import math
+    import random
+
+    rnd = random.Random(6)
+    words = [f"w{k}x" for k in range(30)]
+    mails = [f"u{k}@host.org" for k in range(4)]
+    texts = []
+    for k in range(120):
+        body = [rnd.choice(words) for _ in range(rnd.randint(3, 30))]
+        if k % 3 == 0:
+            m = rnd.randrange(4)
+            body[rnd.randrange(len(body)) : 0] = [mails[m], f"owner{m}"]
+        texts.append(" ".join(body))
+    texts += texts[:40] * 3 + [texts[0]] * 500 + [None, ""]
+    how = disclosure.Disclosure(remove_from=0.6, generalise_from=0.2)
+    different = {t or "" for t in texts}
+    entity, term, both = Counter(), Counter(), Counter()
+    for t in different:
+        toks = [(m.start(), m[0].lower()) for m in re.finditer(r"[^\W_]+", t)]
+        term.update({w for _, w in toks})
+        near = set()
+        for m in re.finditer(r"u\d@host\.org", t):
+            inside = [i for i, (at, _) in enumerate(toks) if m.start() <= at < m.end()]
+            around = [i for i in range(max(0, inside[0] - how.window), min(len(toks), inside[-1] + 1 + how.window)) if i not in inside]
+            near |= {(m[0], toks[i][1]) for i in around if not toks[i][1] in ("host", "org") and len(toks[i][1]) >= 3} | {(m[0], "")}
+        entity.update(e for e, w in near if not w)
+        both.update((e, w) for e, w in near if w)
+    want = {}
+    for (e, w), n in both.items():
+        if n >= how.support and entity[e] >= how.support:
+            share = math.log(n * len(different) / (entity[e] * term[w])) / math.log(len(different) / entity[e])
+            want[w] = max(want.get(w, -9.0), share)
+    want = {w: s for w, s in want.items() if s >= how.generalise_from}
+    df = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "doc_id long, text string")
+    for h in (how, disclosure.Disclosure(remove_from=0.6, generalise_from=0.2, broadcast_terms=3)):
+        got = {r["term"]: r["share"] for r in disclosure.disclosing_terms(df, h).collect()}
+        assert got.keys() == want.keys() and all(abs(got[w] - want[w]) < 1e-9 for w in want) and any(w.startswith("owner") for w in want)
+
+
+def test_all_base_kinds_against_plain_patterns():
+    import random
+    import time
+
+    rnd = random.Random(12)
+    plain = {
+        "email": (r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", lambda x: True),
+        "ip": (r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", lambda x: all(int(p) <= 255 for p in x.split("."))),
+        "card": (r"[0-9]([\x20-]?[0-9])+", lambda x: 13 <= len(re.sub(r"\D", "", x)) <= 19 and disclosure.luhn(re.sub(r"\D", "", x))),
+        "phone": (r"\+[0-9][\x20().0-9-]+[0-9]", lambda x: 9 <= len(re.sub(r"\D", "", x)) <= 15),
+    }
+    pieces = ["1", "12", "255", "256", "007", ".", "..", " ", "-", "+", "+1", "(", ")", "@", "a", "a.b", "4111 1111 1111 1111", "4111111111111111", "10.0.0.1", "é", "٣", "\n"]
+    for _ in range(30_000):
+        x = "".join(rnd.choice(pieces) for _ in range(rnd.randint(1, 14)))
+        want = {k: [m.span() for m in re.finditer(p, x) if ok(m[0])] for k, (p, ok) in plain.items()}
+        assert disclosure.base_spans(x) == want, x
+    assert disclosure.luhn("4111111111111111") and not disclosure.luhn("4111111111111112") and disclosure.luhn("79927398713")
+    assert disclosure.base_spans("0" * 6000 + "1.2.3.4")["ip"] == [(0, 6007)]
+    began = time.time()
+    for long in ("7" * 400_000 + ".", "1." * 200_000, "+1" + " " * 300_000, "a@" * 100_000, "+" * 200_000, "1-" * 200_000):
+        disclosure.base_spans(long)
+    assert time.time() - began < 20
+
+
 def test_base_private_data():
     got = disclosure.base_spans("a.b@c.de x@y +1 (555) 555-0100 4111 1111 1111 1111 10.0.0.256 10.0.0.1 4111111111111112")
     assert len(got["email"]) == 1 and len(got["ip"]) == 1
