@@ -1,10 +1,12 @@
 """Exact top-k inner products by dual-tree search over cover trees.
 
-Vectors are dealt to blocks of bounded size around pivots, and every block carries a
-cover tree. Queries are arranged in cover trees as well. A pair of nodes is pruned when
-even the best product that both covering radii allow stays below the worst kth score of
-the query group. Each query first searches the block of its own pivot, which gives a
-bound; then it goes only to blocks whose own radius leaves room above that bound.
+Vectors and queries are dealt to cells around pivots: the top of both trees. A cell is cut
+into blocks of bounded size, and a task searches one block of queries in one block of
+vectors, with a cover tree over each. A pair of nodes is pruned when even the best product
+that both covering radii allow stays below the worst kth score of the queries below the
+query node. Each query first searches a block of its own cell, which gives it a bound;
+then pairs of cells are pruned by their radii against the worst bound of the query cell,
+and a query goes only to those of the remaining cells that its own bound allows.
 
 Identical vectors have identical products with any query, so of each such group only the
 k + 1 smallest ids can ever be asked for; the rest is set aside exactly, not sampled.
@@ -15,7 +17,8 @@ no part; vectors of another length are never compared; ties go to the smaller id
 with fewer candidates than k returns them all; other columns are ignored; repeated rows
 give the same result as one row (the SQL twin counts rows, so it repeats neighbours there;
 it is the same wherever no row is repeated); an id with several vectors takes part with each
-of them, and appears once for each different score.
+of them, and appears once for each different score. Scores are exact while they stay below
+2**63.
 """
 
 from __future__ import annotations
@@ -34,13 +37,25 @@ from .shared import drop, stage
 
 @dataclass(frozen=True)
 class TopK:
-    """``pivots`` bounds the sample that deals vectors to blocks; ``block`` bounds a block's rows."""
+    """``pivots`` bounds the sample that deals vectors to cells.
+
+    ``block`` is the least and ``most`` the greatest number of rows in a block; in between, blocks
+    grow with the table, so that rows are sent to fewer partners.
+    """
 
     k: int = 20
     block: int = 4096
+    most: int = 65536
     pivots: int = 512
     leaf: int = 48
-    queries: int = 4096
+
+    def rows(self, n: int, parts: int) -> int:
+        """Rows of a block of a table of ``n`` rows that should have about ``parts`` blocks."""
+        return max(self.block, min(self.most, n // parts))
+
+
+#: Score of no entry; its negative is a number too.
+NONE = -(2**63) + 1
 
 
 class CoverTree:
@@ -50,17 +65,18 @@ class CoverTree:
     within r of the node's centre; a node with at most ``leaf`` points keeps them as a leaf.
     """
 
-    def __init__(self, points: np.ndarray, leaf: int):
-        self.points = points
+    def __init__(self, exact: np.ndarray, leaf: int):
+        self.exact = exact
+        self.points = points = exact.astype(float)
         self.centre: list[int] = []
         self.radius: list[float] = []
         self.children: list[list[int]] = []
         self.rows: list[np.ndarray] = []
+        self.below: list[np.ndarray] = []
         if len(points):
             self._grow(np.arange(len(points)), 0, leaf)
         self.centres = points[self.centre] if len(points) else points
         self.radii = np.array(self.radius)
-        self.norms = np.sqrt((self.centres**2).sum(axis=1)) if len(points) else np.zeros(0)
 
     def _distance(self, rows: np.ndarray, c: int) -> np.ndarray:
         d = self.points[rows] - self.points[c]
@@ -74,6 +90,7 @@ class CoverTree:
         self.radius.append(cover)
         self.children.append([])
         self.rows.append(rows)
+        self.below.append(rows)
         if len(rows) <= leaf or cover == 0:
             return node
         # centres by farthest-point order until all is covered within half the radius
@@ -96,82 +113,116 @@ class CoverTree:
                 self.children[node].append(self._grow(own, c, leaf))
         return node
 
-    def leaves(self, node: int = 0) -> Iterator[int]:
-        if not self.children[node]:
-            yield node
-        for child in self.children[node]:
-            yield from self.leaves(child)
-
 
 class Best:
     """The k best different (score, smaller id first) of each query of a group."""
 
     def __init__(self, n: int, k: int, floor: np.ndarray):
         self.k = k
-        self.score = np.full((n, k), -np.inf)
+        self.score = np.full((n, k), NONE, np.int64)
         self.id = np.full((n, k), np.iinfo(np.int64).max)
         self.floor = floor
 
-    def worst(self, rows: np.ndarray) -> float:
+    def worst(self, rows: np.ndarray) -> int:
         """The score below which nothing can help any of these queries."""
-        return float(np.maximum(self.score[rows, -1], self.floor[rows]).min())
+        return int(np.maximum(self.score[rows, -1], self.floor[rows]).min())
 
     def add(self, rows: np.ndarray, scores: np.ndarray, ids: np.ndarray) -> None:
         s = np.concatenate((self.score[rows], scores), axis=1)
         i = np.concatenate((self.id[rows], np.broadcast_to(ids, scores.shape)), axis=1)
         order = np.lexsort((i, -s), axis=1)
         a, b = np.take_along_axis(s, order, 1), np.take_along_axis(i, order, 1)
-        again = (a[:, 1:] == a[:, :-1]) & (b[:, 1:] == b[:, :-1]) & (a[:, 1:] > -np.inf)
+        again = (a[:, 1:] == a[:, :-1]) & (b[:, 1:] == b[:, :-1]) & (a[:, 1:] > NONE)
         if again.any():  # vectors of one id with the same product are one entry
-            np.put_along_axis(s, order[:, 1:], np.where(again, -np.inf, a[:, 1:]), 1)
+            np.put_along_axis(s, order[:, 1:], np.where(again, NONE, a[:, 1:]), 1)
             order = np.lexsort((i, -s), axis=1)
         order = order[:, : self.k]
         self.score[rows] = np.take_along_axis(s, order, 1)
         self.id[rows] = np.take_along_axis(i, order, 1)
 
 
-def dual_search(queries: CoverTree, query_ids: np.ndarray, points: CoverTree, ids: np.ndarray, best: Best) -> int:
-    """Search all pairs of both trees that can't be pruned; returns the number of point products."""
-    done = 0
+def highest(centre: np.ndarray, radius: float, others: np.ndarray, radii: np.ndarray) -> np.ndarray:
+    """No less than any product of a vector within ``radius`` of ``centre`` and one within ``radii`` of ``others``."""
+    norm, norms = np.sqrt((centre**2).sum()), np.sqrt((others**2).sum(axis=1))
+    spare = 1e-9 * (norm + radius) * (norms + radii) + 1e-6  # what rounding can take away
+    return others @ centre + radius * norms + radii * (norm + radius) + spare
+
+
+def _products(q: np.ndarray, p: np.ndarray) -> np.ndarray:
+    """Exact integer products: in floating point while that is exact, else in 64-bit integers."""
+    if np.abs(q).max(initial=0) * np.abs(p).max(initial=0) * q.shape[1] < 2**52:
+        return (q.astype(float) @ p.astype(float).T).astype(np.int64)
+    return q @ p.T
+
+
+@dataclass
+class Work:
+    """Point products that were computed, and pairs of nodes that were pruned above the query leaves."""
+
+    products: int = 0
+    pruned: int = 0
+
+
+def dual_search(queries: CoverTree, query_ids: np.ndarray, points: CoverTree, ids: np.ndarray, best: Best) -> Work:
+    """Search all pairs of both trees that can't be pruned.
+
+    A query node prunes the open nodes of the other tree for all queries below it, opens
+    those wider than itself, and hands what remains to its children.
+    """
+    work = Work()
     if not len(query_ids) or not len(ids):
-        return 0
-    for q in queries.leaves():
-        rows = queries.rows[q]
-        group, radius, norm = queries.centres[q], queries.radii[q], queries.norms[q]
-        open_nodes = np.array([0])
-        waiting: list[np.ndarray] = []
-        while len(open_nodes):
-            top = points.centres[open_nodes] @ group + radius * points.norms[open_nodes] + points.radii[open_nodes] * (norm + radius)
-            worst = best.worst(rows)
-            order = np.argsort(-top, kind="stable")
-            nxt: list[int] = []
-            for j in order:
-                if top[j] + 1e-6 < worst:
-                    break
-                node = int(open_nodes[j])
-                if points.children[node]:
-                    nxt += points.children[node]
-                else:
-                    waiting.append((top[j], node))
-            open_nodes = np.array(nxt, np.int64)
-        waiting.sort(key=lambda x: -x[0])
-        at = 0
-        while at < len(waiting):
-            worst = best.worst(rows)
-            if waiting[at][0] + 1e-6 < worst:
+        return work
+    open_pairs = [(0, np.array([0]))]
+    while open_pairs:
+        q, nodes = open_pairs.pop()
+        centre, radius, rows = queries.centres[q], queries.radii[q], queries.below[q]
+        if not queries.children[q]:
+            _search_leaf(queries, q, query_ids, points, ids, best, nodes, work)
+            continue
+        while len(nodes):
+            near = highest(centre, radius, points.centres[nodes], points.radii[nodes]) >= best.worst(rows)
+            work.pruned += int((~near).sum())
+            nodes = nodes[near]
+            wide = np.array([bool(points.children[n]) and points.radii[n] > radius for n in nodes], bool)
+            if not wide.any():
                 break
-            take = []
-            size = 0
-            while at < len(waiting) and size < 512 and waiting[at][0] + 1e-6 >= worst:
-                take.append(points.rows[waiting[at][1]])
-                size += len(take[-1])
-                at += 1
-            cand = np.concatenate(take)
-            scores = queries.points[rows] @ points.points[cand].T
-            scores[query_ids[rows][:, None] == ids[cand][None, :]] = -np.inf
-            done += scores.size
-            best.add(rows, scores, ids[cand])
-    return done
+            nodes = np.concatenate((nodes[~wide], *(points.children[n] for n in nodes[wide]))).astype(np.int64)
+        if len(nodes):
+            open_pairs += [(child, nodes) for child in reversed(queries.children[q])]
+    return work
+
+
+def _search_leaf(queries: CoverTree, q: int, query_ids: np.ndarray, points: CoverTree, ids: np.ndarray, best: Best, open_nodes: np.ndarray, work: Work) -> None:
+    """The queries of one leaf: open nodes from the most promising on, then their points."""
+    rows, centre, radius = queries.rows[q], queries.centres[q], queries.radii[q]
+    waiting: list[tuple[float, int]] = []
+    while len(open_nodes):
+        top = highest(centre, radius, points.centres[open_nodes], points.radii[open_nodes])
+        worst = best.worst(rows)
+        nxt: list[int] = []
+        for t, node in zip(top[top >= worst].tolist(), open_nodes[top >= worst].tolist()):
+            if points.children[node]:
+                nxt += points.children[node]
+            else:
+                waiting.append((t, node))
+        open_nodes = np.array(nxt, np.int64)
+    waiting.sort(key=lambda x: -x[0])
+    at = 0
+    while at < len(waiting):
+        worst = best.worst(rows)
+        if waiting[at][0] < worst:
+            break
+        take: list[np.ndarray] = []
+        size = 0
+        while at < len(waiting) and size < 512 and waiting[at][0] >= worst:
+            take.append(points.rows[waiting[at][1]])
+            size += len(take[-1])
+            at += 1
+        cand = np.concatenate(take)
+        scores = _products(queries.exact[rows], points.exact[cand])
+        scores[query_ids[rows][:, None] == ids[cand][None, :]] = NONE
+        work.products += scores.size
+        best.add(rows, scores, ids[cand])
 
 
 def integer_vectors(vectors: DataFrame, id_col: str, vec_col: str, scale: int) -> DataFrame:
@@ -181,12 +232,15 @@ def integer_vectors(vectors: DataFrame, id_col: str, vec_col: str, scale: int) -
     return vectors.filter(sound).select(F.col(id_col).cast("long").alias("vec_id"), F.transform(v, lambda x: F.floor(x.cast("double") * scale)).alias("v"))
 
 
-def _pivots(points: DataFrame, how: TopK) -> tuple[np.ndarray, np.ndarray]:
-    """At most ``pivots`` vectors that deal the rest to blocks, and their lengths."""
-    n = points.count()
+def _pivots(points: DataFrame, n: int, how: TopK) -> dict[int, tuple[np.ndarray, np.ndarray]]:
+    """At most ``pivots`` vectors that deal the rest to cells: for each length their numbers and components."""
     wanted = max(1, min(how.pivots, -(-n // how.block)))
-    rows = points.orderBy(F.xxhash64("vec_id"), "vec_id").limit(wanted).collect()
-    return [np.array(r["v"], float) for r in rows], wanted
+    rows = [np.array(r["v"], float) for r in points.orderBy(F.xxhash64("vec_id"), "vec_id").limit(wanted).collect()]
+    return {d: (np.array([k for k, r in enumerate(rows) if len(r) == d], np.int32), np.array([r for r in rows if len(r) == d])) for d in {len(r) for r in rows}}
+
+
+def _matrix(vectors) -> np.ndarray:
+    return np.array(list(vectors), np.int64)
 
 
 def top_k(points: DataFrame, queries: DataFrame, how: TopK = TopK()) -> DataFrame:
@@ -195,81 +249,105 @@ def top_k(points: DataFrame, queries: DataFrame, how: TopK = TopK()) -> DataFram
     Both are (vec_id, v array<long>); repeated rows count once.
     """
     spark = points.sparkSession
+    schema = "query_id long, vec_id long, score long"
     points, queries = points.dropDuplicates(["vec_id", "v"]), queries.dropDuplicates(["vec_id", "v"])
     same = Window.partitionBy("v").orderBy("vec_id")
     slim = points.withColumn("nth", F.row_number().over(same)).filter(F.col("nth") <= how.k + 1).drop("nth")
-    centres, _ = _pivots(points, how)
-    shared = spark.sparkContext.broadcast(centres)  # bounded by ``pivots``
+    n = slim.count()
+    if not n:
+        return spark.createDataFrame([], "query_id long, rank int, vec_id long, score long")
+    pivots = spark.sparkContext.broadcast(_pivots(points, n, how))  # bounded by ``pivots``
 
     def deal(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        cs = shared.value
         for pdf in batches:
-            home, away = [], []
-            for v in pdf["v"]:
-                x = np.asarray(v, float)
-                d = [np.sqrt(((x - c) ** 2).sum()) if len(c) == len(x) else np.inf for c in cs]
-                b = int(np.argmin(d)) if d else 0
-                home.append(b)
-                away.append(float(d[b]) if d else np.inf)
-            yield pdf.assign(home=np.array(home, np.int32), away=away, dim=[len(v) for v in pdf["v"]])
+            dim = np.array([len(v) for v in pdf["v"]], np.int32)
+            home, away = np.zeros(len(pdf), np.int32), np.full(len(pdf), np.inf)
+            for d, (numbers, cs) in pivots.value.items():
+                at = np.flatnonzero(dim == d)
+                if len(at):
+                    x = _matrix(pdf["v"].iloc[at]).astype(float)
+                    nearest = ((cs**2).sum(axis=1) - 2 * (x @ cs.T)).argmin(axis=1)
+                    home[at], away[at] = numbers[nearest], np.sqrt(((x - cs[nearest]) ** 2).sum(axis=1))
+            yield pdf.assign(home=home, away=away, dim=dim)
 
     dealt_schema = "vec_id long, v array<long>, home int, away double, dim int"
     placed = stage(spark, slim.mapInPandas(deal, dealt_schema), "placed")
-    sizes = {(r["home"], r["dim"]): r for r in placed.groupBy("home", "dim").agg(F.count(F.lit(1)).alias("n"), F.max("away").alias("far")).collect()}
-    salts = {k: max(1, -(-r["n"] // how.block)) for k, r in sizes.items()}
-    salt_table = spark.createDataFrame([(h, d, s) for (h, d), s in salts.items()], "home int, dim int, salts int") if salts else None
-    schema = "query_id long, vec_id long, score long"
-    if salt_table is None:
-        return spark.createDataFrame([], "query_id long, rank int, vec_id long, score long")
-    blocks = placed.join(F.broadcast(salt_table), ["home", "dim"]).select("home", "dim", F.pmod(F.xxhash64("vec_id"), "salts").cast("int").alias("salt"), "vec_id", "v")
     asked = stage(spark, queries.mapInPandas(deal, dealt_schema), "asked")
-    chunks = max(1, -(-asked.count() // how.queries))
-    asked = asked.withColumn("chunk", F.pmod(F.xxhash64("vec_id", F.lit(7)), F.lit(chunks)).cast("int"))
+
+    def cells(dealt: DataFrame, rows: int) -> dict[tuple[int, int], tuple[int, float]]:
+        """Blocks and radius of each cell; a cell for each pivot and vector length."""
+        return {(r["home"], r["dim"]): (-(-r["n"] // rows), r["far"]) for r in dealt.groupBy("home", "dim").agg(F.count(F.lit(1)).alias("n"), F.max("away").alias("far")).collect()}
+
+    held, sought = cells(placed, how.rows(n, 64)), cells(asked, how.rows(asked.count(), 16))
+
+    def in_blocks(dealt: DataFrame, of: dict, seed: int) -> DataFrame:
+        table = spark.createDataFrame([(*k, b) for k, (b, _) in of.items()], "home int, dim int, blocks int")
+        return dealt.join(F.broadcast(table), ["home", "dim"]).withColumn("part", F.pmod(F.xxhash64("vec_id", F.lit(seed)), "blocks").cast("int"))
 
     def search(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         if not len(left) or not len(right):
             return pd.DataFrame({"query_id": [], "vec_id": [], "score": []}).astype("int64")
-        q, p = np.array(left["v"].tolist(), float), np.array(right["v"].tolist(), float)
         qid, pid = left["vec_id"].to_numpy(), right["vec_id"].to_numpy()
-        best = Best(len(q), how.k, left["floor"].to_numpy(float))
-        dual_search(CoverTree(q, how.leaf), qid, CoverTree(p, how.leaf), pid, best)
-        row, col = np.nonzero(best.score > -np.inf)
-        return pd.DataFrame({"query_id": qid[row], "vec_id": best.id[row, col], "score": best.score[row, col].astype(np.int64)})
+        best = Best(len(left), how.k, left["floor"].to_numpy())
+        dual_search(CoverTree(_matrix(left["v"]), how.leaf), qid, CoverTree(_matrix(right["v"]), how.leaf), pid, best)
+        row, col = np.nonzero(best.score > NONE)
+        return pd.DataFrame({"query_id": qid[row], "vec_id": best.id[row, col], "score": best.score[row, col]})
 
-    keys = ["home", "dim", "salt", "chunk"]
-    every_chunk = F.explode(F.sequence(F.lit(0), F.lit(chunks - 1))).alias("chunk")
-    split_blocks = blocks.select("home", "dim", "salt", every_chunk, "vec_id", "v")
+    keys = ["home", "part", "dim", "cell", "block"]
 
-    def run(routed: DataFrame) -> DataFrame:
-        return routed.groupBy(*keys).cogroup(split_blocks.groupBy(*keys)).applyInPandas(search, schema)
+    def run(routed: DataFrame, pairs: DataFrame) -> DataFrame:
+        """Search routed queries (with cell and block) in the blocks of the cells that ``pairs`` (home, dim, cell, parts) names."""
+        vectors = in_blocks(placed, held, 5).select(F.col("home").alias("cell"), "dim", F.col("part").alias("block"), "vec_id", "v")
+        sent = vectors.join(F.broadcast(pairs), ["cell", "dim"]).select("home", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), "dim", "cell", "block", "vec_id", "v")
+        return routed.groupBy(*keys).cogroup(sent.groupBy(*keys)).applyInPandas(search, schema)
 
     def ranked(found: DataFrame) -> DataFrame:
         # vectors of one query id would repeat a candidate
         order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
         return found.distinct().withColumn("rank", F.row_number().over(order)).filter(F.col("rank") <= how.k)
 
-    home = asked.join(F.broadcast(salt_table), ["home", "dim"]).select("vec_id", "v", F.lit(float("-inf")).alias("floor"), "home", "dim", F.lit(0).alias("salt"), "chunk")
-    first = stage(spark, ranked(run(home)), "home")
-    bound = first.filter(F.col("rank") == how.k).select(F.col("query_id").alias("vec_id"), F.col("score").cast("double").alias("floor"))
-    limits = {k: (r["far"], salts[k]) for k, r in sizes.items()}
-    table = spark.sparkContext.broadcast(limits)  # one entry for each pivot and vector length
+    pair_schema = "home int, dim int, cell int, parts int"
+    own = [(h, d, h, b) for (h, d), (b, _) in sought.items() if (h, d) in held]
+    mine = in_blocks(asked, sought, 7).withColumn("cell", F.col("home"))
+    # one block of the own cell is enough for a bound
+    first_block = F.pmod(F.xxhash64("vec_id", F.lit(5)), "blocks").cast("int")
+    cell_blocks = spark.createDataFrame([(h, d, b) for (h, d), (b, _) in held.items()], "home int, dim int, blocks int")
+    start = mine.drop("blocks").join(F.broadcast(cell_blocks), ["home", "dim"]).withColumn("block", first_block)
+    none = F.lit(NONE).cast("long")
+    home = run(start.select(*keys, "vec_id", "v", none.alias("floor")), spark.createDataFrame(own, pair_schema))
+    first = stage(spark, ranked(home), "home")
+
+    bound = first.filter(F.col("rank") == how.k).select(F.col("query_id").alias("vec_id"), F.col("score").alias("floor"))
+    bounded = in_blocks(asked, sought, 7).join(bound, "vec_id", "left").withColumn("floor", F.coalesce("floor", none))
+    worst = {(r["home"], r["dim"]): r["floor"] for r in bounded.groupBy("home", "dim").agg(F.min("floor").alias("floor")).collect()}
+    allowed: dict[tuple[int, int], list[tuple[int, int, float]]] = {}
+    for (h, d), (_, radius) in sought.items():
+        numbers, cs = pivots.value.get(d, (np.zeros(0, np.int32), np.zeros((0, d))))
+        where = {int(k): c for k, c in zip(numbers, cs)}
+        cell = [c for c, e in held if e == d]
+        if h in where and all(c in where for c in cell):
+            top = highest(where[h], radius, np.array([where[c] for c in cell]).reshape(-1, d), np.array([held[c, d][1] for c in cell]))
+            cell = [c for c, t in zip(cell, top) if t >= worst[h, d]]
+        allowed[h, d] = [(c, *held[c, d]) for c in cell]
+    table = spark.sparkContext.broadcast(allowed)  # at most pivots x pivots entries for each vector length
 
     def route(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        cs, lim = shared.value, table.value
+        centres = {(int(k), d): c for d, (numbers, cs) in pivots.value.items() for k, c in zip(numbers, cs)}
+        columns = [*keys, "vec_id", "v", "floor"]
         for pdf in batches:
-            out = []
             for r in pdf.itertuples():
                 x = np.asarray(r.v, float)
-                norm = float(np.sqrt((x * x).sum()))
-                for (h, d), (far, n) in lim.items():
-                    if d != r.dim:
-                        continue
-                    top = float(x @ cs[h]) + norm * far if len(cs[h]) == d else np.inf
-                    if top + 1e-6 >= r.floor:
-                        out += [(r.vec_id, r.v, r.floor, h, d, s, r.chunk) for s in range(n) if not (h == r.home and s == 0)]
-            yield pd.DataFrame(out, columns=["vec_id", "v", "floor", "home", "dim", "salt", "chunk"])
-
-    bounded = asked.join(bound, "vec_id", "left").withColumn("floor", F.coalesce("floor", F.lit(float("-inf"))))
-    routed = bounded.select("vec_id", "v", "home", "dim", "chunk", "floor").mapInPandas(route, "vec_id long, v array<long>, floor double, home int, dim int, salt int, chunk int")
-    rest = run(routed)
-    return ranked(first.select("query_id", "vec_id", "score").union(rest)).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
+                goal = table.value[r.home, r.dim]
+                known = all((c, r.dim) in centres for c, *_ in goal)
+                top = highest(x, 0.0, np.array([centres[c, r.dim] for c, *_ in goal]).reshape(-1, r.dim), np.array([far for *_, far in goal])) if known else np.full(len(goal), np.inf)
+                done = r.first_block
+                out = [(r.home, r.part, r.dim, c, b, r.vec_id, r.v, r.floor) for (c, blocks, _), t in zip(goal, top) if t >= r.floor for b in range(blocks) if not (c == r.home and b == done)]
+                if out:
+                    yield pd.DataFrame(out, columns=columns)
+
+    ready = bounded.drop("blocks").join(F.broadcast(cell_blocks), ["home", "dim"], "left").select("vec_id", "v", "home", "dim", "part", "floor", F.coalesce(first_block, F.lit(-1)).alias("first_block"))
+    routed = ready.mapInPandas(route, "home int, part int, dim int, cell int, block int, vec_id long, v array<long>, floor long")
+    rest = run(routed, spark.createDataFrame([(h, d, c, sought[h, d][0]) for (h, d), cs in allowed.items() for c, *_ in cs], pair_schema))
+    out = stage(spark, ranked(first.select("query_id", "vec_id", "score").union(rest)).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score"), "top")
+    drop(spark, placed, asked, first)
+    return out
