@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import drop, stage
+from .shared import attach, drop, stage
 
 #: Fixed patterns of the base kinds.
 EMAIL = re.compile(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
@@ -130,23 +130,13 @@ def neighbours(text: str, spans: dict[str, list[tuple[int, int]]], how: Disclosu
 def with_copies(docs: DataFrame, how: Disclosure) -> tuple[DataFrame, int]:
     """(text, copies), each text with the number of rows that hold exactly it, and the number of different texts.
 
-    Only texts that occur more than once are looked up. The ``broadcast_terms`` most frequent
-    hashes are broadcast; where there are more, the rest is joined by a shuffle, in which no
-    hash has more than one in ``broadcast_terms`` of all rows.
+    Only texts that occur more than once are looked up; the most frequent ones are broadcast.
     """
-    spark = docs.sparkSession
     marked = docs.select(F.coalesce("text", F.lit("")).alias("text")).withColumn("mark", F.xxhash64("text"))
-    again = stage(spark, marked.groupBy("mark").agg(F.count(F.lit(1)).alias("copies")).filter("copies > 1"), "copies")
-    sizes = again.agg(F.count(F.lit(1)).alias("n"), F.coalesce(F.sum(F.col("copies") - 1), F.lit(0)).alias("extra")).first()
-    total = docs.count() - sizes["extra"]
-    if sizes["n"] <= how.broadcast_terms:
-        joined = marked.join(F.broadcast(again), "mark", "left")
-        return joined.select("text", F.coalesce("copies", F.lit(1)).alias("copies")), total
-    head = stage(spark, again.orderBy(F.desc("copies"), "mark").limit(how.broadcast_terms), "head")
-    tail = again.join(F.broadcast(head.select("mark")), "mark", "left_anti").withColumnRenamed("copies", "few")
-    most = marked.join(F.broadcast(head), "mark", "left")
-    rest = most.filter("copies is null").drop("copies").join(tail.hint("shuffle_hash"), "mark", "left")
-    return most.filter("copies is not null").select("text", "copies").union(rest.select("text", F.coalesce("few", F.lit(1)))), total
+    again = stage(docs.sparkSession, marked.groupBy("mark").agg(F.count(F.lit(1)).alias("copies")).filter("copies > 1"), "copies")
+    total = docs.count() - again.agg(F.coalesce(F.sum(F.col("copies") - 1), F.lit(0)).alias("n")).first()["n"]
+    joined = attach(marked, again, ["mark"], "copies", how.broadcast_terms)
+    return joined.select("text", F.coalesce("copies", F.lit(1)).alias("copies")), total
 
 
 def _counted(rows: DataFrame, keys_of, keys: list[str]) -> DataFrame:

@@ -11,6 +11,9 @@ Bands of the signature are bucket keys. The work then goes in rounds:
    small buckets by a join, large ones in blocks of bounded size; what the sketches
    can't rule out is confirmed on the full sets again.
 
+Neither a set that very many rows share nor a bucket of very many sets goes to one task:
+the largest ones are broadcast by their key, and large buckets are dealt to parts by hash.
+
 Two sketches rule pairs out. A parity bitmap (every shingle flips one bit) bounds the
 symmetric difference of two sets from below, without error. The signature's agreement
 estimates the similarity; its cut of 0.70 lies 6.6 standard deviations below the
@@ -20,8 +23,8 @@ the threshold of 0.85 is missed by all bands with probability 2e-9.
 
 Defined results: null or empty texts have no shingles and stand alone; a text
 shorter than the shingle is one shingle; repeated rows with equal ids get equal
-results; a row without id can't stand for a group and isn't kept; other columns are
-ignored.
+results; a row without id can't stand for a group and isn't kept, with its group's
+component if it has one with an id, else none; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -38,7 +41,7 @@ from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
 from .components import components
-from .shared import drop, stage
+from .shared import attach, drop, stage
 from .textbytes import mix, shingle_sets, sliced_words
 
 
@@ -52,7 +55,8 @@ class MinMax:
     rows: int = 6
     seed: int = 9
     small: int = 64
-    block: int = 256
+    block: int = 2048
+    part: int = 65536
     slack: float = 0.15
     parity_bits: int = 2048
 
@@ -125,8 +129,8 @@ def sketches(docs: DataFrame, how: MinMax) -> DataFrame:
                         sigs.append(parity(s, how.parity_bits).tobytes() + (sig >> np.uint32(7)).astype(np.uint8).tobytes())
                         keys.append(band_keys(sig, how))
                     else:
-                        his.append(ids[first + d].as_py() or 0)
-                        los.append(-1)
+                        his.append(0)
+                        los.append(0)
                         sigs.append(b"")
                         keys.append(np.zeros(0, np.int64))
                 yield pa.RecordBatch.from_arrays(
@@ -195,7 +199,7 @@ def _small_cross(open_buckets: DataFrame, how: MinMax) -> DataFrame:
 def _block_cross(open_buckets: DataFrame, how: MinMax) -> DataFrame:
     """Possible pairs across components in larger buckets, block of members against block of members."""
     last = F.ceil(F.col("n") / how.block).cast("int") - 1
-    own = ((F.col("rn") - 1) / how.block).cast("int")
+    own = F.pmod(F.xxhash64("rep"), last + 1).cast("int")
     dealt = open_buckets.withColumn("other", F.explode(F.sequence(F.lit(0), last))).select(
         "bucket", F.least(own, "other").alias("x"), F.greatest(own, "other").alias("y"), own.alias("own"), "rep", "component", "n_shingles", "sketch"
     )
@@ -221,40 +225,42 @@ def near_duplicates(docs: DataFrame, how: MinMax = MinMax()) -> DataFrame:
     """doc_id, n_shingles, component_id and kept for every row of ``docs`` (doc_id, text)."""
     spark: SparkSession = docs.sparkSession
     table = stage(spark, sketches(docs, how), "sketches")
-    classes = table.groupBy("set_hi", "set_lo", "n_shingles").agg(F.min("doc_id").alias("rep"))
+    identity = ["set_hi", "set_lo", "n_shingles"]
+    classes = stage(spark, table.filter("n_shingles > 0").groupBy(*identity).agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies")), "classes")
     reps = table.filter("n_shingles > 0").join(classes.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi").dropDuplicates(["doc_id"])
     slim = reps.select(F.col("doc_id").alias("rep"), "n_shingles", "sketch")
 
-    here = Window.partitionBy("bucket")
-    ordered = here.orderBy("rep")
-    shared = stage(
-        spark,
-        reps.select(F.col("doc_id").alias("rep"), F.explode("keys").alias("bucket"))
-        .withColumn("n", F.count(F.lit(1)).over(here))
-        .filter("n > 1")
-        .select("bucket", "rep", "n", F.row_number().over(ordered).alias("rn"), F.first("rep").over(ordered).alias("leader"), F.lag("rep").over(ordered).alias("before")),
-        "buckets",
-    )
+    keyed = reps.select(F.col("doc_id").alias("rep"), F.explode("keys").alias("bucket"))
+    sizes = stage(spark, keyed.groupBy("bucket").agg(F.count(F.lit(1)).alias("n"), F.min("rep").alias("leader")).filter("n > 1"), "sizes")
+    members = attach(keyed, sizes, ["bucket"], "n").filter("n > 1").withColumn("part", F.pmod(F.xxhash64("rep", F.lit(2)), F.ceil(F.col("n") / how.part)))
+    near_by = Window.partitionBy("bucket", "part").orderBy("rep")
+    shared = stage(spark, members.select("bucket", "rep", "n", "leader", F.lag("rep").over(near_by).alias("before")), "buckets")
 
     def with_sketches(pairs: DataFrame) -> DataFrame:
         left = slim.select(F.col("rep").alias("a"), F.col("n_shingles").alias("na"), F.col("sketch").alias("sa"))
         right = slim.select(F.col("rep").alias("b"), F.col("n_shingles").alias("nb"), F.col("sketch").alias("sb"))
         return pairs.join(left, "a").join(right, "b")
 
-    ties = shared.filter("rn > 1").select(F.explode(F.array_distinct(F.array("leader", "before"))).alias("a"), F.col("rep").alias("b")).distinct()
+    ties = shared.filter("rep > leader").select(F.explode(F.array_distinct(F.array("leader", F.coalesce("before", "leader")))).alias("a"), F.col("rep").alias("b")).distinct()
     near = stage(spark, _likely(with_sketches(ties), how), "likely")
     links = stage(spark, confirm(near, docs, how), "links")
     joined = stage(spark, components(spark, links), "joined")
 
     labelled = shared.join(joined.select(F.col("node").alias("rep"), "component"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
-    mixed = labelled.groupBy("bucket").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).filter("lo < hi").select("bucket")
-    opened = stage(spark, labelled.join(mixed, "bucket", "left_semi"), "open")
+    labelled = stage(spark, labelled, "labelled")
+    mixed = stage(spark, labelled.groupBy("bucket").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count(F.lit(1)).alias("size")).filter("lo < hi").select("bucket", "size"), "mixed")
+    opened = stage(spark, attach(labelled, mixed, ["bucket"], "size").filter("size is not null").drop("size"), "open")
     few = _likely(with_sketches(_small_cross(opened.filter(F.col("n") <= how.small).join(slim.drop("sketch"), "rep"), how)), how)
     many = _block_cross(opened.filter(F.col("n") > how.small).join(slim, "rep"), how)
     rest = stage(spark, few.union(many).distinct().join(near, ["a", "b"], "left_anti"), "cross")
     more = stage(spark, confirm(rest, docs, how), "links")
     whole = stage(spark, components(spark, links.union(more)), "components")
-    drop(spark, shared, near, links, joined, opened, rest, more)
 
-    named = classes.join(whole.select(F.col("node").alias("rep"), "component"), "rep", "left").select("set_hi", "set_lo", "n_shingles", F.coalesce("component", "rep").alias("component_id"))
-    return table.select("doc_id", "n_shingles", "set_hi", "set_lo").join(named, ["set_hi", "set_lo", "n_shingles"]).select("doc_id", "n_shingles", "component_id", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(False)).alias("kept"))
+    # of the sets that several rows share, the largest are broadcast; a set of one row is its own representative
+    named = stage(spark, classes.filter("copies > 1").join(whole.select(F.col("node").alias("rep"), "component"), "rep", "left").select(*identity, "copies", F.coalesce("component", "rep").alias("named")), "named")
+    several = attach(table.select("doc_id", *identity), named, identity, "copies")
+    alone = several.filter("copies is null").join(whole.select(F.col("node").alias("doc_id"), "component"), "doc_id", "left").select("doc_id", "n_shingles", F.coalesce("component", "doc_id").alias("component_id"))
+    result = several.filter("copies is not null").select("doc_id", "n_shingles", F.col("named").alias("component_id")).union(alone)
+    out = stage(spark, result.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(False))), "near")
+    drop(spark, table, classes, sizes, shared, near, links, joined, labelled, mixed, opened, rest, more, whole, named)
+    return out

@@ -12,6 +12,7 @@ import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 _OWN: dict[str, str] = {}
 
@@ -49,6 +50,23 @@ def drop(spark: SparkSession, *staged: DataFrame) -> None:
             hadoop.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(hadoop, True)
 
 
+def attach(rows: DataFrame, table: DataFrame, keys: list[str], size: str, head: int = 200_000) -> DataFrame:
+    """Left join of ``rows`` with a staged ``table`` of unique keys, of which ``size`` says how many rows have each.
+
+    While the table has at most ``head`` rows it is broadcast. Beyond that only its ``head``
+    largest keys are, and the rest is joined by a shuffle, in which no key has more than one
+    in ``head`` of all rows: a key that fills a third of the data never goes to one task.
+    """
+    if table.limit(head + 1).count() <= head:
+        return rows.join(F.broadcast(table), keys, "left")
+    top = stage(rows.sparkSession, table.orderBy(F.desc(size), *keys).limit(head), "head")
+    more = [c for c in table.columns if c not in keys]
+    first = rows.join(F.broadcast(top), keys, "left")
+    others = table.join(F.broadcast(top.select(*keys)), keys, "left_anti")
+    rest = first.filter(F.col(size).isNull()).drop(*more).join(others.hint("merge"), keys, "left")
+    return first.filter(F.col(size).isNotNull()).unionByName(rest)
+
+
 def open_shared(uri: str, mode: str):
     """Open a file of the shared folder from any task, whatever store it is in."""
     scheme, _, rest = uri.partition("://")

@@ -3,7 +3,7 @@
 A word is a run of bytes outside space and 0x09-0x0D. All those separators are
 ASCII, so byte positions and code points agree on where words begin and end.
 Texts of an Arrow batch are handled in slices of whole documents, so memory is
-bounded by the slice or by the longest single text.
+bounded by the slice or by the longest single text: some 40 bytes for each of its bytes.
 """
 
 from __future__ import annotations
@@ -17,6 +17,7 @@ import pyarrow as pa
 _BASE, _SEED = 0x9E3779B97F4A7C15, 20_240_117
 _U64 = np.uint64
 SLICE_BYTES = 1 << 18
+KEPT_POWERS = 1 << 22
 
 SEPARATOR = np.zeros(256, bool)
 SEPARATOR[[0x20, *range(0x09, 0x0E)]] = True
@@ -39,14 +40,20 @@ def mix(x: np.ndarray) -> np.ndarray:
 
 
 def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    """Powers of the base and of its inverse modulo 2**64, at least ``n`` of each."""
+    """Powers of the base and of its inverse modulo 2**64, at least ``n`` of each.
+
+    Tables for very long texts aren't kept.
+    """
     if len(_powers[0]) < n:
         size = 1 << (n - 1).bit_length()
-        inverse = pow(_BASE, -1, 1 << 64)
-        for k, base in enumerate((_BASE, inverse)):
+        made = []
+        for base in (_BASE, pow(_BASE, -1, 1 << 64)):
             grown = np.full(size, base, _U64)
             grown[0] = 1
-            _powers[k] = np.multiply.accumulate(grown)
+            made.append(np.multiply.accumulate(grown, out=grown))
+        if size > KEPT_POWERS:
+            return made[0], made[1]
+        _powers[:] = made
     return _powers[0], _powers[1]
 
 

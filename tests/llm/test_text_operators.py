@@ -261,10 +261,30 @@ def test_near_duplicates_against_brute_force(spark):
     got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in minmax_dedup.near_duplicates(df).collect()}
     assert got == brute_components(texts)
     # the same with tiny blocks, so every bucket goes through the block path
-    small = minmax_dedup.MinMax(small=1, block=3)
+    small = minmax_dedup.MinMax(small=1, block=3, part=2)
     assert {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in minmax_dedup.near_duplicates(df, small).collect()} == got
 
 
+def test_near_duplicates_beyond_the_broadcast(spark, monkeypatch):
+    """The same classes where hot sets and buckets are broadcast and the rest is shuffled; rows without id or words."""
+    from sixway.llm import shared
+
+    rnd = np.random.default_rng(5)
+    base = list(rnd.choice([f"w{k}" for k in range(300)], 80))
+    texts = {k: " ".join(base) for k in range(40)} | {40 + k: " ".join(base[:k] + [f"n{k}"] + base[k + 1 :]) for k in range(30)} | {70 + k: " ".join(rnd.choice(base, 30)) for k in range(20)}
+    texts |= {90: "", 91: None, 92: texts[75]}
+    df = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    want = brute_components(texts)
+    odd = spark.createDataFrame([(None, ""), (None, texts[0]), (None, "no one else has this")], "doc_id long, text string")
+    usual = shared.attach
+    for head in (3, 200_000):
+        monkeypatch.setattr(minmax_dedup, "attach", lambda rows, table, keys, size, head=head: usual(rows, table, keys, size, head))
+        rows = minmax_dedup.near_duplicates(df.union(odd)).collect()
+        assert {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in rows if r["doc_id"] is not None} == want
+        assert sorted((r["n_shingles"], r["component_id"], r["kept"]) for r in rows if r["doc_id"] is None and r["component_id"] is not None) == [(want[0][0], 0, False)]
+        assert len(rows) == len(texts) + 3
+
+
 def test_components_of_paths_and_stars(spark):
     edges = [(k, k + 1) for k in range(40)] + [(100, k) for k in range(101, 140)] + [(200, 201)]
     got = {r["node"]: r["component"] for r in components(spark, spark.createDataFrame(edges, "a long, b long")).collect()}
