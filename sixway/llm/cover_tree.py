@@ -56,6 +56,8 @@ class TopK:
 
 #: Score of no entry; its negative is a number too.
 NONE = -(2**63) + 1
+#: Most children of a tree node.
+FAN = 64
 
 
 class CoverTree:
@@ -77,6 +79,7 @@ class CoverTree:
             self._grow(np.arange(len(points)), 0, leaf)
         self.centres = points[self.centre] if len(points) else points
         self.radii = np.array(self.radius)
+        self.inner = np.array([bool(c) for c in self.children], bool)
 
     def _distance(self, rows: np.ndarray, c: int) -> np.ndarray:
         d = self.points[rows] - self.points[c]
@@ -93,10 +96,13 @@ class CoverTree:
         self.below.append(rows)
         if len(rows) <= leaf or cover == 0:
             return node
-        # centres by farthest-point order until all is covered within half the radius
+        # each further centre is a point that no centre covers within half the radius, until all are covered
         nearest, owner, kids = far.copy(), np.zeros(len(rows), np.int64), [centre]
-        while nearest.max() > cover / 2 and len(kids) * leaf < 2 * len(rows):
-            kids.append(int(rows[int(nearest.argmax())]))
+        while len(kids) < FAN and len(kids) * leaf < 2 * len(rows):
+            uncovered = np.flatnonzero(nearest > cover / 2)
+            if not len(uncovered):
+                break
+            kids.append(int(rows[uncovered[len(uncovered) // 2]]))
             d = self._distance(rows, kids[-1])
             closer = d < nearest
             owner[closer] = len(kids) - 1
@@ -128,8 +134,18 @@ class Best:
         return int(np.maximum(self.score[rows, -1], self.floor[rows]).min())
 
     def add(self, rows: np.ndarray, scores: np.ndarray, ids: np.ndarray) -> None:
-        s = np.concatenate((self.score[rows], scores), axis=1)
-        i = np.concatenate((self.id[rows], np.broadcast_to(ids, scores.shape)), axis=1)
+        """Enter new scores (one row for each query); only those that reach a query's kth are sorted."""
+        able = (scores >= self.score[rows, -1][:, None]) & (scores > NONE)
+        if scores.shape[1] > 4 * self.k and able.sum(axis=1).max() > 2 * self.k:
+            able &= scores >= np.partition(scores, -self.k, axis=1)[:, -self.k][:, None]
+        count = able.sum(axis=1)
+        if not count.any():
+            return
+        busy = count > 0
+        rows, scores, able = rows[busy], scores[busy], able[busy]
+        at = np.argsort(~able, axis=1, kind="stable")[:, : count.max()]
+        s = np.concatenate((self.score[rows], np.where(np.take_along_axis(able, at, 1), np.take_along_axis(scores, at, 1), NONE)), axis=1)
+        i = np.concatenate((self.id[rows], ids[at]), axis=1)
         order = np.lexsort((i, -s), axis=1)
         a, b = np.take_along_axis(s, order, 1), np.take_along_axis(i, order, 1)
         again = (a[:, 1:] == a[:, :-1]) & (b[:, 1:] == b[:, :-1]) & (a[:, 1:] > NONE)
@@ -183,7 +199,7 @@ def dual_search(queries: CoverTree, query_ids: np.ndarray, points: CoverTree, id
             near = highest(centre, radius, points.centres[nodes], points.radii[nodes]) >= best.worst(rows)
             work.pruned += int((~near).sum())
             nodes = nodes[near]
-            wide = np.array([bool(points.children[n]) and points.radii[n] > radius for n in nodes], bool)
+            wide = points.inner[nodes] & (points.radii[nodes] > radius)
             if not wide.any():
                 break
             nodes = np.concatenate((nodes[~wide], *(points.children[n] for n in nodes[wide]))).astype(np.int64)
@@ -195,27 +211,26 @@ def dual_search(queries: CoverTree, query_ids: np.ndarray, points: CoverTree, id
 def _search_leaf(queries: CoverTree, q: int, query_ids: np.ndarray, points: CoverTree, ids: np.ndarray, best: Best, open_nodes: np.ndarray, work: Work) -> None:
     """The queries of one leaf: open nodes from the most promising on, then their points."""
     rows, centre, radius = queries.rows[q], queries.centres[q], queries.radii[q]
-    waiting: list[tuple[float, int]] = []
+    tops, leaves = [np.zeros(0)], [np.zeros(0, np.int64)]
     while len(open_nodes):
         top = highest(centre, radius, points.centres[open_nodes], points.radii[open_nodes])
-        worst = best.worst(rows)
-        nxt: list[int] = []
-        for t, node in zip(top[top >= worst].tolist(), open_nodes[top >= worst].tolist()):
-            if points.children[node]:
-                nxt += points.children[node]
-            else:
-                waiting.append((t, node))
-        open_nodes = np.array(nxt, np.int64)
-    waiting.sort(key=lambda x: -x[0])
-    at = 0
+        near = top >= best.worst(rows)
+        top, open_nodes = top[near], open_nodes[near]
+        inner = points.inner[open_nodes]
+        tops.append(top[~inner])
+        leaves.append(open_nodes[~inner])
+        open_nodes = np.array([c for n in open_nodes[inner].tolist() for c in points.children[n]], np.int64)
+    top, waiting = np.concatenate(tops), np.concatenate(leaves)
+    order = np.argsort(-top, kind="stable")
+    top, waiting, at = top[order], waiting[order].tolist(), 0
     while at < len(waiting):
         worst = best.worst(rows)
-        if waiting[at][0] < worst:
+        if top[at] < worst:
             break
         take: list[np.ndarray] = []
         size = 0
-        while at < len(waiting) and size < 512 and waiting[at][0] >= worst:
-            take.append(points.rows[waiting[at][1]])
+        while at < len(waiting) and size < 1024 and top[at] >= worst:
+            take.append(points.rows[waiting[at]])
             size += len(take[-1])
             at += 1
         cand = np.concatenate(take)
@@ -333,20 +348,20 @@ def top_k(points: DataFrame, queries: DataFrame, how: TopK = TopK()) -> DataFram
 
     def route(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         centres = {(int(k), d): c for d, (numbers, cs) in pivots.value.items() for k, c in zip(numbers, cs)}
-        columns = [*keys, "vec_id", "v", "floor"]
         for pdf in batches:
-            for r in pdf.itertuples():
-                x = np.asarray(r.v, float)
-                goal = table.value[r.home, r.dim]
-                known = all((c, r.dim) in centres for c, *_ in goal)
-                top = highest(x, 0.0, np.array([centres[c, r.dim] for c, *_ in goal]).reshape(-1, r.dim), np.array([far for *_, far in goal])) if known else np.full(len(goal), np.inf)
-                done = r.first_block
-                out = [(r.home, r.part, r.dim, c, b, r.vec_id, r.v, r.floor) for (c, blocks, _), t in zip(goal, top) if t >= r.floor for b in range(blocks) if not (c == r.home and b == done)]
-                if out:
-                    yield pd.DataFrame(out, columns=columns)
+            for (h, d), rows in pdf.groupby(["home", "dim"]):
+                x = _matrix(rows["v"]).astype(float)
+                for cell, blocks, far in table.value[h, d]:
+                    c = centres.get((cell, d))
+                    top = highest(c, far, x, np.zeros(len(x))) if c is not None else np.full(len(x), np.inf)
+                    wanted = rows[top >= rows["floor"].to_numpy()]
+                    for block in range(blocks):
+                        sent = wanted[wanted["first_block"] != block] if cell == h else wanted
+                        if len(sent):
+                            yield sent.assign(cell=np.int32(cell), block=np.int32(block))[[*keys, "vec_id", "v", "floor"]]
 
     ready = bounded.drop("blocks").join(F.broadcast(cell_blocks), ["home", "dim"], "left").select("vec_id", "v", "home", "dim", "part", "floor", F.coalesce(first_block, F.lit(-1)).alias("first_block"))
-    routed = ready.mapInPandas(route, "home int, part int, dim int, cell int, block int, vec_id long, v array<long>, floor long")
+    routed = ready.mapInPandas(route, ", ".join(f"{k} int" for k in keys) + ", vec_id long, v array<long>, floor long")
     rest = run(routed, spark.createDataFrame([(h, d, c, sought[h, d][0]) for (h, d), cs in allowed.items() for c, *_ in cs], pair_schema))
     out = stage(spark, ranked(first.select("query_id", "vec_id", "score").union(rest)).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score"), "top")
     drop(spark, placed, asked, first)
