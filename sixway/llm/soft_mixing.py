@@ -238,15 +238,38 @@ def copies(rate: Column, doc_id: Column) -> Column:
     return F.floor(rate + F.pmod(F.xxhash64(doc_id, F.lit("copies")), F.lit(1 << 30)) / float(1 << 30)).cast("long")
 
 
+def _judged(docs: DataFrame, labels: DataFrame, weights: dict[str, float], how: Mix, relative: bool, verdict, kind: str) -> Column:
+    """A column over ``docs``: ``verdict`` of each row's posteriors and fitted rate, from its own text."""
+    spark = docs.sparkSession
+    w = train(docs, labels, how)
+    table = stage(spark, posteriors(docs, w, how), "posteriors")
+    fit = fit_rates(table, weights, how, relative)
+    drop(spark, table)
+    shared = spark.sparkContext.broadcast((w.astype(np.float32), fit.steps))
+
+    @F.arrow_udf(kind)
+    def judged(texts: pa.Array) -> pa.Array:
+        w, steps = shared.value
+        out = [verdict(np.zeros((0, len(DOMAINS))), np.zeros(0))]
+        for _, words in sliced_words(texts, fold_case=True):
+            p = _posteriors(words, w, how.bits)
+            out.append(verdict(p, rates(p, steps)))
+        return pa.array(np.concatenate(out))
+
+    return judged("text")
+
+
 def mixed(docs: DataFrame, labels: DataFrame, weights: dict[str, float], most: int | None = None, how: Mix = Mix(), relative: bool = False) -> DataFrame:
-    """Rows of ``docs`` with all their columns, each as often as its copies say, at most ``most`` times."""
-    drawn = document_rates(docs, labels, weights, how, relative).select("doc_id", "copies").dropDuplicates(["doc_id"])
-    n = F.col("_copies") if most is None else F.least("_copies", F.lit(most))
-    kept = docs.join(drawn.select(F.col("doc_id").alias("_doc"), F.col("copies").alias("_copies")), docs["doc_id"] == F.col("_doc"))
-    out = kept.filter(n > 0)
-    if most != 1:
-        out = out.withColumn("_one", F.explode(F.sequence(F.lit(1), n.cast("int"))))
-    return out.select(*(docs[c] for c in docs.columns))
+    """Rows of ``docs`` with all their columns, each as often as its copies say, at most ``most`` times.
+
+    The rate comes from the row's own text, so rows without an id take part, and no column
+    is added whose name could clash.
+    """
+    rate = _judged(docs, labels, weights, how, relative, lambda p, r: r, "double")
+    found = docs.select(F.struct(*(docs[c] for c in docs.columns)).alias("row"), rate.alias("rate"))
+    n = copies(F.col("rate"), F.col("row.doc_id"))
+    n = n if most is None else F.least(n, F.lit(most).cast("long"))
+    return found.select("row", n.alias("n")).filter("n > 0").select("row", F.explode(F.sequence(F.lit(1), F.col("n").cast("int")))).select(*(F.col("row")[c].alias(c) for c in docs.columns))
 
 
 def mixed_out(docs: DataFrame, labels: DataFrame, weights: dict[str, float], how: Mix = Mix()) -> DataFrame:
@@ -257,22 +280,10 @@ def mixed_out(docs: DataFrame, labels: DataFrame, weights: dict[str, float], how
     verdict comes from the row's own text: rows without an id, or with the same id and
     different texts, are judged like all others.
     """
-    spark = docs.sparkSession
-    w = train(docs, labels, how)
-    table = stage(spark, posteriors(docs, w, how), "posteriors")
-    steps = fit_rates(table, weights, how, relative=True).steps
-    drop(spark, table)
-    shared = spark.sparkContext.broadcast((w.astype(np.float32), steps))
     out = np.array([weights.get(d, 1.0) == 0 for d in DOMAINS])
 
-    @F.arrow_udf("boolean")
-    def stays(texts: pa.Array) -> pa.Array:
-        w, steps = shared.value
-        keep = [np.zeros(0, bool)]
-        for _, words in sliced_words(texts, fold_case=True):
-            p = _posteriors(words, w, how.bits)
-            leads = p[:, out].max(axis=1, initial=-1.0) > p[:, ~out].max(axis=1, initial=-1.0)
-            keep.append(~(leads & (rates(p, steps) < 0.5)))
-        return pa.array(np.concatenate(keep))
+    def stays(p: np.ndarray, rate: np.ndarray) -> np.ndarray:
+        leads = p[:, out].max(axis=1, initial=-1.0) > p[:, ~out].max(axis=1, initial=-1.0)
+        return ~(leads & (rate < 0.5))
 
-    return docs.filter(stays("text"))
+    return docs.filter(_judged(docs, labels, weights, how, True, stays, "boolean"))

@@ -469,6 +469,41 @@ def test_mixing_reaches_its_targets(spark, sf, docs):
     assert all(r["rate"] >= 0 for r in rows)
 
 
+def test_mixing_against_brute_force(spark):
+    """Posteriors of a plain model, the fit against a plain solver, and copies row by row."""
+    rng = np.random.default_rng(11)
+    words = {"high": "abcdef", "low": "ghijkl", "toxic": "mnopqr"}
+    rows, labels = [], []
+    for i in range(300):
+        kind = ("high", "low", "low", "toxic")[i % 4]
+        rows.append((i, " ".join(rng.choice(list(words[kind] + "xyz"), int(rng.integers(5, 60))))))
+        labels.append((i, int(kind == "high"), int(kind == "toxic")))
+    d = spark.createDataFrame(rows, "doc_id long, text string")
+    lab = spark.createDataFrame(labels, "doc_id long, quality int, toxic int")
+    wanted = {"high": 0.5, "low": 0.45, "toxic": 0.05}
+    got = {r["doc_id"]: r for r in soft_mixing.document_rates(d, lab, wanted).collect()}
+    p = np.array([[got[i][f"p_{k}"] for k in soft_mixing.DOMAINS] for i, _ in rows])
+    n = np.array([len(t.split()) for _, t in rows], float)
+    assert [got[i]["n_tokens"] for i, _ in rows] == n.tolist() and np.allclose(p.sum(axis=1), 1)
+    lead = [soft_mixing.DOMAINS[k] for k in p.argmax(axis=1)]
+    assert np.mean([a == ("high", "low", "low", "toxic")[i % 4] for i, a in enumerate(lead)]) > 0.95
+    # plain projected gradient on the rates themselves, one for each document
+    target = np.array([wanted[k] for k in soft_mixing.DOMAINS]) * n.sum()
+    present, r = n @ p, np.ones(len(n))
+    for _ in range(4000):
+        r = np.maximum(0, r - p @ (((n * r) @ p - target) / present))
+    total = lambda x: (n * x) @ p / n.sum()
+    mine = np.array([got[i]["rate"] for i, _ in rows])
+    assert np.abs(total(mine) - total(r)).max() < 1e-3 and np.abs(total(mine) - target / n.sum()).max() < 1e-3 and (mine >= 0).all()
+    odd = d.withColumns({"_doc": F.lit(1), "_copies": F.lit("x"), "_one": F.lit(2), "n": F.lit(3), "row": F.lit(4), "rate": F.lit(5)}).union(spark.createDataFrame([(None, "a b c", 1, "x", 2, 3, 4, 5)], "doc_id long, text string, _doc int, _copies string, _one int, n int, row int, rate int"))
+    out = soft_mixing.mixed(odd, lab, wanted)
+    assert out.columns == odd.columns and {tuple(r)[2:] for r in out.collect()} == {(1, "x", 2, 3, 4, 5)}
+    many = Counter(r["doc_id"] for r in out.collect())
+    for i, _ in rows:
+        assert abs(many[i] - mine[i]) < 1.05
+    assert max(Counter(r["doc_id"] for r in soft_mixing.mixed(odd, lab, wanted, most=1).collect()).values()) == 1
+
+
 def test_edge_cases(spark):
     d, none = edge_docs(spark), empty_docs(spark)
     path = queries._tokenizer("byte_bpe_50k.json")
