@@ -93,14 +93,6 @@ def triples(spark: SparkSession, sf_dir: str, dataset: str = "u") -> DataFrame:
     return reduce(DataFrame.unionAll, (table_triples(spark, sf_dir, t) for t in DATASETS[dataset]))
 
 
-def _sql(parts: list[str]) -> str:
-    return "raw AS (\n  " + "\n  UNION ALL ".join(parts) + "),\nt AS (SELECT DISTINCT s, p, o FROM raw)"
-
-
-def _each(table: str, subject: str, *pairs: tuple[str, str]) -> list[str]:
-    return [f"SELECT {_b(table)} AS block_id, {subject} AS s, '{p}' AS p, {o} AS o FROM {table}" for p, o in pairs]
-
-
 def _b(table: str) -> str:
     return f"CAST({TABLES.index(table) * (TABLE_STRIDE // BLOCK_KEYS)} + floor({BLOCK_KEY[table]} / {BLOCK_KEYS}) AS INTEGER)"
 
@@ -117,26 +109,41 @@ def _m(value: str) -> str:
     return _l(f"CAST({value} AS DECIMAL(18,2))")
 
 
-#: The same triples for DuckDB: CTEs ``raw`` (with repetitions) and ``t`` (a set), to stand after WITH.
-SQL_U = _sql(
-    _each("region", _n("region", "r_regionkey"), ("type", "'Region'"), ("name", _l("r_name")))
+def _each(table: str, subject: str, *pairs: tuple[str, str]) -> list[tuple[str, str, str, str]]:
+    return [(table, subject, p, o) for p, o in pairs]
+
+
+#: The same triples for DuckDB: (table, subject, predicate, object) of each kind of fact.
+FACTS: dict[str, list[tuple[str, str, str, str]]] = {
+    "u": _each("region", _n("region", "r_regionkey"), ("type", "'Region'"), ("name", _l("r_name")))
     + _each("nation", _n("nation", "n_nationkey"), ("type", "'Nation'"), ("name", _l("n_name")), ("inRegion", _n("region", "n_regionkey")))
     + _each("customer", _n("customer", "c_custkey"), ("type", "'Customer'"), ("name", _l("c_name")), ("ofNation", _n("nation", "c_nationkey")), ("segment", _l("c_mktsegment")), ("balance", _m("c_acctbal")))
     + _each("supplier", _n("supplier", "s_suppkey"), ("type", "'Supplier'"), ("name", _l("s_name")), ("ofNation", _n("nation", "s_nationkey")), ("balance", _m("s_acctbal")))
     + _each("part", _n("part", "p_partkey"), ("type", "'Part'"), ("name", _l("p_name")), ("brand", _l("p_brand")), ("kind", _l("p_type")), ("size", _l("p_size")), ("price", _m("p_retailprice")))
     + _each("orders", _n("order", "o_orderkey"), ("type", "'Order'"), ("placedBy", _n("customer", "o_custkey")), ("status", _l("o_orderstatus")), ("priority", _l("o_orderpriority")), ("orderedOn", _l("strftime(o_orderdate, '%Y-%m-%d')")), ("total", _m("o_totalprice")))
     + _each("lineitem", _n("order", "l_orderkey"), ("includesPart", _n("part", "l_partkey")), ("shippedBy", _n("supplier", "l_suppkey")))
-    + _each("lineitem", _n("supplier", "l_suppkey"), ("supplies", _n("part", "l_partkey")))
-)
-SQL_Y = _sql(
-    _each("documents", _n("doc", "doc_id"), ("type", "'Document'"), ("lang", _l("lang")), ("source", _l("source")), ("sameText", "concat('text:', md5(text))"))
+    + _each("lineitem", _n("supplier", "l_suppkey"), ("supplies", _n("part", "l_partkey"))),
+    "y": _each("documents", _n("doc", "doc_id"), ("type", "'Document'"), ("lang", _l("lang")), ("source", _l("source")), ("sameText", "concat('text:', md5(text))"))
     + _each("labels", _n("doc", "doc_id"), ("quality", _l("quality")), ("toxic", _l("toxic")))
     + _each("pages", _n("page", "page_id"), ("type", "'Page'"), ("url", _l("url")))
-    + [f"SELECT {_b('pages')} AS block_id, concat('page:', page_id) AS s, 'linksTo' AS p, concat('path:', x) AS o FROM (SELECT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS x FROM pages)"]
+    + _each("(SELECT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS x FROM pages)", _n("page", "page_id"), ("linksTo", "concat('path:', x)"))
     + _each("conversations", "concat('turn:', conv_id, '-', turn)", ("inConversation", _n("conv", "conv_id")), ("role", _l("role")), ("position", _l("turn")))
     + _each("embeddings", _n("vec", "vec_id"), ("inClass", _n("class", "label")))
-    + _each("benchmark", _n("item", "item_id"), ("text", _l("text")))
-)
-SQL_S = _sql(
-    _each("events", _n("event", "event_id"), ("type", "'Event'"), ("byUser", _n("user", "user_id")), ("eventType", _l("event_type")), ("at", _l("strftime(ts, '%Y-%m-%d %H:%M:%S')")), ("amount", _m("value")), ("propK", _l("json_extract_string(props, '$.k')")))
-)
+    + _each("benchmark", _n("item", "item_id"), ("text", _l("text"))),
+    "s": _each("events", _n("event", "event_id"), ("type", "'Event'"), ("byUser", _n("user", "user_id")), ("eventType", _l("event_type")), ("at", _l("strftime(ts, '%Y-%m-%d %H:%M:%S')")), ("amount", _m("value")), ("propK", _l("json_extract_string(props, '$.k')"))),
+}
+
+
+def _sql(dataset: str) -> str:
+    """CTEs ``raw`` (with repetitions) and ``t`` (a set), to stand after WITH."""
+    rows = [f"SELECT {_b('pages' if table.startswith('(') else table)} AS block_id, {s} AS s, '{p}' AS p, {o} AS o FROM {table}" for table, s, p, o in FACTS[dataset]]
+    return "raw AS (\n  " + "\n  UNION ALL ".join(rows) + "),\nt AS (SELECT DISTINCT s, p, o FROM raw)"
+
+
+SQL_U, SQL_Y, SQL_S = _sql("u"), _sql("y"), _sql("s")
+
+
+def relation_sql(dataset: str, predicate: str, o: str | None = None) -> str:
+    """Distinct (s, o) of one predicate, and one object, straight from the tables that hold it."""
+    rows = [f"SELECT {subject} AS s, {obj} AS o FROM {table}" for table, subject, p, obj in FACTS[dataset] if p == predicate and (o is None or not obj.startswith("'") or obj == f"'{o}'")]
+    return f"SELECT DISTINCT s, o FROM ({' UNION ALL '.join(rows) or 'SELECT NULL AS s, NULL AS o WHERE false'})" + (f" WHERE o = '{o}'" if o is not None else "")

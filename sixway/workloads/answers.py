@@ -13,6 +13,7 @@ from ..plans.algebra import Group, Pattern
 from ..plans.execute import bindings, plan_table, run
 from ..plans.parser import parse_query
 from ..registry import query
+from ..sources.mapping import relation_sql
 from ..store import open_store
 from .sqltext import ENC, RAW
 
@@ -20,21 +21,29 @@ U, UE = RAW["u"], ENC["u"]
 
 
 def bgp_sql(patterns: list[str], select: list[str] | None = None, dataset: str = "u", tail: str = "") -> str:
-    """DuckDB text of a pattern group as a join of the triples with themselves."""
+    """DuckDB text of a pattern group: each predicate's rows come straight from the tables that hold them."""
     seen: dict[str, str] = {}
-    where, tables = [], []
+    where, tables, parts = [], [], []
+    whole = False
     for k, text in enumerate(patterns):
-        tables.append(f"t t{k}")
-        for c, term in zip("spo", text.split(None, 2)):
+        s, p, o = text.split(None, 2)
+        if p.startswith("?"):
+            tables.append(f"t t{k}")
+            whole = True
+        else:
+            parts.append(f"r{k} AS (SELECT s, '{p}' AS p, o FROM ({relation_sql(dataset, p, None if o.startswith('?') else o)}))")
+            tables.append(f"r{k} t{k}")
+        for c, term in (("s", s), ("p", p), ("o", o)):
             ref = f"t{k}.{c}"
             if not term.startswith("?"):
-                where.append(f"{ref} = '{term}'")
+                where += [f"{ref} = '{term}'"] if c != "p" else []
             elif term[1:] in seen:
                 where.append(f"{ref} = {seen[term[1:]]}")
             else:
                 seen[term[1:]] = ref
     names = select or list(seen)
-    return f"{RAW[dataset]} SELECT {', '.join(f'{seen[v]} AS {v}' for v in names)} FROM {', '.join(tables)} WHERE {' AND '.join(where) or 'true'}{tail}"
+    head = [RAW[dataset].removeprefix("WITH ")] * whole + parts
+    return f"WITH {', '.join(head)} SELECT {', '.join(f'{seen[v]} AS {v}' for v in names)} FROM {', '.join(tables)} WHERE {' AND '.join(where) or 'true'}{tail}"
 
 
 def _decoded(store, df):
@@ -118,14 +127,14 @@ def minus_labels(spark, sf_dir):
     return run(open_store(spark, sf_dir, "y"), parse_query("SELECT ?doc WHERE { ?doc a Document . MINUS { ?doc quality ?q } }"))
 
 
-@query(U + " SELECT s AS o FROM t WHERE p = 'type' AND o = 'Order' AND s IN (SELECT s FROM t WHERE p = 'includesPart')")
+@query("SELECT DISTINCT concat('order:', o_orderkey) AS o FROM orders WHERE o_orderkey IN (SELECT l_orderkey FROM lineitem)")
 def exists_orders(spark, sf_dir):
     st = open_store(spark, sf_dir)
     orders = joins.scan_pattern(st, Pattern.of("?o type Order"))
     return _decoded(st, orders.join(joins.scan_pattern(st, Pattern.of("?o includesPart ?p")), "o", "left_semi"))
 
 
-@query(U + " SELECT s AS o FROM t WHERE p = 'type' AND o = 'Order' AND s NOT IN (SELECT s FROM t WHERE p = 'includesPart')")
+@query("SELECT DISTINCT concat('order:', o_orderkey) AS o FROM orders WHERE o_orderkey NOT IN (SELECT l_orderkey FROM lineitem)")
 def not_exists_orders(spark, sf_dir):
     st = open_store(spark, sf_dir)
     orders = joins.scan_pattern(st, Pattern.of("?o type Order"))
