@@ -6,7 +6,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ..staging import materialise
 from .labels import local_ids
+from .ranges import global_rank
 
 
 def reducers_for(labels: int, per_reducer: int = 5_000_000, most: int = 100_000) -> int:
@@ -38,22 +40,13 @@ def loose_ids(counts: DataFrame, reducers: int) -> DataFrame:
     return local.join(F.broadcast(offsets), "red").select("label", F.when(F.col("loc") < F.col("least"), inner).otherwise(F.col("first") + F.col("loc") - F.col("least")).cast("bigint").alias("id"), "n")
 
 
-def strict_ids(counts: DataFrame, parts: int = 8) -> DataFrame:
-    """(label, id, n): ids in exact order of frequency.
+def strict_ids(counts: DataFrame) -> DataFrame:
+    """(label, id, n): ids in exact order of frequency, ties by label.
 
-    Labels are range-partitioned by count; ranks are taken inside each range and shifted by
-    the sizes of the ranges before it, so no task sees all labels.
+    The order is cut by count and label, so the many labels that occur once are spread as well.
     """
-    cut = counts.select(F.percentile_approx("n", [i / parts for i in range(1, parts)]).alias("q")).first()["q"] or []
-    cuts = sorted(set(cut), reverse=True)
-    part = F.lit(0)
-    for c in cuts:
-        part = part + F.when(F.col("n") < c, 1).otherwise(0)
-    placed = counts.withColumn("part", part.cast("int"))
-    sizes = placed.groupBy("part").agg(F.count(F.lit(1)).alias("size"))
-    shift = sizes.withColumn("shift", F.coalesce(F.sum("size").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).select("part", "shift")
-    inside = Window.partitionBy("part").orderBy(F.desc("n"), "label")
-    return placed.withColumn("r", F.row_number().over(inside) - 1).join(F.broadcast(shift), "part").select("label", (F.col("shift") + F.col("r")).cast("bigint").alias("id"), "n")
+    ranked = global_rank(counts.select("label", "n"), [F.desc("n"), F.asc("label")], counts.count())
+    return ranked.select("label", (F.col("pos") - 1).cast("bigint").alias("id"), "n")
 
 
 def hash_ids(labels: DataFrame) -> DataFrame:
@@ -74,9 +67,21 @@ def encode_terms(df: DataFrame, ids: DataFrame, columns: list[str]) -> DataFrame
     return out.select(*df.columns)
 
 
-def decode_ids(df: DataFrame, ids: DataFrame, columns: list[str]) -> DataFrame:
-    """Replace id columns by labels, once, at the end of a query; unbound (null) ids stay null."""
+def decode_ids(df: DataFrame, ids: DataFrame, columns: list[str], most: int = 500_000) -> DataFrame:
+    """Replace id columns by labels, once, at the end of a query; unbound (null) ids stay null.
+
+    The dictionary is read once: for the ids that occur in any of the columns. While those are
+    at most ``most`` they are broadcast, beyond that each column is joined by a shuffle.
+    """
+    if len(columns) == 1:
+        known = ids.select(F.col("id"), "label")
+    else:
+        df = materialise(df, "found")
+        every = df.select(F.explode(F.array_distinct(F.array(*(F.col(c).cast("bigint") for c in columns)))).alias("id")).filter("id is not null").distinct()
+        known = materialise(ids.select("id", "label").join(every, "id"), "needed")
+        if known.limit(most + 1).count() <= most:
+            known = F.broadcast(known)
     out = df
     for c in columns:
-        out = out.join(ids.select(F.col("id").alias(c), F.col("label").alias(f"_{c}")), c, "left").drop(c).withColumnRenamed(f"_{c}", c)
+        out = out.join(known.select(F.col("id").alias(c), F.col("label").alias(f"_{c}")), c, "left").drop(c).withColumnRenamed(f"_{c}", c)
     return out.select(*df.columns)

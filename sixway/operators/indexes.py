@@ -2,8 +2,9 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
 from .ranges import Cut, region_of
@@ -29,12 +30,48 @@ def place(enc: DataFrame, perm: str, cuts: list[Cut]) -> DataFrame:
     return keyed.withColumn("region_id", region_of([F.col(k) for k in KEY], cuts))
 
 
+def write_sorted(df: DataFrame, keys: list[str], cuts: list[Cut], path: str, compression: str = "zstd") -> DataFrame:
+    """Write rows as one sorted file for each range between cuts, under the partition column ``region_id``.
+
+    Filters on ``region_id`` prune files, filters on the keys prune row groups.
+    """
+    placed = df.withColumn("region_id", region_of([F.col(k) for k in keys], cuts))
+    placed.repartitionById(len(cuts) + 1, F.col("region_id")).sortWithinPartitions("region_id", *keys).write.option("compression", compression).partitionBy("region_id").parquet(path)
+    return df.sparkSession.read.schema(T.StructType([*df.schema, T.StructField("region_id", T.IntegerType())])).parquet(path)
+
+
 def write_index(enc: DataFrame, perm: str, cuts: list[Cut], path: str, compression: str = "zstd") -> DataFrame:
-    """Write one order as one sorted file for each region: one shuffle, no further sort between files."""
-    spark = enc.sparkSession
-    placed = place(enc, perm, cuts)
-    placed.repartitionById(len(cuts) + 1, F.col("region_id")).sortWithinPartitions("region_id", *KEY).write.option("compression", compression).partitionBy("region_id").parquet(path)
-    return spark.read.schema("k1 long, k2 long, k3 long, region_id int").parquet(path)
+    """One order as plain sorted files, one for each region."""
+    return write_sorted(permute(enc, perm), KEY, cuts, path, compression)
+
+
+def region_marks(spark: SparkSession, regions: int) -> list[int]:
+    """For each region a number whose bucket among ``regions`` buckets is that region."""
+    bucket = F.pmod(F.hash("id"), F.lit(regions))
+    found: dict[int, int] = {}
+    reach = 32 * regions
+    while len(found) < regions:
+        found = {r["b"]: r["z"] for r in spark.range(reach).groupBy(bucket.alias("b")).agg(F.min("id").alias("z")).collect()}
+        reach *= 4
+    return [found[r] for r in range(regions)]
+
+
+def write_region_table(enc: DataFrame, perm: str, cuts: list[Cut], table: str, path: str) -> list[int]:
+    """One order as a table whose buckets are its regions: bucketed by each region's mark ``z``.
+
+    So Spark knows which file holds which region, and a join on the mark leaves this side
+    where it is. Returns the marks.
+    """
+    regions = len(cuts) + 1
+    marks = region_marks(enc.sparkSession, regions)
+    placed = place(enc, perm, cuts).withColumn("z", mark_of(F.col("region_id"), marks))
+    placed.repartition(regions, "z").sortWithinPartitions("z", *KEY).write.option("path", path).option("compression", "zstd").bucketBy(regions, "z").sortBy("z", *KEY).saveAsTable(table)
+    return marks
+
+
+def mark_of(region: Column, marks: list[int]) -> Column:
+    """The mark of a region number."""
+    return F.element_at(F.split(F.lit(",".join(map(str, marks))), ",").cast("array<long>"), region + 1)
 
 
 def write_bucketed(enc: DataFrame, table: str, by: str, buckets: int, path: str) -> None:
@@ -60,9 +97,11 @@ def unsorted_neighbours(index: DataFrame) -> DataFrame:
     return bad.crossJoin(across).select((F.col("a") + F.col("b")).alias("out_of_order"))
 
 
-def set_bucket_ordering(spark: SparkSession) -> str | None:
-    """Let bucketed reads tell their order (a runtime setting); returns the old value."""
-    key = "spark.sql.legacy.bucketedTableScan.outputOrdering"
-    old = spark.conf.get(key, None)
-    spark.conf.set(key, "true")
-    return old
+#: Runtime settings under which bucketed tables are joined where they lie.
+IN_PLACE = {"spark.sql.legacy.bucketedTableScan.outputOrdering": "true", "spark.sql.requireAllClusterKeysForCoPartition": "false"}
+
+
+def set_bucket_ordering(spark: SparkSession) -> None:
+    """Let bucketed reads tell their order, and joins on more keys than the bucket's use its buckets."""
+    for key, value in IN_PLACE.items():
+        spark.conf.set(key, value)

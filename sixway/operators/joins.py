@@ -12,6 +12,10 @@ from pyspark.sql import functions as F
 from ..plans.algebra import Pattern
 from ..plans.planner import Limits, choose_permutation, split_key_space, threads
 from .indexes import KEY, set_bucket_ordering
+from .ranges import region_of
+
+#: Beyond any id.
+OPEN = 1 << 62
 
 
 def _empty(store, pattern: Pattern) -> DataFrame:
@@ -26,7 +30,7 @@ def _constants(store, pattern: Pattern) -> dict[str, int] | None:
     return {c: known[pattern.at(c).text] for c in pattern.bound}
 
 
-def _bind(rows: DataFrame, pattern: Pattern, place: dict[str, str]) -> DataFrame:
+def _bind(rows: DataFrame, pattern: Pattern, place: dict[str, str], more: tuple[str, ...] = ()) -> DataFrame:
     """Columns of triples to columns of variables; a repeated variable needs equal values."""
     out = {}
     for c in "spo":
@@ -37,15 +41,15 @@ def _bind(rows: DataFrame, pattern: Pattern, place: dict[str, str]) -> DataFrame
             else:
                 out[t.name] = place[c]
     if not out:
-        return rows.select(F.lit(1).cast("long").alias("_exists"))
-    return rows.select(*(F.col(k).alias(v) for v, k in out.items()))
+        return rows.select(F.lit(1).cast("long").alias("_exists"), *more)
+    return rows.select(*(F.col(k).alias(v) for v, k in out.items()), *more)
 
 
-def scan_pattern(store, pattern: Pattern, join_var: str | None = None) -> DataFrame:
+def scan_pattern(store, pattern: Pattern, join_var: str | None = None, more: tuple[str, ...] = ()) -> DataFrame:
     """Bindings of one pattern by one range scan of the fitting order.
 
     The bound elements are a prefix of the key and stay plain comparisons, so they reach the
-    files' statistics; the manifest cuts the list of regions down before that.
+    files' statistics; the manifest cuts the list of files down to the spanned regions before that.
     """
     ids = _constants(store, pattern)
     if ids is None:
@@ -53,14 +57,12 @@ def scan_pattern(store, pattern: Pattern, join_var: str | None = None) -> DataFr
     perm = choose_permutation(pattern, join_var)
     rows = store.index(perm)
     if ids:
-        lo, hi = (F.struct(*(F.col(f"{e}_{KEY[i]}") for i in range(len(ids)))) for e in ("lo", "hi"))
-        at = F.struct(*(F.lit(ids[perm[i]]).cast("long") for i in range(len(ids))))
-        # as many regions as the range spans; a few numbers
-        regions = [r["region_id"] for r in store.manifest(perm).filter((lo <= at) & (at <= hi)).select("region_id").collect()]
-        rows = rows.filter(F.col("region_id").isin(regions))
-        for i in range(len(ids)):
-            rows = rows.filter(F.col(KEY[i]) == ids[perm[i]])
-    return _bind(rows, pattern, dict(zip(perm, KEY)))
+        prefix = tuple(ids[perm[i]] for i in range(len(ids)))
+        marks = store.marks(perm)
+        rows = rows.filter(F.col("z").isin([marks[r.region_id] for r in store.spanned(perm, prefix)]))
+        for key, value in zip(KEY, prefix):
+            rows = rows.filter(F.col(key) == value)
+    return _bind(rows, pattern, dict(zip(perm, KEY)), more)
 
 
 def bucket_scan(store, pattern: Pattern, var: str) -> DataFrame:
@@ -123,34 +125,65 @@ def bind_join(store, few: DataFrame, pattern: Pattern, var: str, limit: int = 10
     return few.join(scan, [c for c in few.columns if c in scan.columns])
 
 
-def region_cuts(store, largest: Pattern, var: str) -> list[int]:
-    """Cuts of a join on ``var``: the largest scan's region edges, moved to whole values of the variable."""
-    ids = _constants(store, largest) or {}
-    perm = choose_permutation(largest, var)
-    depth = len(ids)
-    rows = store.manifest(perm).orderBy("region_id").collect()  # one row for each region
-    column = f"lo_{KEY[min(depth, 2)]}"
-    inside = [r for r in rows if all(r[f"lo_{KEY[i]}"] == ids[perm[i]] for i in range(depth))]
-    return sorted({r[column] for r in inside})
+def spanned_regions(store, pattern: Pattern, var: str | None = None) -> list:
+    """Regions that a pattern's range spans in the order that suits the variable."""
+    ids = _constants(store, pattern)
+    if ids is None:
+        return []
+    perm = choose_permutation(pattern, var)
+    return store.spanned(perm, tuple(ids[perm[i]] for i in range(len(ids))))
 
 
-def region_merge_join(store, patterns: list[Pattern], var: str, largest: int = 0) -> DataFrame:
-    """Join by the total order of the largest scan's regions.
+def largest_scan(store, patterns: list[Pattern], var: str | None = None) -> int:
+    """Position of the pattern whose range spans most regions, by rows where equal, the first of equals."""
+    sizes = [(len(r), sum(x.rows for x in r)) for r in (spanned_regions(store, p, var) for p in patterns)]
+    return max(range(len(patterns)), key=lambda k: (sizes[k], -k))
 
-    Every input gets its region from the cuts, which lie between values of the variable, so a
-    value that spans two regions meets all its partners; each input passes one exchange.
-    """
-    cuts = [(c,) for c in region_cuts(store, patterns[largest], var)]
-    from .ranges import region_of
 
-    placed = []
-    for p in patterns:
-        scan = scan_pattern(store, p, var).withColumn("_region", region_of([F.col(var)], cuts))
-        placed.append(scan.repartitionById(len(cuts) + 1, F.col("_region")))
-    out = placed[0]
-    for f in placed[1:]:
-        out = out.hint("merge").join(f, ["_region", *(c for c in out.columns if c in f.columns and c != "_region")])
-    return out.drop("_region")
+def region_bounds(store, pattern: Pattern, var: str) -> list[tuple[int, int, int]]:
+    """(region, least, greatest value of the variable) along the pattern's range; ends may be open."""
+    ids = _constants(store, pattern) or {}
+    perm = choose_permutation(pattern, var)
+    prefix = tuple(ids[perm[i]] for i in range(len(ids)))
+    d = len(prefix)
+    if d == 3 or perm[d] != pattern.position(var):
+        raise ValueError("the scan isn't in the order of the variable")
+    return [(r.region_id, r.lo[d] if r.lo[:d] == prefix else -OPEN, r.hi[d] if r.hi[:d] == prefix else OPEN) for r in store.spanned(perm, prefix)]
+
+
+def region_merge_join(store, inputs: list[Pattern | DataFrame], var: str, largest: int | None = None) -> DataFrame:
+    """Join over the regions of the largest scan, which stays where it lies; a task for each region.
+
+    Every other input, a scan or an intermediate result, passes one exchange to the regions
+    that can hold its value of the variable. The regions are cut by whole keys, so a value
+    with very many rows spans several of them: the other inputs' rows go to each, the rows of
+    the largest scan to none but their own, and every pair meets exactly once.
+    """
+    set_bucket_ordering(store.spark)
+    scans = [k for k, x in enumerate(inputs) if isinstance(x, Pattern)]
+    if largest is None:
+        largest = scans[largest_scan(store, [inputs[k] for k in scans], var)]
+    first = inputs[largest]
+    if _constants(store, first) is None:
+        return _chain([_empty(store, first), *(scan_pattern(store, x, var) if isinstance(x, Pattern) else x for k, x in enumerate(inputs) if k != largest)], None)
+    bounds = region_bounds(store, first, var)
+    marks = store.marks(choose_permutation(first, var))
+    own = F.split(F.lit(",".join(str(marks[r]) for r, *_ in bounds)), ",").cast("array<long>")
+    out = scan_pattern(store, first, var, ("z",))
+    for k, x in enumerate(inputs):
+        if k == largest:
+            continue
+        rows = scan_pattern(store, x, var) if isinstance(x, Pattern) else x
+        low = region_of([F.col(var)], [(hi + 1,) for _, _, hi in bounds[:-1]])
+        high = region_of([F.col(var)], [(lo,) for _, lo, _ in bounds[1:]])
+        sent = rows.select("*", low.alias("_low"), high.alias("_high")).filter("_low <= _high")
+        sent = sent.select(*rows.columns, F.explode(F.transform(F.sequence("_low", "_high"), lambda r: F.element_at(own, r + 1))).alias("z"))
+        out = out.join(sent.hint("merge"), ["z", var, *(c for c in out.columns if c in rows.columns and c != var)])
+    return out.drop("z")
+
+
+class TooLarge(ValueError):
+    """An input or the output of a central join is beyond its bound."""
 
 
 def _merge_ranges(left: dict[str, np.ndarray], right: dict[str, np.ndarray], on: list[str]) -> dict[str, np.ndarray]:
@@ -167,26 +200,40 @@ def _merge_ranges(left: dict[str, np.ndarray], right: dict[str, np.ndarray], on:
     return {c: v[i] for c, v in left.items()} | {c: v[j] for c, v in right.items() if c not in left}
 
 
-def central_join(store, patterns: list[Pattern], var: str, limits: Limits = Limits()) -> DataFrame:
+def _fetch(store, source: Pattern | DataFrame | pa.Table, var: str, limits: Limits) -> dict[str, np.ndarray]:
+    """A bounded input as columns sorted by the variable."""
+    if isinstance(source, pa.Table):
+        table = source
+    else:
+        rows = scan_pattern(store, source, var) if isinstance(source, Pattern) else source
+        table = rows.limit(limits.central_rows + 1).toArrow()
+    if table.num_rows > limits.central_rows:
+        raise TooLarge(f"an input has more than {limits.central_rows} rows")
+    order = np.argsort(table[var].to_numpy(), kind="stable")
+    return {c: table[c].to_numpy()[order] for c in table.column_names}
+
+
+def central_table(store, inputs: list[Pattern | DataFrame | pa.Table], var: str, limits: Limits = Limits(), n_threads: int | None = None) -> pa.Table:
     """Join on one machine: the variable's key space is split over threads, each range is merged.
 
-    Every input is checked against ``central_rows`` before it is brought over; a larger one is
-    refused, and the caller joins on the cluster instead.
+    Inputs are checked against ``central_rows`` before they are brought over, and the output
+    against ``central_output``, counted from the inputs' histograms, before it is made.
     """
-    spark = store.spark
-    sides = []
-    for p in patterns:
-        table = scan_pattern(store, p, var).limit(limits.central_rows + 1).toArrow()
-        if table.num_rows > limits.central_rows:
-            raise ValueError("too large for one machine")
-        order = np.argsort(table[var].to_numpy(), kind="stable")
-        sides.append({c: table[c].to_numpy()[order] for c in table.column_names})
-    widest = max(sides, key=lambda s: len(s[var]))
-    keys, sizes = np.unique(widest[var], return_counts=True)
-    most = max(len(np.unique(s[var])) for s in sides)
-    n = threads(most, limits)
-    ranges = split_key_space(list(zip(keys.tolist(), sizes.tolist())), n, limits.min_bindings) or [(0, 0, 0)]
-    edges = [-(1 << 62), *(r[0] for r in ranges[1:]), 1 << 62]
+    sides = [_fetch(store, x, var, limits) for x in inputs]
+    histograms = [np.unique(s[var], return_counts=True) for s in sides]
+    common = histograms[0][0]
+    for keys, _ in histograms[1:]:
+        common = np.intersect1d(common, keys, assume_unique=True)
+    load = np.ones(len(common))
+    for keys, sizes in histograms:
+        load *= sizes[np.searchsorted(keys, common)]
+    if load.sum() > limits.central_output:
+        raise TooLarge(f"the output may have {load.sum():.0f} rows")
+    sides = [{c: v[np.isin(s[var], common)] for c, v in s.items()} for s in sides]
+    n = n_threads or threads(max(len(keys) for keys, _ in histograms), limits)
+    widest_keys, widest_sizes = max(histograms, key=lambda h: h[1].sum())
+    ranges = split_key_space(list(zip(common.tolist(), widest_sizes[np.searchsorted(widest_keys, common)].tolist())), n, limits.min_bindings) or [(0, 0, 0)]
+    edges = [-OPEN, *(r[0] for r in ranges[1:]), OPEN]
 
     def one(k: int) -> dict[str, np.ndarray]:
         part = []
@@ -198,7 +245,11 @@ def central_join(store, patterns: list[Pattern], var: str, limits: Limits = Limi
             out = _merge_ranges(out, p, [var, *(c for c in out if c in p and c != var)])
         return out
 
-    with ThreadPoolExecutor(min(n, 32)) as pool:
+    with ThreadPoolExecutor(n) as pool:
         parts = list(pool.map(one, range(len(edges) - 1)))
-    names = list(parts[0])
-    return spark.createDataFrame(pa.table({c: np.concatenate([p[c] for p in parts]).astype(np.int64) for c in names}))
+    return pa.table({c: np.concatenate([p[c] for p in parts]).astype(np.int64) for c in parts[0]})
+
+
+def central_join(store, patterns: list[Pattern], var: str, limits: Limits = Limits()) -> DataFrame:
+    """The central join as rows; :class:`TooLarge` tells the caller to join on the cluster instead."""
+    return store.spark.createDataFrame(central_table(store, patterns, var, limits))

@@ -45,9 +45,19 @@ def local_ids(counts: DataFrame, reducers: int) -> DataFrame:
     return counts.withColumn("red", reducer_of(F.col("label"), reducers)).withColumn("loc", (F.row_number().over(order) - 1).cast("bigint"))
 
 
+def buckets_for(rows: int, wanted: int) -> int:
+    """Sample buckets that hold about ``wanted`` of ``rows`` rows."""
+    return min(SAMPLE_BUCKETS, -(-wanted * SAMPLE_BUCKETS // max(rows, 1)))
+
+
+def sampled(value: Column, buckets: int) -> Column:
+    """Whether a value's hash falls into the first buckets: any split of the input gives the same sample."""
+    return hash32(value) % SAMPLE_BUCKETS < buckets
+
+
 def sample_triples(triples: DataFrame, rate: float) -> DataFrame:
-    """Triples whose hash falls below ``rate``: any split of the input gives the same sample."""
-    return triples.filter(hash32(F.concat_ws("|", "s", "p", "o")) % SAMPLE_BUCKETS < int(rate * SAMPLE_BUCKETS))
+    """Triples of a sample at ``rate``."""
+    return triples.filter(sampled(F.concat_ws("|", "s", "p", "o"), int(rate * SAMPLE_BUCKETS)))
 
 
 def balance(df: DataFrame, part: str) -> DataFrame:

@@ -2,7 +2,12 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -21,20 +26,52 @@ def posting_lists(postings: DataFrame) -> DataFrame:
 
 
 def block_translation(postings: DataFrame) -> DataFrame:
-    """(block_id, label, id): every block's own small dictionary."""
-    return postings.select("block_id", "label", "id")
+    """(block_id, label, id): every block's own small dictionary, laid out block by block."""
+    return postings.select("block_id", "label", "id").repartition("block_id").sortWithinPartitions("block_id", "label")
+
 
+def crowded_blocks(block_counts: DataFrame, most: int = 4_000_000) -> DataFrame:
+    """(block_id, parts): blocks of more than ``most`` triples and the tasks to deal them to; at most one row for each ``most`` triples."""
+    rows = block_counts.groupBy("block_id").agg((F.sum("n") / 3).cast("long").alias("rows"))
+    return rows.filter(F.col("rows") > most).select("block_id", F.ceil(F.col("rows") / most).cast("int").alias("parts"))
 
-def encode_triples(triples: DataFrame, translation: DataFrame) -> DataFrame:
-    """(s, p, o) as ids by joins inside blocks; the translation is the built side.
 
-    Triples are dealt out by block only, so the most frequent label weighs no more than any.
+def encode_triples(triples: DataFrame, translation: DataFrame, crowded: DataFrame | None = None) -> DataFrame:
+    """(s, p, o) as ids: triples and their block's dictionary meet in one exchange, and one lookup serves all three columns.
+
+    Both are dealt out by block, dictionary rows first, so a task holds one block's dictionary
+    and streams the block's triples past it. The most frequent label weighs no more than any
+    other; a block with very many triples is dealt to several tasks (``crowded``).
     """
-    out = triples
-    for c in ("s", "p", "o"):
-        side = translation.select("block_id", F.col("label").alias(c), F.col("id").alias(f"{c}_id"))
-        out = out.join(side.hint("shuffle_hash"), ["block_id", c])
-    return out.select(F.col("s_id").alias("s"), F.col("p_id").alias("p"), F.col("o_id").alias("o")).distinct()
+    rows = triples.select("block_id", F.lit(1).alias("side"), "s", "p", "o", F.lit(None).cast("long").alias("id"))
+    words = translation.select("block_id", F.lit(0).alias("side"), F.col("label").alias("s"), F.lit(None).cast("string").alias("p"), F.lit(None).cast("string").alias("o"), "id")
+    if crowded is None:
+        rows, words = (x.withColumn("part", F.lit(0)) for x in (rows, words))
+    else:
+        rows = rows.join(F.broadcast(crowded), "block_id", "left").withColumn("part", F.coalesce(F.pmod(F.xxhash64("s", "p", "o"), F.col("parts")), F.lit(0)).cast("int")).drop("parts")
+        words = words.join(F.broadcast(crowded), "block_id", "left").withColumn("part", F.explode(F.sequence(F.lit(0), F.coalesce("parts", F.lit(1)) - 1))).drop("parts")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, labels, ids = None, [], []
+        for batch in batches:
+            block, side, part = (batch.column(c).to_numpy() for c in ("block_id", "side", "part"))
+            edge = np.flatnonzero((np.diff(block) != 0) | (np.diff(side) != 0) | (np.diff(part) != 0)) + 1
+            for i, j in zip([0, *edge], [*edge, len(block)]):
+                if i == j:
+                    continue
+                cut = batch.slice(i, j - i)
+                if (block[i], part[i]) != now:
+                    now, labels, ids = (block[i], part[i]), [], []
+                if side[i] == 0:
+                    labels.append(cut.column("s"))
+                    ids.append(cut.column("id"))
+                    continue
+                if len(labels) > 1:
+                    labels, ids = [pa.concat_arrays(labels)], [pa.concat_arrays(ids)]
+                yield pa.RecordBatch.from_arrays([pc.take(ids[0], pc.index_in(cut.column(c), value_set=labels[0])) for c in ("s", "p", "o")], names=["s", "p", "o"])
+
+    together = rows.unionByName(words).repartition("block_id", "part").sortWithinPartitions("block_id", "part", "side")
+    return together.mapInArrow(run, "s long, p long, o long").distinct()
 
 
 def encode_triples_grouped(triples: DataFrame, translation: DataFrame) -> DataFrame:

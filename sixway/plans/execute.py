@@ -2,16 +2,22 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
 from functools import reduce
 
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..operators.ids import decode_ids
-from ..operators.joins import central_join, merge_join, scan_pattern
+from ..operators.joins import TooLarge, central_table, largest_scan, region_merge_join, scan_pattern, spanned_regions
 from ..staging import materialise
 from .algebra import Group, Pattern
-from .planner import Input, JoinStep, Limits, choose_algorithm, choose_place, fold, lookup, map_tasks, plan_next
+from .planner import Input, JoinStep, Limits, choose_permutation, fold, lookup, map_tasks, plan_next
+
+
+#: A task for each region of an order is worth it if the scan spans one of so many.
+WORTH = 8
 
 
 def _static(store, patterns: list[Pattern]) -> DataFrame:
@@ -30,39 +36,59 @@ def _static(store, patterns: list[Pattern]) -> DataFrame:
     return out
 
 
+def _distributed(store, sources: list, var: str | None) -> DataFrame:
+    """A join on the cluster: over the regions of the largest scan, or by a sort-merge if there is none.
+
+    A scan that spans few of its order's regions isn't worth a task for every region; then
+    all inputs pass an exchange.
+    """
+    scans = [x for x in sources if isinstance(x, Pattern)]
+    if var and scans:
+        top = scans[largest_scan(store, scans, var)]
+        if len(spanned_regions(store, top, var)) * WORTH >= len(store.region_list(choose_permutation(top, var))):
+            return region_merge_join(store, sources, var, sources.index(top))
+    frames = [scan_pattern(store, x, var) if isinstance(x, Pattern) else x for x in sources]
+    return reduce(lambda a, b: a.join(b.hint("merge"), on) if (on := [c for c in a.columns if c in b.columns and c != "_exists"]) else a.crossJoin(b), frames)
+
+
 def _adaptive(store, patterns: list[Pattern], limits: Limits, steps: list[JoinStep]) -> DataFrame:
-    """Join by join: each result is written, its true size replaces the estimate, and the rest is planned anew."""
-    frames: dict[str, DataFrame] = {}
+    """Join by join, each run by the algorithm, at the place and with the resources that were chosen for it.
+
+    Each result is kept (in the driver while it is small, else on shared storage), its true
+    size replaces the estimate, and the rest is planned anew. ``steps`` gets what ran.
+    """
+    sources: dict[str, Pattern | DataFrame | pa.Table] = {}
     state: list[Input] = []
     for k, p in enumerate(patterns):
         i = lookup(store, p)
         i.name = f"{k}"
-        frames[i.name] = None
+        sources[i.name] = p
         state.append(i)
+    as_frame = lambda x: store.spark.createDataFrame(x) if isinstance(x, pa.Table) else x
     while (nxt := plan_next(state, limits)) is not None:
         step, inputs = nxt
-        steps.append(step)
+        mine = [sources[i.name] for i in inputs]
         var = step.variables[0] if step.variables else None
-        scans = [i for i in inputs if i.pattern is not None]
-        if step.place == "central" and len(scans) == len(inputs) and var:
-            out = central_join(store, [i.pattern for i in scans], var, limits)
-        elif step.algorithm == "merge" and var and all("p" in i.pattern.bound for i in scans):
-            out = merge_join(store, [i.pattern for i in scans], var)
-        else:
-            parts = [frames[i.name] if i.pattern is None else scan_pattern(store, i.pattern, var) for i in inputs]
-            out = reduce(lambda a, b: a.join(b, on) if (on := [c for c in a.columns if c in b.columns and c != "_exists"]) else a.crossJoin(b), parts)
-        out = materialise(out, "step")
-        rows = out.count()
+        out = None
+        if step.place == "central" and var:
+            try:
+                out = central_table(store, mine, var, limits, step.resources)
+                rows = out.num_rows
+            except TooLarge:  # the estimate was too low
+                step = replace(step, place="distributed", resources=map_tasks(inputs))
+        if out is None:
+            out = materialise(_distributed(store, [as_frame(x) for x in mine], var), "step")
+            rows = out.count()
+        steps.append(replace(step, rows=rows))
         guess = fold(inputs)
-        name = "+".join(i.name for i in inputs)
-        result = Input(name, guess.variables, rows, {v: min(b, rows) for v, b in guess.bindings.items()})
-        frames[name] = out
-        state = [i for i in state if i not in inputs] + [result]
-    last = state[0]
-    return frames[last.name] if last.pattern is None else scan_pattern(store, last.pattern)
+        name = "(" + " ".join(i.name for i in inputs) + ")"
+        sources[name] = out
+        state = [i for i in state if i not in inputs] + [Input(name, guess.variables, rows, {v: min(b, rows) for v, b in guess.bindings.items()})]
+    last = sources[state[0].name]
+    return scan_pattern(store, last) if isinstance(last, Pattern) else as_frame(last)
 
 
-def bindings(store, group: Group, adaptive: bool = False, limits: Limits = Limits(), steps: list[JoinStep] | None = None) -> DataFrame:
+def bindings(store, group: Group, adaptive: bool = True, limits: Limits = Limits(), steps: list[JoinStep] | None = None) -> DataFrame:
     """Id bindings of a group: patterns, unions, optional and minus parts."""
     steps = steps if steps is not None else []
     parts: list[DataFrame] = []
@@ -83,7 +109,7 @@ def bindings(store, group: Group, adaptive: bool = False, limits: Limits = Limit
     return out
 
 
-def run(store, group: Group, adaptive: bool = False, limits: Limits = Limits(), steps: list[JoinStep] | None = None) -> DataFrame:
+def run(store, group: Group, adaptive: bool = True, limits: Limits = Limits(), steps: list[JoinStep] | None = None) -> DataFrame:
     """Answers of a query as labels: decoded once, at the end."""
     found = bindings(store, group, adaptive, limits, steps)
     if group.form == "ask":
@@ -122,6 +148,3 @@ def plan_table(store, name: str, group: Group, limits: Limits = Limits()) -> lis
         out.name = "(" + " ".join(step.inputs) + ")"
         state = [i for i in state if i not in inputs] + [out]
     return rows
-
-
-__all__ = ["bindings", "run", "plan_table", "choose_algorithm", "choose_place", "map_tasks"]

@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
+from bisect import bisect_right
 from concurrent.futures import ThreadPoolExecutor
+from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from .operators import ids as ids_
 from .operators import indexes, labels, ranges, stats, translate
@@ -14,16 +17,48 @@ from .staging import fresh, materialise
 _OPEN: dict[tuple, "TripleStore"] = {}
 
 
+@dataclass(frozen=True)
+class Sizing:
+    """How the parts of a store follow from what is counted.
+
+    A region holds about ``region_rows`` rows: enough work to outweigh a task's start ten times
+    over. ``keys`` sampled keys stand for each region; the least numbers hold for small data.
+    """
+
+    region_rows: int = 10_000_000
+    keys: int = 500
+    least_regions: int = 4
+    most_regions: int = 100_000
+    least_reducers: int = 8
+    labels_per_reducer: int = 5_000_000
+
+    def regions(self, rows: int) -> int:
+        return max(self.least_regions, min(self.most_regions, -(-rows // self.region_rows)))
+
+    def reducers(self, labels: int) -> int:
+        return max(self.least_reducers, ids_.reducers_for(labels, self.labels_per_reducer))
+
+
+@dataclass
+class Region:
+    """A region of an order on the driver: its number, least and greatest key, rows."""
+
+    region_id: int
+    lo: tuple[int, int, int]
+    hi: tuple[int, int, int]
+    rows: int
+
+
 class TripleStore:
-    """Dictionary, six orders, statistics and manifests of one dataset.
+    """Dictionaries, six orders, statistics and manifests of one dataset.
 
-    ``reducers`` is the number of counting reducers, ``regions`` the files of each order,
-    ``buckets`` those of the merge layout, ``rate`` the sample's rate.
+    The raw data is read twice: to count labels, and to encode the triples. Everything else
+    comes from what these two passes wrote.
     """
 
-    def __init__(self, spark: SparkSession, sf_dir: str, dataset: str, reducers: int = 8, regions: int = 4, buckets: int = 4, rate: float = 0.1):
-        self.spark, self.sf_dir, self.dataset = spark, sf_dir, dataset
-        self.reducers, self.regions, self.buckets, self.rate = reducers, regions, buckets, rate
+    def __init__(self, spark: SparkSession, sf_dir: str, dataset: str, sizing: Sizing = Sizing()):
+        self.spark, self.sf_dir, self.dataset, self.sizing = spark, sf_dir, dataset, sizing
+        self.passes = 0  # times that the raw data was asked for
         self._kept: dict[str, object] = {}
 
     def _once(self, name: str, make):
@@ -32,62 +67,159 @@ class TripleStore:
         return self._kept[name]
 
     def raw(self) -> DataFrame:
-        """Triples with repetitions, read from the tables each time (the load reads them twice)."""
+        """Triples with repetitions, read from the tables each time."""
+        self.passes += 1
         return mapping.triples(self.spark, self.sf_dir, self.dataset)
 
+    # counts, ids and dictionaries
     def block_counts(self) -> DataFrame:
         return self._once("block_counts", lambda: materialise(labels.block_label_counts(self.raw()), "counts"))
 
+    def label_counts(self) -> DataFrame:
+        return self._once("label_counts", lambda: materialise(labels.label_counts(self.block_counts()), "labels"))
+
+    def raw_rows(self) -> int:
+        """Triples with repetitions; each has three labels."""
+        return self._once("raw_rows", lambda: (self.block_counts().agg(F.sum("n").alias("n")).first()["n"] or 0) // 3)
+
+    def n_labels(self) -> int:
+        return self._once("n_labels", lambda: self.label_counts().count())
+
+    @property
+    def reducers(self) -> int:
+        return self.sizing.reducers(self.n_labels())
+
+    @property
+    def regions(self) -> int:
+        return self.sizing.regions(self.raw_rows())
+
     def ids(self) -> DataFrame:
-        return self._once("ids", lambda: materialise(ids_.loose_ids(labels.label_counts(self.block_counts()), self.reducers), "ids"))
+        """(label, id, n), as assigned."""
+        return self._once("ids", lambda: materialise(ids_.loose_ids(self.label_counts(), self.reducers), "ids"))
+
+    def label_cuts(self) -> list[ranges.Cut]:
+        """Cuts of the label space, from a sample of the labels."""
+
+        def make() -> list[ranges.Cut]:
+            k = self.sizing.regions(self.n_labels())
+            some = self.ids().filter(labels.sampled(F.col("label"), labels.buckets_for(self.n_labels(), k * self.sizing.keys)))
+            return ranges.split_points(some.select("label"), ["label"], k)
+
+        return self._once("label_cuts", make)
+
+    def id_width(self) -> int:
+        """Ids in each range of the id dictionary: equal widths, as ids are dense."""
+        return max(1, -(-self.n_labels() // self.sizing.regions(self.n_labels())))
 
+    def by_label(self) -> DataFrame:
+        """(label, id, n, region_id): the dictionary in order of labels."""
+        return self._once("by_label", lambda: indexes.write_sorted(self.ids(), ["label"], self.label_cuts(), fresh(self.spark, "by-label")))
+
+    def by_id(self) -> DataFrame:
+        """(id, label, region_id): the dictionary in order of ids."""
+
+        def make() -> DataFrame:
+            width = self.id_width()
+            cuts = [(c,) for c in range(width, self.n_labels(), width)]
+            return indexes.write_sorted(self.ids().select("id", "label"), ["id"], cuts, fresh(self.spark, "by-id"))
+
+        return self._once("by_id", make)
+
+    # encoding, orders and statistics
     def translation(self) -> DataFrame:
         return self._once("translation", lambda: materialise(translate.block_translation(translate.label_postings(self.ids(), labels.block_labels(self.block_counts()))), "translation"))
 
     def encoded(self) -> DataFrame:
         """Distinct triples as ids."""
-        return self._once("encoded", lambda: materialise(translate.encode_triples(self.raw(), self.translation()), "encoded"))
+        return self._once("encoded", lambda: materialise(translate.encode_triples(self.raw(), self.translation(), translate.crowded_blocks(self.block_counts())), "encoded"))
 
     def sample(self) -> DataFrame:
-        return self._once("sample", lambda: materialise(ids_.encode_terms(labels.sample_triples(self.raw(), self.rate).select("s", "p", "o"), self.ids(), ["s", "p", "o"]), "sample"))
+        """Encoded triples of a sample of about ``Sizing.keys`` rows for each region."""
+        buckets = labels.buckets_for(self.raw_rows(), self.regions * self.sizing.keys)
+        return self._once("sample", lambda: materialise(self.encoded().filter(labels.sampled(F.concat_ws("|", "s", "p", "o"), buckets)), "sample"))
 
     def cuts(self, perm: str) -> list[ranges.Cut]:
         """Cut keys of an order; one shared sample serves all six."""
         return self._once("cuts " + perm, lambda: ranges.split_points(indexes.permute(self.sample(), perm), indexes.KEY, self.regions))
 
+    def _table(self, perm: str) -> tuple[str, list[int]]:
+        """Name of an order's table and the marks of its regions."""
+
+        def make() -> tuple[str, list[int]]:
+            path = fresh(self.spark, f"index-{perm}")
+            table = f"sixway_{path.rsplit('-', 1)[1]}_{perm}"
+            return table, indexes.write_region_table(self.encoded(), perm, self.cuts(perm), table, path)
+
+        return self._once("table " + perm, make)
+
     def index(self, perm: str) -> DataFrame:
-        """(k1, k2, k3, region_id), sorted inside region files."""
-        return self._once("index " + perm, lambda: indexes.write_index(self.encoded(), perm, self.cuts(perm), fresh(self.spark, f"index-{perm}")))
+        """(k1, k2, k3, region_id, z): one bucket for each region, sorted inside."""
+        return self.spark.table(self._table(perm)[0])
+
+    def marks(self, perm: str) -> list[int]:
+        return self._table(perm)[1]
 
     def manifest(self, perm: str) -> DataFrame:
         return self._once("manifest " + perm, lambda: materialise(ranges.manifest(self.index(perm), perm), "manifest"))
 
+    def region_list(self, perm: str) -> list[Region]:
+        """The manifest on the driver, ascending; one entry for each region."""
+
+        def make() -> list[Region]:
+            rows = sorted(self.manifest(perm).collect(), key=lambda r: r["region_id"])
+            return [Region(r["region_id"], (r["lo_k1"], r["lo_k2"], r["lo_k3"]), (r["hi_k1"], r["hi_k2"], r["hi_k3"]), r["rows"]) for r in rows]
+
+        return self._once("regions " + perm, make)
+
+    def spanned(self, perm: str, prefix: tuple[int, ...]) -> list[Region]:
+        """Regions that may hold keys with this prefix."""
+        d = len(prefix)
+        return [r for r in self.region_list(perm) if r.lo[:d] <= prefix <= r.hi[:d]]
+
+    def _prefix_cuts(self, perm: str, d: int) -> list[ranges.Cut]:
+        return sorted({c[:d] for c in self.cuts(perm)})
+
     def pairs(self, perm: str) -> DataFrame:
-        """Triples for the first two elements of an order; mirrored orders share one grouping."""
+        """(k1, k2, n, region_id): triples for the first two elements of an order, in that order."""
 
         def make() -> DataFrame:
             mirror = perm[1] + perm[0] + perm[2]
-            if "pairs " + mirror in self._kept:
-                return self._kept["pairs " + mirror].selectExpr("k2 AS k1", "k1 AS k2", "n")
-            return materialise(stats.merge_edge_stats(stats.pair_stats_in_regions(self.index(perm))), "pairs")
+            if "pairs " + mirror in self._kept:  # the same groups
+                rows = self._kept["pairs " + mirror].selectExpr("k2 AS k1", "k1 AS k2", "n")
+            else:
+                rows = stats.merge_edge_stats(stats.pair_stats_in_regions(self.index(perm)))
+            return indexes.write_sorted(rows, ["k1", "k2"], self._prefix_cuts(perm, 2), fresh(self.spark, "pairs"))
 
         return self._once("pairs " + perm, make)
 
     def singles(self, perm: str) -> DataFrame:
-        return self._once("singles " + perm, lambda: materialise(stats.single_stats(self.pairs(perm)), "singles"))
+        """(k1, n_k2, avg_k3, region_id): distinct seconds and mean thirds of each first element, in order."""
+        return self._once("singles " + perm, lambda: indexes.write_sorted(stats.single_stats(self.pairs(perm).drop("region_id")), ["k1"], self._prefix_cuts(perm, 1), fresh(self.spark, "singles")))
+
+    def count_of(self, perm: str, k1: int, k2: int) -> int:
+        """Triples with these first two elements: a lookup in one file."""
+        region = bisect_right(self._prefix_cuts(perm, 2), (k1, k2))
+        got = self.pairs(perm).filter(f"region_id = {region} and k1 = {k1} and k2 = {k2}").select("n").first()
+        return got["n"] if got else 0
+
+    def single_of(self, perm: str, k1: int) -> tuple[int, float]:
+        """Distinct seconds of a first element and their mean number of thirds: a lookup in one file."""
+        region = bisect_right(self._prefix_cuts(perm, 1), (k1,))
+        got = self.singles(perm).filter(f"region_id = {region} and k1 = {k1}").select("n_k2", "avg_k3").first()
+        return (got["n_k2"], got["avg_k3"]) if got else (0, 0.0)
 
     def load(self, at_once: int = 3) -> "TripleStore":
-        """The full bulk load: dictionary, six orders, twelve statistics.
+        """The full bulk load: two dictionaries, six orders, twelve statistics.
 
         ``at_once`` orders are written side by side; with one at a time the shuffle needs a sixth of the space.
         """
         self.encoded()
         self.sample()
         with ThreadPoolExecutor(at_once) as pool:
-            list(pool.map(self.index, stats.PERMS))
-            list(pool.map(self.pairs, ("spo", "pos", "sop")))  # the mirrored three are the same rows
-            for perm in stats.PERMS:
-                self.pairs(perm)
+            list(pool.map(lambda f: f(), (self.by_label, self.by_id, lambda: [self.cuts(p) for p in stats.PERMS])))
+            list(pool.map(self._table, stats.PERMS))
+            list(pool.map(self.pairs, ("spo", "pos", "sop")))  # the mirrored three are the same rows in another order
+            list(pool.map(self.pairs, stats.PERMS))
             list(pool.map(self.singles, stats.PERMS))
         return self
 
@@ -97,17 +229,30 @@ class TripleStore:
         def make() -> str:
             path = fresh(self.spark, f"merge-{by}")
             table = "sixway_" + path.rsplit("-", 1)[1] + "_" + by
-            indexes.write_bucketed(self.encoded(), table, by, self.buckets, path)
+            indexes.write_bucketed(self.encoded(), table, by, self.regions, path)
             return table
 
         return self._once("bucketed " + by, make)
 
+    def lookup_labels(self, terms: list[str]) -> DataFrame:
+        """(label, id) of the terms that exist; only the ranges that can hold them are read."""
+        cuts = self.label_cuts()
+        regions = sorted({bisect_right(cuts, (t,)) for t in terms})
+        rows = self.by_label()
+        return rows.filter(rows["region_id"].isin(regions) & rows["label"].isin(terms)).select("label", "id")
+
+    def lookup_ids(self, ids: list[int]) -> DataFrame:
+        """(id, label) of the ids that exist; only the ranges that can hold them are read."""
+        width = self.id_width()
+        rows = self.by_id()
+        return rows.filter(rows["region_id"].isin(sorted({i // width for i in ids})) & rows["id"].isin(ids)).select("id", "label")
+
     def id_of(self, *terms: str) -> dict[str, int]:
         """Ids of a query's constants; unknown ones are left out. One pruned lookup for all."""
         known = self._once("terms", dict)
         rest = [t for t in terms if t not in known]
         if rest:
-            found = {r["label"]: r["id"] for r in self.ids().filter(self.ids()["label"].isin(rest)).select("label", "id").collect()}
+            found = {r["label"]: r["id"] for r in self.lookup_labels(rest).collect()}
             known.update({t: found.get(t) for t in rest})
         return {t: known[t] for t in terms if known[t] is not None}
 
@@ -122,6 +267,36 @@ class TripleStore:
             self.singles(perm).createOrReplaceTempView(f"{prefix}{a}_{b}{c}")
 
 
+class EncodedStore(TripleStore):
+    """A store over triples that are encoded already, with another store's dictionary."""
+
+    def __init__(self, parent: TripleStore, encoded: DataFrame, sizing: Sizing = Sizing()):
+        super().__init__(parent.spark, parent.sf_dir, parent.dataset, sizing)
+        self.parent = parent
+        self._kept["encoded"] = encoded
+
+    def raw(self) -> DataFrame:
+        raise ValueError("only encoded triples are held")
+
+    def raw_rows(self) -> int:
+        return self._once("raw_rows", lambda: self.encoded().count())
+
+    def ids(self) -> DataFrame:
+        return self.parent.ids()
+
+    def by_label(self) -> DataFrame:
+        return self.parent.by_label()
+
+    def label_cuts(self) -> list[ranges.Cut]:
+        return self.parent.label_cuts()
+
+    def by_id(self) -> DataFrame:
+        return self.parent.by_id()
+
+    def n_labels(self) -> int:
+        return self.parent.n_labels()
+
+
 def open_store(spark: SparkSession, sf_dir: str, dataset: str = "u", **options) -> TripleStore:
     """The session's store of a dataset."""
     key = (spark.sparkContext.applicationId, sf_dir, dataset, tuple(sorted(options.items())))

@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ..measures import q_error
 from ..operators import joins
 from ..operators.ids import decode_ids
 from ..operators.labels import hash32
@@ -14,7 +18,8 @@ from ..plans.execute import bindings, plan_table, run
 from ..plans.parser import parse_query
 from ..registry import query
 from ..sources.mapping import relation_sql
-from ..store import open_store
+from ..staging import materialise
+from ..store import EncodedStore, Sizing, open_store
 from .sqltext import ENC, RAW
 
 U, UE = RAW["u"], ENC["u"]
@@ -113,6 +118,7 @@ _joined("sort_merge_join_mixed", ["?c ofNation nation:4", "?o placedBy ?c", "?o
 _joined("sort_merge_join_two_intermediates", ["?c ofNation nation:4", "?o placedBy ?c", "?s ofNation nation:4", "?o shippedBy ?s"], lambda st, ps: joins.sort_merge_join(st, [joins.merge_join(st, ps[:2], "c"), joins.merge_join(st, ps[2:], "s")], [], "o"))
 _joined("bind_join", ["?s ofNation nation:5", "?s supplies ?p"], lambda st, ps: joins.bind_join(st, joins.scan_pattern(st, ps[0]), ps[1], "s"))
 _joined("region_merge_join", TWO, lambda st, ps: joins.region_merge_join(st, ps, "o"))
+_joined("region_merge_join_mixed", ["?c ofNation nation:4", "?o placedBy ?c", "?o includesPart ?p"], lambda st, ps: joins.region_merge_join(st, [joins.region_merge_join(st, ps[:2], "c"), ps[2]], "o"))
 _joined("central_join", ["?c ofNation nation:2", "?c segment ?g", "?c balance ?b"], lambda st, ps: joins.central_join(st, ps, "c"))
 _joined("cross_component", ["?r type Region", "?n ofNation nation:1", "?n type Supplier"], lambda st, ps: bindings(st, Group(ps)))
 
@@ -171,6 +177,14 @@ def _bgp(name: str, texts: list[str], dataset: str = "u", select: list[str] | No
 
 for _n, _t in BGPS.items():
     _bgp(_n, _t)
+def _bgp_static(name: str, texts: list[str]):
+    @query(bgp_sql(texts), name)
+    def f(spark, sf_dir):
+        return run(open_store(spark, sf_dir), Group.of(*texts), adaptive=False)
+
+
+for _n in ("bgp_q2", "bgp_q8", "bgp_long_chain"):
+    _bgp_static(_n + "_static", BGPS[_n])
 _bgp("bgp_y_links", ["?a linksTo ?x", "?b linksTo ?x", "?a type Page", "?b type Page"], "y")
 _bgp("bgp_y_turns", ["?t inConversation ?c", '?t role "user"', "?t position ?k"], "y")
 
@@ -285,17 +299,24 @@ def thread_counts(spark, sf_dir):
     return spark.createDataFrame([(b, planner.threads(b)) for b in _B], "bindings long, threads int")
 
 
-@query(UE + """, inc AS (SELECT e.o AS k, count(*) AS n FROM enc e JOIN ids i ON i.id = e.p WHERE i.label = 'ofNation' GROUP BY 1),
-run AS (SELECT k, n, sum(n) OVER (ORDER BY k) AS upto, sum(n) OVER () AS total FROM inc),
-cut AS (SELECT k, n, CAST(least(floor((upto - 1) / ceil(total / 4.0)), 3) AS INTEGER) AS part FROM run)
-SELECT part, min(k) AS first_key, max(k) AS last_key, CAST(sum(n) AS BIGINT) AS load FROM cut GROUP BY part""")
+_HIST = UE.replace("WITH ", "WITH RECURSIVE ", 1) + """, h AS (SELECT e.o AS k, count(*) AS n FROM enc e JOIN ids i ON i.id = e.p WHERE i.label = 'ofNation' GROUP BY 1),
+r AS (SELECT k, n, row_number() OVER (ORDER BY k) AS i, sum(n) OVER () AS total, sum(n) OVER (ORDER BY k) AS upto FROM h),
+walk AS (
+  SELECT i, k, n, total, upto, 0 AS part, n AS load, n >= ceil(total / 4.0) AND total - upto >= 100 AS closes FROM r WHERE i = 1
+  UNION ALL SELECT r.i, r.k, r.n, r.total, r.upto, CASE WHEN w.closes THEN w.part + 1 ELSE w.part END, CASE WHEN w.closes THEN r.n ELSE w.load + r.n END,
+    (CASE WHEN w.closes THEN r.n ELSE w.load + r.n END) >= ceil(r.total / 4.0) AND r.total - r.upto >= 100 AND (CASE WHEN w.closes THEN w.part + 1 ELSE w.part END) < 3
+  FROM walk w JOIN r ON r.i = w.i + 1)
+SELECT part, min(k) AS first_key, max(k) AS last_key, CAST(sum(n) AS BIGINT) AS load FROM walk GROUP BY part"""
+
+
+@query(_HIST)
 def key_space_split(spark, sf_dir):
-    """Key ranges of equal load for four threads, by running sums over the histogram of a variable."""
+    """The engine's greedy ranges of a variable's histogram for four threads of at least a hundred bindings."""
     st = open_store(spark, sf_dir)
-    hist = joins.scan_pattern(st, Pattern.of("?x ofNation ?n"), "n").groupBy(F.col("n").alias("k")).agg(F.count(F.lit(1)).alias("c"))
-    upto, total = F.sum("c").over(Window.orderBy("k")), F.sum("c").over(Window.partitionBy())
-    part = F.least(F.floor((upto - 1) / F.ceil(total / 4)), F.lit(3)).cast("int")
-    return hist.withColumn("part", part).groupBy("part").agg(F.min("k").alias("first_key"), F.max("k").alias("last_key"), F.sum("c").alias("load"))
+    hist = joins.scan_pattern(st, Pattern.of("?x ofNation ?n"), "n").groupBy("n").agg(F.count(F.lit(1)).alias("c"))
+    rows = sorted((r["n"], r["c"]) for r in hist.collect())  # one for each nation
+    found = planner.split_key_space(rows, 4, 100)
+    return spark.createDataFrame([(k, *x) for k, x in enumerate(found)], "part int, first_key long, last_key long, load long")
 
 
 @query("SELECT * FROM (VALUES ('half', 0, 4, 4), ('half', 1, 6, 6), ('over', 0, 30, 10), ('over', 1, 60, 20), ('over', 2, 30, 10), ('tiny', 0, 1, 1), ('tiny', 1, 99, 39)) AS v(scenario, join_no, asked, given)")
@@ -311,90 +332,157 @@ def region_sizing(spark, sf_dir):
     return spark.createDataFrame([(2.0, 500_000.0, planner.region_rows(2.0, 500_000.0))], "startup_s double, rows_per_s double, region_rows long")
 
 
-@query()
+def _region_sql(texts: list[str]) -> str:
+    """Regions that hold each relation's range in its order by subject: from the twin of the cuts."""
+    from .loading import _cuts
+
+    each = " UNION ALL ".join(f"SELECT '{t}' AS pattern, CAST(count(DISTINCT region_id) AS INTEGER) AS regions, count(*) AS n FROM placed_pos x JOIN ids i ON i.id = x.k1 WHERE i.label = '{t.split()[1]}'" for t in texts)
+    return UE + _cuts("pos") + f", q AS ({each})"
+
+
+@query(_region_sql(BGPS["bgp_q2"]) + " SELECT pattern, regions FROM q")
 def region_counts(spark, sf_dir):
     """Regions that each input of the triangle query spans."""
     st = open_store(spark, sf_dir)
     return spark.createDataFrame([(t, planner.lookup(st, Pattern.of(t)).regions) for t in BGPS["bgp_q2"]], "pattern string, regions int")
 
 
-@query()
+@query(_region_sql(BGPS["bgp_q2"]) + " SELECT pattern, regions, max(regions) OVER () AS map_tasks FROM q ORDER BY regions DESC, n DESC, pattern LIMIT 1")
 def largest_scan(spark, sf_dir):
     """The input over most regions, whose order the join takes over, and its tasks."""
     st = open_store(spark, sf_dir)
-    ins = [planner.lookup(st, Pattern.of(t)) for t in BGPS["bgp_q2"]]
-    top = max(ins, key=lambda i: (i.regions, i.rows))
-    return spark.createDataFrame([(" ".join(top.pattern.at(c).text for c in "spo"), top.regions, planner.map_tasks(ins))], "pattern string, regions int, map_tasks int")
+    ins = sorted((planner.lookup(st, Pattern.of(t)) for t in BGPS["bgp_q2"]), key=lambda i: (-i.regions, -i.rows, " ".join(i.pattern.at(c).text for c in "spo")))
+    return spark.createDataFrame([(" ".join(ins[0].pattern.at(c).text for c in "spo"), ins[0].regions, planner.map_tasks(ins))], "pattern string, regions int, map_tasks int")
+
+
+@query()
+def executed_steps(spark, sf_dir):
+    """The joins of the query suite as they ran: algorithm, place and resources chosen, estimated and true rows, q-error."""
+    st = open_store(spark, sf_dir)
+    rows = []
+    for name, texts in BGPS.items():
+        steps: list[planner.JoinStep] = []
+        bindings(st, Group.of(*texts), steps=steps)
+        rows += [(name, k, ",".join(s.variables), " ".join(s.inputs), s.algorithm, s.place, s.resources, float(s.estimate), s.rows) for k, s in enumerate(steps)]
+    return spark.createDataFrame(rows, "query string, step int, variable string, inputs string, algorithm string, place string, resources int, estimate double, rows long")
+
+
+@query()
+def estimate_quality(spark, sf_dir):
+    """Geometric mean of the larger over the smaller of estimated and true rows, for each query's joins."""
+    return executed_steps(spark, sf_dir).groupBy("query").agg(q_error("estimate", F.col("rows").cast("double")).alias("q_error"))
 
 
-# the resource experiment: one relation against samples of itself
+# the resource experiment: one relation against samples of itself, each stored as an index of its own
 STEPS = (10, 25, 50, 100, 200, 300, 400, 500)
-_INC = U + ", inc AS (SELECT s, o, CAST('0x' || substr(md5(concat(s, '|includesPart|', o)), 1, 8) AS BIGINT) % 1000000 AS h, CAST('0x' || substr(md5(concat('fixed|', s, '|', o)), 1, 8) AS BIGINT) % 1000000 AS f FROM t WHERE p = 'includesPart'), fix AS (SELECT count(*) AS n FROM inc WHERE f < 25000000 // 515)"
-_SWEEP = " UNION ALL ".join(f"SELECT {k} AS step, (SELECT count(*) FROM inc WHERE h < {k * 1_000_000 // 515}) AS sample_rows, (SELECT count(DISTINCT s) FROM inc WHERE h < {k * 1_000_000 // 515}) AS sample_keys, (SELECT count(DISTINCT s) FROM inc WHERE f < 25000000 // 515) AS fixed_keys" for k in STEPS)
-_ELASTIC = _INC + f", sw AS ({_SWEEP}), r AS (SELECT sw.*, n AS fixed_rows, CAST(ceil(n / 4.0) AS BIGINT) AS region_rows FROM sw, fix)"
+BUCKETS = 1_000_000
+_INC = UE + """, inc AS (SELECT e.s, e.o, CAST('0x' || substr(md5(concat(e.s, '|', e.o)), 1, 8) AS BIGINT) % 1000000 AS h, CAST('0x' || substr(md5(concat('fixed|', e.s, '|', e.o)), 1, 8) AS BIGINT) % 1000000 AS f
+  FROM enc e JOIN ids i ON i.id = e.p WHERE i.label = 'includesPart'), fix AS (SELECT count(*) AS n, count(DISTINCT s) AS keys FROM inc WHERE f < 25000000 // 515)"""
+_SWEEP = " UNION ALL ".join(f"SELECT {k} AS step, count(*) AS sample_rows, count(DISTINCT s) AS sample_keys FROM inc WHERE h < {k * BUCKETS // 515}" for k in STEPS)
+_ELASTIC = _INC + f", sw AS ({_SWEEP}), r AS (SELECT sw.*, n AS fixed_rows, keys AS fixed_keys, CAST(ceil(n / 4.0) AS BIGINT) AS region_rows FROM sw, fix)"
+_PATTERN = "?s includesPart ?o"
+_KEPT: dict[tuple, object] = {}
 
 
-def relation_samples(spark, sf_dir):
-    """(s, o, h, f): the many-to-many relation with two hashes that sample it independently."""
+def relation(spark, sf_dir):
+    """(s, p, o, h, f): the many-to-many relation as ids, with two hashes that sample it independently."""
     st = open_store(spark, sf_dir)
-    rows = decode_ids(joins.scan_pattern(st, Pattern.of("?s includesPart ?o")), st.ids(), ["s", "o"])
-    return rows.select("s", "o", (hash32(F.concat("s", F.lit("|includesPart|"), "o")) % 1_000_000).alias("h"), (hash32(F.concat(F.lit("fixed|"), "s", F.lit("|"), "o")) % 1_000_000).alias("f"))
+    p = st.id_of("includesPart")["includesPart"]
+    rows = joins.scan_pattern(st, Pattern.of(_PATTERN)).select("s", F.lit(p).cast("long").alias("p"), "o")
+    return rows.select("*", (hash32(F.concat_ws("|", "s", "o")) % BUCKETS).alias("h"), (hash32(F.concat_ws("|", F.lit("fixed"), "s", "o")) % BUCKETS).alias("f"))
 
 
-def _sweep(spark, sf_dir):
-    rel = relation_samples(spark, sf_dir)
-    fixed = rel.filter(F.col("f") < 25_000_000 // 515)
-    aggs = []
-    for k in STEPS:
-        inside = F.col("h") < k * 1_000_000 // 515
-        aggs += [F.count(F.when(inside, 1)).alias(f"n{k}"), F.count_distinct(F.when(inside, F.col("s"))).alias(f"d{k}")]
-    one = rel.agg(*aggs).crossJoin(fixed.agg(F.count(F.lit(1)).alias("fixed_rows"), F.count_distinct("s").alias("fixed_keys")))
-    rows = F.explode(F.array(*(F.struct(F.lit(k).alias("step"), F.col(f"n{k}").alias("sample_rows"), F.col(f"d{k}").alias("sample_keys")) for k in STEPS)))
-    return one.select(rows.alias("x"), "fixed_rows", "fixed_keys").select("x.*", "fixed_rows", "fixed_keys", F.ceil(F.col("fixed_rows") / 4).alias("region_rows"))
+def elastic_stores(spark, sf_dir):
+    """The fixed relation, and for each step the sample, as stores of their own; four regions hold the fixed one."""
 
+    def make():
+        parent = open_store(spark, sf_dir)
+        rel = materialise(relation(spark, sf_dir), "relation")
+        fixed = rel.filter(F.col("f") < 25_000_000 // 515).select("s", "p", "o")
+        sizing = Sizing(region_rows=max(1, -(-fixed.count() // 4)), least_regions=1)
+        sample = {k: EncodedStore(parent, rel.filter(F.col("h") < k * BUCKETS // 515).select("s", "p", "o"), sizing) for k in STEPS}
+        return EncodedStore(parent, fixed, sizing), sample
 
-def _tasks():
-    return F.ceil(F.greatest("sample_rows", "fixed_rows") / F.col("region_rows"))
+    key = (spark.sparkContext.applicationId, sf_dir)
+    if key not in _KEPT:
+        _KEPT[key] = make()
+    return _KEPT[key]
 
 
-def _threads():
-    return F.greatest(F.lit(1), F.least(F.lit(60), F.floor(F.greatest("sample_keys", "fixed_keys") / 100)))
+def elastic_plan(spark, sf_dir) -> list[tuple]:
+    """(step, rows of the sample, of the fixed relation, keys, threads, tasks) as the planner has them from the stored manifests and statistics."""
+    fixed, samples = elastic_stores(spark, sf_dir)
+    p = Pattern.of(_PATTERN)
+    a = planner.lookup(fixed, p)
+    out = []
+    for k, st in samples.items():
+        b = planner.lookup(st, p)
+        most = int(max(a.bindings["s"], b.bindings["s"]))
+        out.append((k, int(b.rows), int(a.rows), int(b.bindings["s"]), most, planner.threads(most), planner.map_tasks([a, b])))
+    return out
 
 
-@query(_ELASTIC + " SELECT step, sample_rows, fixed_rows, CAST(ceil(CAST(greatest(sample_rows, fixed_rows) AS DOUBLE) / region_rows) AS BIGINT) AS map_tasks FROM r")
-def elastic_tasks(spark, sf_dir):
-    """Map tasks of the distributed join: flat at four, then in proportion to the sample."""
-    return _sweep(spark, sf_dir).select("step", "sample_rows", "fixed_rows", _tasks().alias("map_tasks"))
+def _elastic(spark, sf_dir):
+    return spark.createDataFrame(elastic_plan(spark, sf_dir), "step int, sample_rows long, fixed_rows long, sample_keys long, most long, threads long, map_tasks long")
 
 
-@query(_ELASTIC + " SELECT step, sample_keys, CAST(greatest(1, least(60, greatest(sample_keys, fixed_keys) // 100)) AS BIGINT) AS threads FROM r")
-def elastic_threads(spark, sf_dir):
-    """Threads of the central join: one for each hundred bindings of the larger input, sixty at most."""
-    return _sweep(spark, sf_dir).select("step", "sample_keys", _threads().alias("threads"))
+_TASKS = "CAST(ceil(CAST(greatest(sample_rows, fixed_rows) AS DOUBLE) / region_rows) AS BIGINT)"
+_THREADS = "CAST(greatest(1, least(60, greatest(sample_keys, fixed_keys) // 100)) AS BIGINT)"
 
 
-_RES = _ELASTIC + ", e AS (SELECT step, sample_rows, greatest(1, least(60, greatest(sample_keys, fixed_keys) // 100)) AS threads, ceil(CAST(greatest(sample_rows, fixed_rows) AS DOUBLE) / region_rows) AS tasks, greatest(sample_keys, fixed_keys) AS most FROM r)"
+@query(_ELASTIC + f" SELECT step, sample_rows, fixed_rows, {_TASKS} AS map_tasks FROM r")
+def elastic_tasks(spark, sf_dir):
+    """Map tasks of the distributed join, by the regions of the stored indexes: flat at four, then in proportion to the sample."""
+    return _elastic(spark, sf_dir).select("step", "sample_rows", "fixed_rows", "map_tasks")
 
 
-@query(_RES + " SELECT step, sample_rows, CAST(threads AS BIGINT) AS threads, CAST(tasks AS BIGINT) AS map_tasks FROM e")
+@query(_ELASTIC + f" SELECT step, sample_keys, {_THREADS} AS threads FROM r")
+def elastic_threads(spark, sf_dir):
+    """Threads of the central join, by the stored statistics: one for each hundred bindings of the larger input, sixty at most."""
+    return _elastic(spark, sf_dir).select("step", "sample_keys", "threads")
+
+
+@query(_ELASTIC + f" SELECT step, sample_rows, {_THREADS} AS threads, {_TASKS} AS map_tasks FROM r")
 def elastic_resources(spark, sf_dir):
-    return _sweep(spark, sf_dir).select("step", "sample_rows", _threads().alias("threads"), _tasks().alias("map_tasks"))
+    return _elastic(spark, sf_dir).select("step", "sample_rows", "threads", "map_tasks")
 
 
-@query(_RES + " SELECT step, threads BETWEEN 1 AND 60 AND (threads = 1 OR most / threads >= 100) AS within_rule FROM e")
+@query(_ELASTIC + f" SELECT step, {_THREADS} BETWEEN 1 AND 60 AND ({_THREADS} = 1 OR greatest(sample_keys, fixed_keys) / {_THREADS} >= 100) AS within_rule FROM r")
 def elastic_rule_check(spark, sf_dir):
-    most = F.greatest("sample_keys", "fixed_keys")
-    return _sweep(spark, sf_dir).select("step", (_threads().between(1, 60) & ((_threads() == 1) | (most / _threads() >= 100))).alias("within_rule"))
+    return _elastic(spark, sf_dir).select("step", (F.col("threads").between(1, 60) & ((F.col("threads") == 1) | (F.col("most") / F.col("threads") >= 100))).alias("within_rule"))
+
 
+_JOINED = _INC + " SELECT step, count(*) AS joined FROM (SELECT unnest([" + ", ".join(map(str, STEPS)) + "]) AS step) x, inc a JOIN inc b ON a.s = b.s WHERE a.f < 25000000 // 515 AND b.h < step * 1000000 // 515 GROUP BY step"
 
-@query(_INC + " SELECT step, count(*) AS joined FROM (SELECT unnest([" + ", ".join(map(str, STEPS)) + "]) AS step) x, inc a JOIN inc b ON a.s = b.s WHERE a.f < 25000000 // 515 AND b.h < step * 1000000 // 515 GROUP BY step")
+
+def _elastic_join(spark, sf_dir, join):
+    fixed, samples = elastic_stores(spark, sf_dir)
+    return reduce(DataFrame.unionAll, (join(k, fixed, st).agg(F.lit(k).alias("step"), F.count(F.lit(1)).alias("joined")) for k, st in samples.items()))
+
+
+@query(_JOINED)
 def elastic_join_rows(spark, sf_dir):
-    """Rows of the merge join of the fixed relation with each sample."""
-    rel = relation_samples(spark, sf_dir)
-    fixed = rel.filter(F.col("f") < 25_000_000 // 515).select("s", F.col("o").alias("o1"))
-    hits = fixed.join(rel.select("s", "h").hint("merge"), "s")
-    grown = hits.select(F.explode(F.filter(F.array(*map(F.lit, STEPS)), lambda k: F.col("h") < F.floor(k * 1_000_000 / 515))).alias("step"))
-    return grown.groupBy("step").agg(F.count(F.lit(1)).alias("joined"))
+    """Rows of the join of the fixed relation with each sample, over the regions of the larger of the two."""
+    p, q = Pattern.of("?s includesPart ?a"), Pattern.of("?s includesPart ?b")
+
+    def join(k, fixed, st):
+        big, small = (st, fixed) if len(st.region_list("pso")) >= len(fixed.region_list("pso")) else (fixed, st)
+        return joins.region_merge_join(big, [p, joins.scan_pattern(small, q, "s")], "s", 0)
+
+    return _elastic_join(spark, sf_dir, join)
+
+
+@query(_JOINED)
+def elastic_join_central(spark, sf_dir):
+    """The same joins on one machine, with the threads that the planner asks for."""
+    limits = planner.Limits(central_rows=5_000_000, central_output=20_000_000)
+    plan = {r[0]: r[5] for r in elastic_plan(spark, sf_dir)}
+
+    def join(k, fixed, st):
+        table = joins.central_table(st, [joins.scan_pattern(fixed, Pattern.of("?s includesPart ?a"), "s"), joins.scan_pattern(st, Pattern.of("?s includesPart ?b"), "s")], "s", limits, plan[k])
+        return spark.createDataFrame(table)
+
+    return _elastic_join(spark, sf_dir, join)
 
 
 @query(U + " , f AS (SELECT count(*) AS n FROM t WHERE p = 'includesPart'), g AS (SELECT count(*) AS n FROM t WHERE p = 'shippedBy') SELECT CAST(ceil(greatest(f.n, g.n) / 724.0) AS BIGINT) AS map_tasks FROM f, g")
@@ -409,7 +497,7 @@ def map_tasks(spark, sf_dir):
 def adaptive_semijoin(spark, sf_dir):
     """A query run join by join, each planned anew from the true size of the last result."""
     st = open_store(spark, sf_dir)
-    out = bindings(st, Group.of("?o shippedBy supplier:1", "?o includesPart ?p", "?p type Part"), adaptive=True)
+    out = bindings(st, Group.of("?o shippedBy supplier:1", "?o includesPart ?p", "?p type Part"))
     return decode_ids(out.select("o", "p"), st.ids(), ["o", "p"])
 
 

@@ -99,25 +99,16 @@ def hash_id_collisions(spark, sf_dir):
     return h.agg(F.count(F.lit(1)).alias("n_labels"), F.count_distinct("id_hex").alias("n_ids")).withColumn("collisions", F.col("n_labels") - F.col("n_ids"))
 
 
-def _label_cuts(spark, sf_dir, k=4):
-    sample = labels.sample_triples(mapping.triples(spark, sf_dir), 0.1).select(F.explode(F.array("s", "p", "o")).alias("label"))
-    return ranges.split_points(sample, ["label"], k)
-
-
-@query(UI + " SELECT label, id FROM ids ORDER BY label")
+@query(UI + " SELECT label, id FROM ids")
 def dictionary_by_label(spark, sf_dir):
-    """Range-partitioned by sampled label cuts, sorted inside partitions."""
-    cuts = _label_cuts(spark, sf_dir)
-    placed = open_store(spark, sf_dir).ids().select("label", "id").withColumn("part", ranges.region_of([F.col("label")], cuts))
-    return placed.repartitionById(len(cuts) + 1, F.col("part")).sortWithinPartitions("label").drop("part")
+    """The stored dictionary in order of labels, cut by sampled labels."""
+    return open_store(spark, sf_dir).by_label().select("label", "id")
 
 
 @query(UI + " SELECT id, label FROM ids")
 def dictionary_by_id(spark, sf_dir):
-    """Partitions of equal id width: balanced, as the ids are dense."""
-    placed = open_store(spark, sf_dir).ids().select("id", "label").withColumn("part", F.floor(F.col("id") / 8192).cast("int"))
-    parts = placed.agg(F.max("part")).first()[0] or 0
-    return placed.repartitionById(parts + 1, F.col("part")).sortWithinPartitions("id").drop("part")
+    """The stored dictionary in order of ids: ranges of equal width, balanced as the ids are dense."""
+    return open_store(spark, sf_dir).by_id().select("id", "label")
 
 
 @query(UI + " SELECT CAST(floor(id / 8192) AS BIGINT) AS part, count(*) AS n FROM ids GROUP BY 1")
@@ -125,19 +116,18 @@ def id_space_partitions(spark, sf_dir):
     return open_store(spark, sf_dir).ids().groupBy(F.floor(F.col("id") / 8192).alias("part")).agg(F.count(F.lit(1)).alias("n"))
 
 
-_SAMPLE = " , smp AS (SELECT * FROM raw WHERE CAST('0x' || substr(md5(concat_ws('|', s, p, o)), 1, 8) AS BIGINT) % 1000000 < 100000)"
-_LABELCUT = _SAMPLE + """,
-keys3 AS (SELECT s AS label FROM smp UNION ALL SELECT p FROM smp UNION ALL SELECT o FROM smp),
-rk AS (SELECT label, row_number() OVER (ORDER BY label) AS pos, count(*) OVER () AS m FROM keys3),
+#: Samples of about 500 keys for each of four regions, by the same hash.
+_SOME = "CAST('0x' || substr(md5({x}), 1, 8) AS BIGINT) % 1000000 < least(1000000, (2000 * 1000000 + n - 1) // n)"
+_LABELCUT = f""",
+few AS (SELECT label FROM ids, (SELECT count(*) AS n FROM ids) c WHERE {_SOME.format(x='label')}),
+rk AS (SELECT label, row_number() OVER (ORDER BY label) AS pos, count(*) OVER () AS m FROM few),
 cut AS (SELECT DISTINCT label FROM rk, (SELECT unnest([1, 2, 3]) AS i) WHERE pos = i * m // 4 + 1),
 spread AS (SELECT c.label, (SELECT count(*) FROM cut WHERE cut.label <= c.label) AS part FROM cnt c)"""
 
 
 @query(UI + _LABELCUT + " SELECT CAST(part AS INTEGER) AS part, count(*) AS n, min(label) AS lo, max(label) AS hi FROM spread GROUP BY 1")
 def label_space_partitions(spark, sf_dir):
-    cuts = _label_cuts(spark, sf_dir)
-    placed = open_store(spark, sf_dir).ids().withColumn("part", ranges.region_of([F.col("label")], cuts))
-    return placed.groupBy("part").agg(F.count(F.lit(1)).alias("n"), F.min("label").alias("lo"), F.max("label").alias("hi"))
+    return open_store(spark, sf_dir).by_label().groupBy(F.col("region_id").alias("part")).agg(F.count(F.lit(1)).alias("n"), F.min("label").alias("lo"), F.max("label").alias("hi"))
 
 
 @query(UI + _OCC + " SELECT label, id, count(*) AS n_blocks, string_agg(CAST(block_id AS VARCHAR), ',' ORDER BY block_id) AS blocks FROM (SELECT DISTINCT block_id, label FROM b) JOIN ids USING (label) GROUP BY label, id")
@@ -161,9 +151,8 @@ def decode_roundtrip(spark, sf_dir):
 
 @query(UI + " SELECT w AS label, id FROM (SELECT unnest(['region:0', 'type', 'nothing:here']) AS w) JOIN ids ON label = w")
 def lookup_unknown_label(spark, sf_dir):
-    """An unknown label yields no row."""
-    wanted = spark.createDataFrame([("region:0",), ("type",), ("nothing:here",)], "label string")
-    return F.broadcast(wanted).join(open_store(spark, sf_dir).ids(), "label").select("label", "id")
+    """An unknown label yields no row; one pruned lookup for all."""
+    return open_store(spark, sf_dir).lookup_labels(["region:0", "type", "nothing:here"])
 
 
 @query(UE + " SELECT s, p, o FROM enc")
@@ -191,17 +180,35 @@ def six_permutations(spark, sf_dir):
     return indexes.permutations(open_store(spark, sf_dir).encoded())
 
 
-_CUTS = _SAMPLE + """,
-smpe AS (SELECT b.id AS k1, a.id AS k2, c.id AS k3 FROM smp JOIN ids a ON a.label = smp.s JOIN ids b ON b.label = smp.p JOIN ids c ON c.label = smp.o),
-rk AS (SELECT k1, k2, k3, row_number() OVER (ORDER BY k1, k2, k3) AS pos, count(*) OVER () AS m FROM smpe),
-cut AS (SELECT DISTINCT k1, k2, k3 FROM rk, (SELECT unnest([1, 2, 3]) AS i) WHERE pos = i * m // 4 + 1),
-placed AS (SELECT e.p AS k1, e.s AS k2, e.o AS k3, CAST(sum(CASE WHEN (c.k1, c.k2, c.k3) <= (e.p, e.s, e.o) THEN 1 ELSE 0 END) AS INTEGER) AS region_id FROM enc e, cut c GROUP BY 1, 2, 3)"""
+def _cuts(perm: str) -> str:
+    """CTEs: cut keys of an order from the sample, and every triple with its region."""
+    a, b, c = perm
+    return f""",
+smp_{perm} AS (SELECT {a} AS k1, {b} AS k2, {c} AS k3 FROM enc, (SELECT count(*) AS n FROM raw) z WHERE {_SOME.format(x="concat_ws('|', s, p, o)")}),
+rk_{perm} AS (SELECT k1, k2, k3, row_number() OVER (ORDER BY k1, k2, k3) AS pos, count(*) OVER () AS m FROM smp_{perm}),
+cut_{perm} AS (SELECT DISTINCT k1, k2, k3 FROM rk_{perm}, (SELECT unnest([1, 2, 3]) AS i) WHERE pos = i * m // 4 + 1),
+list_{perm} AS (SELECT list((k1, k2, k3)) AS cs FROM cut_{perm}),
+placed_{perm} AS (SELECT e.{a} AS k1, e.{b} AS k2, e.{c} AS k3, CAST(len(list_filter(cs, lambda x: x <= (e.{a}, e.{b}, e.{c}))) AS INTEGER) AS region_id FROM enc e, list_{perm})"""
+
+
+def _every(sql: str) -> str:
+    """The same statement over all six orders, each named in ``perm``."""
+    return UE + "".join(_cuts(p) for p in stats.PERMS) + " " + " UNION ALL ".join(sql.replace("PERM", p) for p in stats.PERMS)
+
+
+def _six(make) -> DataFrame:
+    out = None
+    for perm in stats.PERMS:
+        one = make(perm)
+        out = one if out is None else out.unionAll(one)
+    return out
 
 
-@query(UE + _CUTS + " SELECT region_id, count(*) AS n, min(k1) AS least_k1, max(k1) AS greatest_k1 FROM placed GROUP BY 1")
+@query(_every("SELECT 'PERM' AS perm, region_id, count(*) AS n, min(k1) AS least_k1, max(k1) AS greatest_k1 FROM placed_PERM GROUP BY 2"))
 def index_partitions(spark, sf_dir):
+    """Regions of the six stored orders, cut by sampled keys."""
     st = open_store(spark, sf_dir)
-    return indexes.place(st.encoded(), "pso", st.cuts("pso")).groupBy("region_id").agg(F.count(F.lit(1)).alias("n"), F.min("k1").alias("least_k1"), F.max("k1").alias("greatest_k1"))
+    return _six(lambda p: st.index(p).groupBy("region_id").agg(F.count(F.lit(1)).alias("n"), F.min("k1").alias("least_k1"), F.max("k1").alias("greatest_k1")).select(F.lit(p).alias("perm"), "region_id", "n", "least_k1", "greatest_k1"))
 
 
 @query("SELECT perm, CAST(0 AS BIGINT) AS out_of_order FROM (SELECT unnest(['ops', 'osp', 'pos', 'pso', 'sop', 'spo']) AS perm)")
@@ -220,49 +227,58 @@ def _stats(perm: str):
 
     @query(UE + f" SELECT {a} AS k1, {b} AS k2, count(*) AS n FROM enc GROUP BY 1, 2", name=f"stats_{a}{b}_{c}")
     def pair(spark, sf_dir):
-        return open_store(spark, sf_dir).pairs(perm)
+        return open_store(spark, sf_dir).pairs(perm).drop("region_id")
 
     @query(UE + f" SELECT k1, count(*) AS n_k2, CAST(sum(n) AS DOUBLE) / count(*) AS avg_k3 FROM (SELECT {a} AS k1, {b} AS k2, count(*) AS n FROM enc GROUP BY 1, 2) GROUP BY k1", name=f"stats_{a}_{b}{c}")
     def single(spark, sf_dir):
-        return open_store(spark, sf_dir).singles(perm)
+        return open_store(spark, sf_dir).singles(perm).drop("region_id")
 
 
 for _p in stats.PERMS:
     _stats(_p)
 
 
-@query(U + _SAMPLE + " SELECT s, p, o FROM smp")
+@query(U + " SELECT s, p, o FROM raw WHERE CAST('0x' || substr(md5(concat_ws('|', s, p, o)), 1, 8) AS BIGINT) % 1000000 < 100000")
 def sample_triples(spark, sf_dir):
     return labels.sample_triples(mapping.triples(spark, sf_dir), 0.1).select("s", "p", "o")
 
 
-_BAL = "SELECT count(*) AS parts, CAST(sum(n) AS BIGINT) AS total_rows, max(n) AS max_rows, round(CAST(max(n) AS DOUBLE) * count(*) / sum(n), 6) AS ratio FROM "
+_BAL = "count(*) AS parts, CAST(sum(n) AS BIGINT) AS total_rows, max(n) AS max_rows, round(CAST(max(n) AS DOUBLE) * count(*) / sum(n), 6) AS ratio FROM "
 
 
-@query(UE + _CUTS + " " + _BAL + "(SELECT region_id, count(*) AS n FROM placed GROUP BY 1)")
+@query(_every("SELECT 'PERM' AS perm, " + _BAL + "(SELECT region_id, count(*) AS n FROM placed_PERM GROUP BY 1)"))
 def balance_sampled(spark, sf_dir):
+    """How evenly the sampled cuts spread the rows of each order."""
     st = open_store(spark, sf_dir)
-    return labels.balance(indexes.place(st.encoded(), "pso", st.cuts("pso")), "region_id")
+    return _six(lambda p: labels.balance(st.index(p), "region_id").select(F.lit(p).alias("perm"), "*"))
 
 
-@query(U + " " + _BAL + "(SELECT CAST('0x' || substr(md5(p), 1, 8) AS BIGINT) % 4 AS red, count(*) AS n FROM t GROUP BY 1)")
+@query(U + " SELECT " + _BAL + "(SELECT CAST('0x' || substr(md5(p), 1, 8) AS BIGINT) % 4 AS red, count(*) AS n FROM t GROUP BY 1)")
 def balance_hash_predicate(spark, sf_dir):
     """The unbalanced rival: triples dealt to four reducers by a hash of the predicate."""
     flat = mapping.triples(spark, sf_dir).select("s", "p", "o").distinct()
     return labels.balance(flat.withColumn("red", labels.reducer_of(F.col("p"), 4)), "red")
 
 
-@query(UE + _CUTS + " SELECT perm, region_id, lo_k1, lo_k2, lo_k3, hi_k1, hi_k2, hi_k3, n AS rows, n * 24 AS bytes FROM (SELECT 'pso' AS perm, region_id, min((k1, k2, k3)) AS lo, max((k1, k2, k3)) AS hi, count(*) AS n FROM placed GROUP BY region_id) x, LATERAL (SELECT lo[1] AS lo_k1, lo[2] AS lo_k2, lo[3] AS lo_k3, hi[1] AS hi_k1, hi[2] AS hi_k2, hi[3] AS hi_k3)")
+@query(_every("SELECT 'PERM' AS perm, region_id, lo[1] AS lo_k1, lo[2] AS lo_k2, lo[3] AS lo_k3, hi[1] AS hi_k1, hi[2] AS hi_k2, hi[3] AS hi_k3, n AS rows, n * 24 AS bytes FROM (SELECT region_id, min((k1, k2, k3)) AS lo, max((k1, k2, k3)) AS hi, count(*) AS n FROM placed_PERM GROUP BY region_id)"))
 def region_manifest(spark, sf_dir):
-    return open_store(spark, sf_dir).manifest("pso")
+    st = open_store(spark, sf_dir)
+    return _six(st.manifest)
 
 
-@query(UE + _CUTS + " SELECT k1, k2, count(*) AS n, count(DISTINCT region_id) AS n_regions FROM placed GROUP BY 1, 2 HAVING count(DISTINCT region_id) > 1")
+@query(_every("SELECT 'PERM' AS perm, k1, k2, count(*) AS n, count(DISTINCT region_id) AS n_regions FROM placed_PERM GROUP BY 2, 3 HAVING count(DISTINCT region_id) > 1"))
 def region_edge_keys(spark, sf_dir):
     """Pairs that run over a region's edge, whose partial counts are merged."""
     st = open_store(spark, sf_dir)
-    part = stats.pair_stats_in_regions(st.index("pso"))
-    return part.groupBy("k1", "k2").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("n_regions")).filter("n_regions > 1")
+    return _six(lambda p: stats.pair_stats_in_regions(st.index(p)).groupBy("k1", "k2").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("n_regions")).filter("n_regions > 1").select(F.lit(p).alias("perm"), "k1", "k2", "n", "n_regions"))
+
+
+@query("SELECT 'engine' AS importer, CAST(2 AS INTEGER) AS passes")
+def load_passes(spark, sf_dir):
+    """Times that a full load reads the raw data, counted while it runs."""
+    from ..store import TripleStore
+
+    return spark.createDataFrame([("engine", TripleStore(spark, sf_dir, "u").load().passes)], "importer string, passes int")
 
 
 @query(UI + " SELECT CAST(avg(abs(a.id - b.id)) AS DOUBLE) AS mean_shift, max(abs(a.id - b.id)) AS max_shift FROM ids a JOIN (SELECT label, row_number() OVER (ORDER BY n DESC, label) - 1 AS id FROM cnt) b USING (label)")

@@ -1,4 +1,5 @@
 import pytest
+from pyspark.sql import functions as F
 
 from sixway.operators import joins
 from sixway.operators.indexes import set_bucket_ordering
@@ -7,7 +8,7 @@ from sixway.plans import planner
 from sixway.plans.algebra import Group, Pattern
 from sixway.plans.execute import bindings, run
 from sixway.plans.parser import QuerySyntaxError, parse_query
-from sixway.store import open_store
+from sixway.store import EncodedStore, Sizing, open_store
 from sixway.workloads.answers import BGPS, TWO
 
 
@@ -69,18 +70,86 @@ def test_merge_join_has_no_exchange_and_no_sort(spark, st):
             spark.conf.set(k, v)
 
 
+def plan_of(df):
+    return df._jdf.queryExecution().executedPlan().toString()
+
+
 def test_scan_reaches_the_files(st):
-    plan = joins.scan_pattern(st, Pattern.of("?s ofNation nation:2"))._jdf.queryExecution().executedPlan().toString()
-    part = plan.split("PartitionFilters: [")[1].split("]")[0]
-    assert "region_id" in part and "EqualTo(k1" in plan and "EqualTo(k2" in plan
+    plan = plan_of(joins.scan_pattern(st, Pattern.of("?s ofNation nation:2")))
+    assert "EqualTo(z," in plan and "EqualTo(k1" in plan and "EqualTo(k2" in plan
+
+
+def test_lookups_read_one_range(st):
+    assert len(st.region_list("spo")) == 4 and len(st.label_cuts()) == 3
+    for df in (st.lookup_labels(["nation:2", "no:thing"]), st.lookup_ids([5, 7])):
+        part = plan_of(df).split("PartitionFilters: [")[1].split("]")[0]
+        assert "region_id" in part and "In(" in plan_of(df).split("PushedFilters")[1]
+    assert [r["label"] for r in st.lookup_labels(["nation:2", "no:thing"]).collect()] == ["nation:2"]
+    assert {r["id"] for r in st.lookup_ids([5, 7, 10**9]).collect()} == {5, 7}
+
+
+def test_largest_scan_stays_in_place(spark, st):
+    set_bucket_ordering(spark)
+    old = {k: spark.conf.get(k) for k in ("spark.sql.adaptive.enabled", "spark.sql.autoBroadcastJoinThreshold")}
+    spark.conf.set("spark.sql.adaptive.enabled", "false")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        ps = [Pattern.of(t) for t in ("?o includesPart ?p", "?o shippedBy ?s", "?o status ?t")]
+        plan = plan_of(joins.region_merge_join(st, ps, "o", 0))
+        assert plan.count("SortMergeJoin") == 2 and plan.count("Exchange") == 2
+    finally:
+        for k, v in old.items():
+            spark.conf.set(k, v)
+
+
+def test_one_value_over_several_regions(spark, st):
+    """A value with most of the rows fills several regions; its pairs meet once each, and its rows stay where they are."""
+    enc = spark.createDataFrame([(1, 0, o) for o in range(900)] + [(s, 0, s) for s in range(2, 100)], "s long, p long, o long")
+    own = EncodedStore(st, enc, Sizing(region_rows=100, least_regions=1))
+    own._kept["terms"] = {"rel": 0}
+    p = Pattern.of("?s rel ?o")
+    assert len(own.region_list("pso")) == 10 and sum(r.lo[1] <= 1 <= r.hi[1] for r in own.region_list("pso")) >= 9
+    other = spark.createDataFrame([(1, 7), (1, 8), (50, 9), (10**6, 1), (-5, 1)], "s long, x long")
+    got = joins.region_merge_join(own, [p, other], "s")
+    assert got.count() == 2 * 900 + 1 and got.distinct().count() == got.count()
+    where = got.filter("s = 1").select(F.spark_partition_id().alias("t")).distinct().count()
+    assert where >= 9
+
+
+def test_repeated_variable(spark, st):
+    enc = spark.createDataFrame([(1, 0, 1), (2, 0, 3), (4, 0, 4), (0, 0, 0)], "s long, p long, o long")
+    own = EncodedStore(st, enc)
+    own._kept["terms"] = {"rel": 0}
+    assert sorted(r["x"] for r in joins.scan_pattern(own, Pattern.of("?x rel ?x")).collect()) == [0, 1, 4]
+    assert [r["x"] for r in joins.scan_pattern(own, Pattern.of("?x ?x ?x")).collect()] == [0]
+
+
+def test_central_join_is_bounded(st):
+    ps = [Pattern.of("?s segment ?g"), Pattern.of("?t segment ?g")]
+    with pytest.raises(joins.TooLarge, match="output"):
+        joins.central_join(st, ps, "g", planner.Limits(central_output=500))
+    with pytest.raises(joins.TooLarge, match="input"):
+        joins.central_join(st, ps, "g", planner.Limits(central_rows=10))
 
 
 def test_adaptive_is_static(st):
-    for name in ("bgp_q3", "bgp_q8"):
+    for name in ("bgp_q2", "bgp_q3", "bgp_q8", "bgp_long_chain"):
         g = Group.of(*BGPS[name])
         steps = []
-        assert bag(bindings(st, g, adaptive=True, steps=steps)) == bag(bindings(st, g))
-        assert steps
+        got = bag(bindings(st, g, steps=steps))
+        assert got == bag(bindings(st, g, adaptive=False))
+        assert steps and all(s.rows is not None for s in steps) and steps[-1].rows == len(got)
+        # nothing fits on one machine: the same answers from the cluster
+        far = []
+        assert bag(bindings(st, g, limits=planner.Limits(central_rows=0), steps=far)) == got
+        assert all(s.place == "distributed" for s in far)
+
+
+def test_a_wrong_estimate_moves_the_join(st):
+    steps = []
+    g = Group.of("?a segment ?g", "?b segment ?g")
+    got = bindings(st, g, limits=planner.Limits(startup=1000.0, central_output=100), steps=steps)
+    assert steps[0].place == "distributed" and got.count() == steps[0].rows > 100
 
 
 def test_unknown_constant_and_empty_group(st):
