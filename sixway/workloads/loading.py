@@ -117,9 +117,9 @@ def id_space_partitions(spark, sf_dir):
 
 
 #: Samples of about 500 keys for each of four regions, by the same hash.
-_SOME = "CAST('0x' || substr(md5({x}), 1, 8) AS BIGINT) % 1000000 < least(1000000, (2000 * 1000000 + n - 1) // n)"
+_SOME = "CAST('0x' || substr(md5({x}), 1, 8) AS BIGINT) % 1000000 < least(1000000, (2000 * 1000000 + z.m - 1) // z.m)"
 _LABELCUT = f""",
-few AS (SELECT label FROM ids, (SELECT count(*) AS n FROM ids) c WHERE {_SOME.format(x='label')}),
+few AS (SELECT label FROM ids, (SELECT count(*) AS m FROM ids) z WHERE {_SOME.format(x='label')}),
 rk AS (SELECT label, row_number() OVER (ORDER BY label) AS pos, count(*) OVER () AS m FROM few),
 cut AS (SELECT DISTINCT label FROM rk, (SELECT unnest([1, 2, 3]) AS i) WHERE pos = i * m // 4 + 1),
 spread AS (SELECT c.label, (SELECT count(*) FROM cut WHERE cut.label <= c.label) AS part FROM cnt c)"""
@@ -184,7 +184,7 @@ def _cuts(perm: str) -> str:
     """CTEs: cut keys of an order from the sample, and every triple with its region."""
     a, b, c = perm
     return f""",
-smp_{perm} AS (SELECT {a} AS k1, {b} AS k2, {c} AS k3 FROM enc, (SELECT count(*) AS n FROM raw) z WHERE {_SOME.format(x="concat_ws('|', s, p, o)")}),
+smp_{perm} AS (SELECT {a} AS k1, {b} AS k2, {c} AS k3 FROM enc, (SELECT count(*) AS m FROM raw) z WHERE {_SOME.format(x="concat_ws('|', s, p, o)")}),
 rk_{perm} AS (SELECT k1, k2, k3, row_number() OVER (ORDER BY k1, k2, k3) AS pos, count(*) OVER () AS m FROM smp_{perm}),
 cut_{perm} AS (SELECT DISTINCT k1, k2, k3 FROM rk_{perm}, (SELECT unnest([1, 2, 3]) AS i) WHERE pos = i * m // 4 + 1),
 list_{perm} AS (SELECT list((k1, k2, k3)) AS cs FROM cut_{perm}),
