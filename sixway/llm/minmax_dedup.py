@@ -197,8 +197,12 @@ def _small_cross(open_buckets: DataFrame, how: MinMax) -> DataFrame:
 
 
 def _block_cross(open_buckets: DataFrame, how: MinMax) -> DataFrame:
-    """Possible pairs across components in larger buckets, block of members against block of members."""
-    last = F.ceil(F.col("n") / how.block).cast("int") - 1
+    """Possible pairs across components in larger buckets, block of members against block of members.
+
+    Blocks grow with the bucket up to ``block`` members, so a row is sent to fewer partners.
+    """
+    size = F.greatest(F.lit(how.block // 8), F.least(F.lit(how.block), F.floor(F.col("n") / 16)))
+    last = F.ceil(F.col("n") / size).cast("int") - 1
     own = F.pmod(F.xxhash64("rep"), last + 1).cast("int")
     dealt = open_buckets.withColumn("other", F.explode(F.sequence(F.lit(0), last))).select(
         "bucket", F.least(own, "other").alias("x"), F.greatest(own, "other").alias("y"), own.alias("own"), "rep", "component", "n_shingles", "sketch"

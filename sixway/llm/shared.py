@@ -50,7 +50,7 @@ def drop(spark: SparkSession, *staged: DataFrame) -> None:
             hadoop.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(hadoop, True)
 
 
-def attach(rows: DataFrame, table: DataFrame, keys: list[str], size: str, head: int = 200_000) -> DataFrame:
+def attach(rows: DataFrame, table: DataFrame, keys: list[str], size: str, head: int = 65_536) -> DataFrame:
     """Left join of ``rows`` with a staged ``table`` of unique keys, of which ``size`` says how many rows have each.
 
     While the table has at most ``head`` rows it is broadcast. Beyond that only its ``head``

@@ -49,6 +49,7 @@ CACHE_UNITS, CACHE_PIECES = 450_000, 60_000
 PRINTABLE = [*range(33, 127), *range(161, 173), *range(174, 256)]
 MARKS = frozenset(".,;:!?|")
 WRITTEN = {b: chr(256 + k) for k, b in enumerate(b for b in range(256) if b not in PRINTABLE)}
+BLANK = WRITTEN[32]
 
 
 class UnitEncoder:
@@ -101,7 +102,7 @@ class UnitEncoder:
         if found is None:
             # a blank and Latin letters are one piece, and so is a single mark after them
             if word.isalpha() and max(word) < "\u0250":
-                found = self._ids((" " + word).encode().decode("latin-1").translate(WRITTEN))
+                found = self._ids(BLANK + word if word.isascii() else (" " + word).encode().decode("latin-1").translate(WRITTEN))
             elif word[-1:] in MARKS and word[:-1].isalpha() and max(word) < "\u0250":
                 found = self.units.young.get(word[:-1]) or self._word(word[:-1])
                 found += self._piece(word[-1])

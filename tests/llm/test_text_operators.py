@@ -261,7 +261,7 @@ def test_near_duplicates_against_brute_force(spark):
     got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in minmax_dedup.near_duplicates(df).collect()}
     assert got == brute_components(texts)
     # the same with tiny blocks, so every bucket goes through the block path
-    small = minmax_dedup.MinMax(small=1, block=3, part=2)
+    small = minmax_dedup.MinMax(small=1, block=24, part=2)
     assert {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in minmax_dedup.near_duplicates(df, small).collect()} == got
 
 
@@ -277,7 +277,7 @@ def test_near_duplicates_beyond_the_broadcast(spark, monkeypatch):
     want = brute_components(texts)
     odd = spark.createDataFrame([(None, ""), (None, texts[0]), (None, "no one else has this")], "doc_id long, text string")
     usual = shared.attach
-    for head in (3, 200_000):
+    for head in (3, 65_536):
         monkeypatch.setattr(minmax_dedup, "attach", lambda rows, table, keys, size, head=head: usual(rows, table, keys, size, head))
         rows = minmax_dedup.near_duplicates(df.union(odd)).collect()
         assert {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in rows if r["doc_id"] is not None} == want
