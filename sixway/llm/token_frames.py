@@ -74,7 +74,7 @@ class UnitEncoder:
         self.added = re.compile("|".join(map(re.escape, added))).search if added else None
         self.width = 2 if self.tok.get_vocab_size() <= 1 << 16 else 4
         self.kind = f"<u{self.width}"
-        self.kind_code = "H" if self.width == 2 else "I"
+        self.packers = [struct.Struct(f"<{n}{'H' if self.width == 2 else 'I'}").pack for n in range(32)]
         self.split = self.tok.pre_tokenizer.pre_tokenize_str
         self.merge = self.tok.model.tokenize
         self.units = Recent(CACHE_UNITS)
@@ -84,7 +84,8 @@ class UnitEncoder:
     def _ids(self, piece: str) -> bytes:
         """Ids of one piece, in the byte alphabet."""
         ids = [t.id for t in self.merge(piece)]
-        return struct.pack(f"<{len(ids)}{self.kind_code}", *ids)
+        n = len(ids)
+        return self.packers[n](*ids) if n < len(self.packers) else np.array(ids, self.kind).tobytes()
 
     def _piece(self, piece: str) -> bytes:
         """The same from memory, for pieces other than words."""
@@ -98,17 +99,17 @@ class UnitEncoder:
 
     def _word(self, word: str) -> bytes:
         """Ids of a blank and what stands up to the next blank."""
-        found = self.units.seldom(word)
+        found = self.units.old.get(word)
         if found is None:
             # a blank and Latin letters are one piece, and so is a single mark after them
-            if word.isalpha() and max(word) < "\u0250":
+            latin = word.isascii() or max(word) < "\u0250"
+            if latin and word.isalpha():
                 found = self._ids(BLANK + word if word.isascii() else (" " + word).encode().decode("latin-1").translate(WRITTEN))
-            elif word[-1:] in MARKS and word[:-1].isalpha() and max(word) < "\u0250":
-                found = self.units.young.get(word[:-1]) or self._word(word[:-1])
-                found += self._piece(word[-1])
+            elif latin and word[-1:] in MARKS and word[:-1].isalpha():
+                found = (self.units.young.get(word[:-1]) or self._word(word[:-1])) + self._piece(word[-1])
             else:
                 found = b"".join([self._piece(piece) for piece, _ in self.split(" " + word)])
-            self.units.put(word, found)
+        self.units.young[word] = found
         return found
 
     def encode(self, text: str) -> bytes:
@@ -119,12 +120,12 @@ class UnitEncoder:
         self.units.settle()
         self.pieces.settle()
         words = text.split(" ")
-        out = list(map(self.units.young.get, words))
-        out[0] = b"".join([self._piece(piece) for piece, _ in self.split(words[0])]) if words[0] else b""
-        if None in out:
-            for i, got in enumerate(out):
-                if got is None:
-                    out[i] = self._word(words[i])
+        young, word = self.units.young, self._word
+        first = b"".join([self._piece(piece) for piece, _ in self.split(words[0])]) if words[0] else b""
+        for new in set(words).difference(young):
+            word(new)
+        out = list(map(young.get, words))
+        out[0] = first
         return b"".join(out)
 
 
