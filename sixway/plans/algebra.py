@@ -52,6 +52,22 @@ class Pattern:
         return tuple(self.at(c).text for c in "spo" if not self.at(c).is_var)
 
 
+@dataclass(frozen=True)
+class Path:
+    """A property path: a predicate, or a combination of others.
+
+    ``kind`` is one of pred, inv, seq, alt, plus, star and opt; ``parts`` are a label or paths.
+    """
+
+    kind: str
+    parts: tuple
+
+    @property
+    def closed(self) -> bool:
+        """Whether a repetition occurs anywhere in it."""
+        return self.kind in ("plus", "star", "opt") or any(isinstance(p, Path) and p.closed for p in self.parts)
+
+
 @dataclass
 class Group:
     """A group of patterns with what is done to its bindings."""
@@ -60,10 +76,20 @@ class Group:
     optional: list["Group"] = field(default_factory=list)
     minus: list["Group"] = field(default_factory=list)
     union: list[list["Group"]] = field(default_factory=list)
+    paths: list[tuple[Term, Path, Term]] = field(default_factory=list)
+    values: list[tuple[list[str], list[tuple[str, ...]]]] = field(default_factory=list)
+    exists: list[tuple[bool, "Group"]] = field(default_factory=list)
+    subs: list["Group"] = field(default_factory=list)
+    binds: list[tuple[str, str]] = field(default_factory=list)
     filters: list[str] = field(default_factory=list)
     select: list[str] = field(default_factory=list)
     distinct: bool = False
     form: str = "select"
+    template: list[Pattern] = field(default_factory=list)
+    described: list[Term] = field(default_factory=list)
+    group_by: list[str] = field(default_factory=list)
+    aggregates: list[tuple[str, str, bool, str]] = field(default_factory=list)
+    having: list[str] = field(default_factory=list)
     order: list[tuple[str, bool]] = field(default_factory=list)
     limit: int | None = None
     offset: int = 0
@@ -74,7 +100,13 @@ class Group:
 
     @property
     def variables(self) -> list[str]:
+        """All that are visible outside, without those made for paths."""
         found = [v for p in self.patterns for v in p.variables]
+        found += [t.name for s, _, o in self.paths for t in (s, o) if t.is_var]
         for g in [*self.optional, *(g for u in self.union for g in u)]:
             found += g.variables
-        return list(dict.fromkeys(found))
+        found += [v for names, _ in self.values for v in names]
+        for g in self.subs:
+            found += g.select or g.variables
+        found += [v for _, v in self.binds]
+        return [v for v in dict.fromkeys(found) if not v.startswith("_path")]

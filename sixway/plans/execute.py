@@ -2,22 +2,29 @@
 
 from __future__ import annotations
 
+import re
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import replace
 from functools import reduce
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark import inheritable_thread_target
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..operators.ids import decode_ids
 from ..operators.joins import TooLarge, central_table, largest_scan, region_merge_join, scan_pattern, spanned_regions
 from ..staging import materialise
-from .algebra import Group, Pattern
-from .planner import Input, JoinStep, Limits, choose_permutation, fold, lookup, map_tasks, plan_next
+from .algebra import Group, Pattern, Term
+from .parser import number
+from .paths import path_bindings
+from .planner import Input, JoinStep, Limits, allot_slots, choose_permutation, fold, lookup, map_tasks, plan_next
 
 
 #: A task for each region of an order is worth it if the scan spans one of so many.
 WORTH = 8
+#: Nodes that are described by range scans of their own.
+DESCRIBED = 16
 
 
 def _static(store, patterns: list[Pattern]) -> DataFrame:
@@ -88,49 +95,170 @@ def _adaptive(store, patterns: list[Pattern], limits: Limits, steps: list[JoinSt
     return scan_pattern(store, last) if isinstance(last, Pattern) else as_frame(last)
 
 
+def _join_on_shared(out: DataFrame, more: DataFrame, how: str = "inner") -> DataFrame:
+    on = [c for c in out.columns if c in more.columns]
+    if on:
+        return out.join(more, on, how)
+    return out.crossJoin(more) if how == "inner" else out
+
+
+def _inline(store, names: list[str], rows: list[tuple[str, ...]]) -> DataFrame:
+    """Rows of a query's own data as ids; rows with an unknown label match nothing."""
+    known = store.id_of(*(t for row in rows for t in row))
+    return store.spark.createDataFrame([tuple(known[t] for t in row) for row in rows if all(t in known for t in row)], ", ".join(f"`{n}` long" for n in names))
+
+
 def bindings(store, group: Group, adaptive: bool = True, limits: Limits = Limits(), steps: list[JoinStep] | None = None) -> DataFrame:
-    """Id bindings of a group: patterns, unions, optional and minus parts."""
+    """Id bindings of a group: patterns, paths, unions, inline data, sub-queries, optional, minus and existence parts."""
     steps = steps if steps is not None else []
     parts: list[DataFrame] = []
     if group.patterns:
         parts.append(_adaptive(store, group.patterns, limits, steps) if adaptive else _static(store, group.patterns))
     for arms in group.union:
         parts.append(reduce(lambda a, b: a.unionByName(b, allowMissingColumns=True), (bindings(store, g, adaptive, limits, steps) for g in arms)))
+    parts += [path_bindings(store, *p) for p in group.paths]
+    parts += [_inline(store, *v) for v in group.values]
+    for g in group.subs:
+        parts.append(solutions(store, g, adaptive, limits, steps)[0])
     if not parts:  # the empty group has one empty binding
         parts.append(store.spark.range(1).select(F.lit(1).cast("long").alias("_exists")))
-    out = reduce(lambda a, b: a.join(b, on) if (on := [c for c in a.columns if c in b.columns]) else a.crossJoin(b), parts)
+    out = reduce(_join_on_shared, parts)
     for g in group.optional:
         more = bindings(store, g, adaptive, limits, steps)
         out = out.join(more, [c for c in out.columns if c in more.columns], "left")
     for g in group.minus:
-        less = bindings(store, g, adaptive, limits, steps)
-        on = [c for c in out.columns if c in less.columns]
-        out = out.join(less, on, "left_anti") if on else out
+        out = _join_on_shared(out, bindings(store, g, adaptive, limits, steps), "left_anti")
+    for wanted, g in group.exists:
+        there = bindings(store, g, adaptive, limits, steps)
+        if any(c in out.columns for c in there.columns):
+            out = _join_on_shared(out, there, "left_semi" if wanted else "left_anti")
+        elif there.isEmpty() == wanted:  # says nothing about any binding: all or none
+            out = out.limit(0)
     return out
 
 
-def run(store, group: Group, adaptive: bool = True, limits: Limits = Limits(), steps: list[JoinStep] | None = None) -> DataFrame:
-    """Answers of a query as labels: decoded once, at the end."""
+_NAMES = re.compile("`([^`]*)`")
+
+
+def _labelled(store, df: DataFrame, names: list[str]) -> DataFrame:
+    """The same rows with the labels of some id columns beside them."""
+    copied = df.select("*", *(F.col(n).alias(f"{n}__label") for n in names))
+    return decode_ids(copied, store.ids(), [f"{n}__label" for n in names]) if names else df
+
+
+def _aggregated(name: str, of: str, distinct: bool) -> Column:
+    """An aggregate of a group's bindings; sums and means read literals as numbers."""
+    label = F.col(f"{of}__label") if of else None
+    if name == "COUNT":
+        column = F.col(of) if of else F.lit(1)
+        return F.count_distinct(column) if distinct and of else F.count(column)
+    if name in ("SUM", "AVG"):
+        value = F.expr(number(f"`{of}__label`"))
+        value = F.sum_distinct(value) if distinct and name == "SUM" else F.sum(value) if name == "SUM" else F.avg(value)
+        return value.cast("double")
+    if name == "GROUP_CONCAT":
+        texts = F.collect_set(label) if distinct else F.collect_list(label)
+        return F.array_join(F.sort_array(texts), " ")
+    return {"MIN": F.min, "SAMPLE": F.min, "MAX": F.max}[name](label)
+
+
+def solutions(store, group: Group, adaptive: bool = True, limits: Limits = Limits(), steps: list[JoinStep] | None = None) -> tuple[DataFrame, set[str]]:
+    """The selected columns of a query, and which of them are made values instead of ids.
+
+    Conditions, orders and sums read labels, since ids follow frequency; only the columns
+    that they name are decoded for it.
+    """
     found = bindings(store, group, adaptive, limits, steps)
+    names = list(group.select or group.variables)
+    made = {v for _, v in group.binds} | {a[3] for a in group.aggregates}
+    conditions = [*group.filters, *(e for e, _ in group.binds)]
+    wanted = {n for e in conditions for n in _NAMES.findall(e)} | {a[1] for a in group.aggregates if a[0] != "COUNT"}
+    if not (group.aggregates or group.group_by):
+        wanted |= {v for v, _ in group.order}
+    labels = sorted(n for n in wanted if n in found.columns)
+    found = _labelled(store, found, labels)
+    as_label = lambda e: _NAMES.sub(lambda m: f"`{m[1]}__label`" if m[1] in labels else m[0], e)
+    for e, v in group.binds:
+        found = found.withColumn(v, F.expr(as_label(e)))
+    for e in group.filters:
+        found = found.filter(as_label(e))
+    order = group.order
+    if group.aggregates or group.group_by:
+        found = found.groupBy(*group.group_by).agg(*(_aggregated(*a[:3]).alias(a[3]) for a in group.aggregates or [("COUNT", "", False, "_rows")]))
+        for e in group.having:
+            found = found.filter(e)
+        labels = [v for v, _ in order if v not in made]
+        found = _labelled(store, found, labels)
+    if group.distinct:
+        keep = [*names, *(f"{v}__label" for v, _ in order if v in labels)]
+        found = found.select(*dict.fromkeys(keep)).distinct()
+    if order:
+        key = lambda v: F.col(f"{v}__label" if v in labels else v)
+        found = found.orderBy(*(key(v).asc() if up else key(v).desc() for v, up in order))
+    if group.offset:
+        found = found.offset(group.offset)
+    if group.limit is not None:
+        found = found.limit(group.limit)
+    return found.select(*names), made
+
+
+def run(store, group: Group, adaptive: bool = True, limits: Limits = Limits(), steps: list[JoinStep] | None = None) -> DataFrame:
+    """Answers of a query as labels: decoded once, at the end.
+
+    A SELECT gives its columns, an ASK one row ``answer``, CONSTRUCT and DESCRIBE triples.
+    """
     if group.form == "ask":
-        return found.limit(1).agg((F.count(F.lit(1)) > 0).alias("answer"))
-    names = [v for v in (group.select or group.variables)]
-    if not group.filters and not group.order:
-        found = found.select(*names)
-        found = found.distinct() if group.distinct else found
-        out = decode_ids(found, store.ids(), names)
+        return bindings(store, group, adaptive, limits, steps).limit(1).agg((F.count(F.lit(1)) > 0).alias("answer"))
+    if group.form == "describe":
+        return _described(store, group, adaptive, limits, steps)
+    found, made = solutions(store, group, adaptive, limits, steps)
+    out = decode_ids(found, store.ids(), [c for c in found.columns if c not in made])
+    if group.form == "construct":
+        term = lambda t: F.col(t.name) if t.is_var else F.lit(t.text)
+        rows = F.array(*(F.struct(*(term(p.at(c)).alias(c) for c in "spo")) for p in group.template))
+        return out.select(F.explode(rows).alias("x")).select("x.*").filter("s is not null and p is not null and o is not null").distinct()
+    if group.order and all(v in out.columns for v, _ in group.order):
+        out = out.orderBy(*(F.col(v).asc() if up else F.col(v).desc() for v, up in group.order))
+    return out
+
+
+def _described(store, group: Group, adaptive: bool, limits: Limits, steps: list[JoinStep] | None) -> DataFrame:
+    """Triples out of and into the described nodes: by range scans where they are given, else joined to their bindings."""
+    parts = [_inline(store, ["node"], [(t.text,) for t in group.described if not t.is_var])]
+    if group.select:
+        found, _ = solutions(store, group, adaptive, limits, steps)
+        parts += [found.select(F.col(v).alias("node")) for v in group.select]
+    nodes = reduce(DataFrame.union, parts).distinct()
+    every = [scan_pattern(store, Pattern(*(Term(f"?{c}") for c in "spo")), v) for v in "so"]
+    few = [r["node"] for r in nodes.limit(DESCRIBED + 1).collect()]
+    if len(few) <= DESCRIBED:
+        labels = [r["label"] for r in store.lookup_ids(few).collect()]
+        scans = [(Pattern(Term(t), Term("?p"), Term("?o")), Pattern(Term("?s"), Term("?p"), Term(t)), i) for t, i in zip(labels, [store.id_of(t)[t] for t in labels])]
+        rows = [x for out, into, i in scans for x in (scan_pattern(store, out).select(F.lit(i).cast("long").alias("s"), "p", "o"), scan_pattern(store, into).select("s", "p", F.lit(i).cast("long").alias("o")))]
     else:
-        every = [c for c in found.columns if c != "_exists"]
-        out = decode_ids(found.select(*every), store.ids(), every)
-        for f in group.filters:
-            out = out.filter(f)
-        if group.order:
-            out = out.orderBy(*(F.col(v).asc() if up else F.col(v).desc() for v, up in group.order))
-        out = out.select(*names)
-        out = out.distinct() if group.distinct else out
-    if group.offset:
-        out = out.offset(group.offset)
-    return out.limit(group.limit) if group.limit is not None else out
+        rows = [every[0].join(nodes.withColumnRenamed("node", "s"), "s").select("s", "p", "o"), every[1].join(nodes.withColumnRenamed("node", "o"), "o").select("s", "p", "o")]
+    found = reduce(DataFrame.union, rows).distinct() if rows else every[0].limit(0)
+    return decode_ids(found, store.ids(), ["s", "p", "o"])
+
+
+def run_many(store, groups: list[Group], slots: int = 8, limits: Limits = Limits()) -> list[DataFrame]:
+    """Several users' queries at once: each in a thread and a scheduler pool of its own.
+
+    Slots are allotted by the tasks that the queries' largest scans ask for; a query that
+    asks for less leaves the rest to the others. The allotment is the number of partitions
+    of a query's own exchanges, and its threads in the driver.
+    """
+    asked = [max([1, *(lookup(store, p).regions for p in g.patterns)]) for g in groups]
+    given = allot_slots(asked, slots)
+    spark = store.spark
+
+    def one(k: int) -> DataFrame:
+        spark.sparkContext.setLocalProperty("spark.scheduler.pool", f"query-{k}")
+        mine = replace(limits, max_threads=min(limits.max_threads, max(1, given[k])))
+        return materialise(run(store, groups[k], limits=mine), "answer")
+
+    with ThreadPoolExecutor(max(1, len(groups))) as pool:
+        return [f.result() for f in [pool.submit(inheritable_thread_target(spark)(one), k) for k in range(len(groups))]]
 
 
 def plan_table(store, name: str, group: Group, limits: Limits = Limits()) -> list[tuple]:

@@ -2,9 +2,15 @@
 
 from __future__ import annotations
 
+import io
+import re
+from dataclasses import dataclass
+
+from pyarrow import fs
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
+from pyspark.sql.datasource import DataSource, DataSourceReader, EqualTo, InputPartition
+from pyspark.sql.functions import udtf
 
 #: Fixed pattern of a line: subject, predicate, object (IRI, blank node, or literal with tag or type), full stop.
 LINE = r'^\s*(<[^<>"{}|^`\\\x00-\x20]*>|_:\S+)\s+(<[^<>"{}|^`\\\x00-\x20]*>)\s+(<[^<>"{}|^`\\\x00-\x20]*>|_:\S+|"(?:[^"\\\n\r]|\\.)*"(?:@[A-Za-z]+(?:-[A-Za-z0-9]+)*|\^\^<[^<>]*>)?)\s*\.\s*(?:#.*)?$'
@@ -64,26 +70,86 @@ def write(triples: DataFrame, path: str) -> None:
     to_lines(triples).write.text(path)
 
 
+def _term_text(raw: str) -> str:
+    """A term of a line in the engine's own form."""
+    if raw[0] == "<":
+        return raw[1:-1].removeprefix(PREFIX)
+    if raw[0] == '"':
+        body = raw[1 : raw.rindex('"')]
+        plain = {"\\\\": "\\", '\\"': '"', "\\n": "\n", "\\r": "\r", "\\t": "\t"}
+        return '"' + re.sub(r"\\.", lambda m: plain.get(m[0], m[0]), body) + '"'
+    return raw
+
+
+_PATTERN = re.compile(LINE)
+
+
+class ParseLine:
+    """Table function: a line of text to no or one row (s, p, o)."""
+
+    def eval(self, line: str):
+        m = _PATTERN.match(line or "")
+        if m:
+            yield tuple(_term_text(x) for x in m.groups())
+
+
+ParseLine = udtf(ParseLine, returnType="s string, p string, o string")
+
+
+@dataclass
+class Stretch(InputPartition):
+    """A stretch of one file: lines that begin in [begin, end)."""
+
+    path: str
+    begin: int
+    end: int
+
+
 class _Lines(DataSourceReader):
+    """Reads files of any store that Arrow opens, cut into stretches; equality filters are applied while reading."""
+
     def __init__(self, options: dict):
-        self.paths = [p for p in options.get("paths", options.get("path", "")).split(",") if p]
+        self.path = options["path"]
+        self.size = int(options.get("stretch", 64 << 20))
+        self.wanted: dict[str, str] = {}
+
+    def pushFilters(self, filters):
+        for f in filters:
+            if isinstance(f, EqualTo) and len(f.attribute) == 1 and f.attribute[0] in ("s", "p", "o"):
+                self.wanted[f.attribute[0]] = f.value
+            else:
+                yield f
 
     def partitions(self):
-        return [InputPartition(p) for p in self.paths]
+        store, path = fs.FileSystem.from_uri(self.path)
+        info = store.get_file_info(path)
+        files = [info] if info.is_file else store.get_file_info(fs.FileSelector(path, recursive=True))
+        return [Stretch(f.path, i, min(f.size, i + self.size)) for f in files if f.is_file and f.base_name[:1] not in "._" for i in range(0, f.size, self.size)]
 
     def read(self, partition):
-        import re
-
-        line = re.compile(LINE)
-        with open(partition.value, encoding="utf-8") as f:
-            for text in f:
-                m = line.match(text.rstrip("\n"))
+        store, _ = fs.FileSystem.from_uri(self.path)
+        keep = [("spo".index(c), v) for c, v in self.wanted.items()]
+        with store.open_input_file(partition.path) as f:
+            # a line belongs to the stretch in which it begins
+            at = partition.begin
+            f.seek(max(0, at - 1))
+            lines = io.BufferedReader(f, 1 << 20)
+            if at > 0:
+                at += len(lines.readline()) - 1
+            while at < partition.end:
+                raw = lines.readline()
+                if not raw:
+                    break
+                at += len(raw)
+                m = _PATTERN.match(raw.decode("utf-8", "replace").rstrip("\n"))
                 if m:
-                    yield m.groups()
+                    row = tuple(_term_text(x) for x in m.groups())
+                    if all(row[i] == v for i, v in keep):
+                        yield row
 
 
 class TripleLines(DataSource):
-    """``spark.dataSource.register(TripleLines)``; then format("triplelines") with a list of files."""
+    """``spark.dataSource.register(TripleLines)``; then format("triplelines") with a file or folder."""
 
     @classmethod
     def name(cls):
@@ -94,3 +160,10 @@ class TripleLines(DataSource):
 
     def reader(self, schema):
         return _Lines(self.options)
+
+
+def source(spark: SparkSession, path: str, stretch: int = 64 << 20) -> DataFrame:
+    """Good triples of a file or folder through the data source; equality filters are pushed into it."""
+    spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
+    spark.dataSource.register(TripleLines)
+    return spark.read.format("triplelines").option("stretch", str(stretch)).load(path)

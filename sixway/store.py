@@ -98,12 +98,11 @@ class TripleStore:
         return self._once("ids", lambda: materialise(ids_.loose_ids(self.label_counts(), self.reducers), "ids"))
 
     def label_cuts(self) -> list[ranges.Cut]:
-        """Cuts of the label space, from a sample of the labels."""
+        """Cuts of the label space: every sampled triple gives its three labels, so frequent ones weigh more."""
 
         def make() -> list[ranges.Cut]:
-            k = self.sizing.regions(self.n_labels())
-            some = self.ids().filter(labels.sampled(F.col("label"), labels.buckets_for(self.n_labels(), k * self.sizing.keys)))
-            return ranges.split_points(some.select("label"), ["label"], k)
+            some = self.sample().select(F.explode(F.array("s", "p", "o")).alias("id")).join(self.ids().select("id", "label"), "id")
+            return ranges.split_points(some.select("label"), ["label"], self.sizing.regions(self.n_labels()))
 
         return self._once("label_cuts", make)
 

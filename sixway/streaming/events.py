@@ -34,6 +34,27 @@ def tumbling_counts(events: DataFrame, size: str = "1 day", slide: str | None =
     return events.withWatermark("at", LATE).groupBy(w.alias("w"), "event_type").agg(F.count(F.lit(1)).alias("n")).select(F.col("w.start").alias("start"), "event_type", "n")
 
 
+def counts_with_late(spark: SparkSession, events: DataFrame) -> DataFrame:
+    """Daily counts in append mode of a stream that sends everything in order, then everything but the last day again.
+
+    The second run begins from the first one's checkpoint, whose watermark is beyond all that it gets.
+    """
+    path, ck, out = fresh(spark, "late"), fresh(spark, "late-checkpoint"), fresh(spark, "late-counts")
+    day = F.date_trunc("day", F.col("ts"))
+    last = events.agg(F.date_trunc("day", F.max("ts")).alias("d")).first()["d"]
+
+    def counted() -> DataFrame:
+        raw = spark.readStream.schema(SCHEMA).option("maxFilesPerTrigger", 1000).parquet(path)
+        w = F.window("at", "1 day")
+        rows = raw.withColumn("at", F.col("ts").cast("timestamp")).withWatermark("at", LATE)
+        return rows.groupBy(w.alias("w")).agg(F.count(F.lit(1)).alias("n")).select(F.col("w.start").cast("timestamp_ntz").alias("start"), "n")
+
+    for rows in (events, events.filter(day < F.lit(last))):
+        rows.coalesce(1).write.mode("append").parquet(path)
+        counted().writeStream.outputMode("append").format("parquet").option("path", out).option("checkpointLocation", ck).trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema("start timestamp_ntz, n long").parquet(out)
+
+
 def session_counts(events: DataFrame, gap: str = "12 hours") -> DataFrame:
     """Sessions of each user: start and number of events, closed by a gap."""
     return events.withWatermark("at", LATE).groupBy(F.session_window("at", gap).alias("w"), "user_id").agg(F.count(F.lit(1)).alias("n")).select(F.col("w.start").alias("start"), "user_id", "n")

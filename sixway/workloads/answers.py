@@ -135,16 +135,12 @@ def minus_labels(spark, sf_dir):
 
 @query("SELECT DISTINCT concat('order:', o_orderkey) AS o FROM orders WHERE o_orderkey IN (SELECT l_orderkey FROM lineitem)")
 def exists_orders(spark, sf_dir):
-    st = open_store(spark, sf_dir)
-    orders = joins.scan_pattern(st, Pattern.of("?o type Order"))
-    return _decoded(st, orders.join(joins.scan_pattern(st, Pattern.of("?o includesPart ?p")), "o", "left_semi"))
+    return run(open_store(spark, sf_dir), parse_query("SELECT ?o WHERE { ?o a Order . FILTER EXISTS { ?o includesPart ?p } }"))
 
 
 @query("SELECT DISTINCT concat('order:', o_orderkey) AS o FROM orders WHERE o_orderkey NOT IN (SELECT l_orderkey FROM lineitem)")
 def not_exists_orders(spark, sf_dir):
-    st = open_store(spark, sf_dir)
-    orders = joins.scan_pattern(st, Pattern.of("?o type Order"))
-    return _decoded(st, orders.join(joins.scan_pattern(st, Pattern.of("?o includesPart ?p")), "o", "left_anti"))
+    return run(open_store(spark, sf_dir), parse_query("SELECT ?o WHERE { ?o a Order . FILTER NOT EXISTS { ?o includesPart ?p } }"))
 
 
 # graph patterns by the shapes of the university suite
@@ -235,12 +231,26 @@ def join_bindings(spark, sf_dir):
     return spark.createDataFrame([(p, v, int(planner.lookup(st, Pattern.of(p)).bindings[v])) for p, v in _BIND], "pattern string, var string, n long")
 
 
-@query()
+_ESTIMATED = {"bgp_q1": "o", "bgp_q3": "p", "bgp_q5": "c", "bgp_q10": "o", "bgp_q13": "c"}
+
+
+def _estimate_sql(name: str, var: str) -> str:
+    """Product of both sizes over the larger number of bindings, beside the true size."""
+    sides = []
+    for text in BGPS[name]:
+        s, p, o = text.split(None, 2)
+        sides.append((relation_sql("u", p, None if o.startswith("?") else o), "s" if s == f"?{var}" else "o"))
+    (a, x), (b, y) = sides
+    return f"""SELECT '{name}' AS query, CAST(na * nb AS DOUBLE) / greatest(da, db, 1) AS estimate, actual FROM (SELECT count(*) AS na, count(DISTINCT {x}) AS da FROM ({a})), (SELECT count(*) AS nb, count(DISTINCT {y}) AS db FROM ({b})),
+(SELECT count(*) AS actual FROM ({a}) a JOIN ({b}) b ON a.{x} = b.{y})"""
+
+
+@query("WITH e AS (" + " UNION ALL ".join(_estimate_sql(n, v) for n, v in _ESTIMATED.items()) + ") SELECT query, estimate, actual, greatest(greatest(estimate, 1) / greatest(actual, 1), greatest(actual, 1) / greatest(estimate, 1)) AS q_error FROM e")
 def join_size_estimates(spark, sf_dir):
     """Estimated and true rows of two-pattern joins with the larger-over-smaller ratio."""
     st = open_store(spark, sf_dir)
     rows = []
-    for name in ("bgp_q1", "bgp_q3", "bgp_q5", "bgp_q10", "bgp_q13"):
+    for name in _ESTIMATED:
         ps = [Pattern.of(t) for t in BGPS[name]]
         a, b = (planner.lookup(st, p) for p in ps)
         est = planner.join_cardinality(a, b, [v for v in a.variables if v in b.variables])

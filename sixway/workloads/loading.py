@@ -116,16 +116,16 @@ def id_space_partitions(spark, sf_dir):
     return open_store(spark, sf_dir).ids().groupBy(F.floor(F.col("id") / 8192).alias("part")).agg(F.count(F.lit(1)).alias("n"))
 
 
-#: Samples of about 500 keys for each of four regions, by the same hash.
+#: Samples of about 500 keys for each of four regions, by a hash.
 _SOME = "CAST('0x' || substr(md5({x}), 1, 8) AS BIGINT) % 1000000 < least(1000000, (2000 * 1000000 + z.m - 1) // z.m)"
 _LABELCUT = f""",
-few AS (SELECT label FROM ids, (SELECT count(*) AS m FROM ids) z WHERE {_SOME.format(x='label')}),
+few AS (SELECT i.label FROM (SELECT unnest([s, p, o]) AS id FROM enc, (SELECT count(*) AS m FROM raw) z WHERE {_SOME.format(x="concat_ws('|', s, p, o)")}) e JOIN ids i USING (id)),
 rk AS (SELECT label, row_number() OVER (ORDER BY label) AS pos, count(*) OVER () AS m FROM few),
 cut AS (SELECT DISTINCT label FROM rk, (SELECT unnest([1, 2, 3]) AS i) WHERE pos = i * m // 4 + 1),
 spread AS (SELECT c.label, (SELECT count(*) FROM cut WHERE cut.label <= c.label) AS part FROM cnt c)"""
 
 
-@query(UI + _LABELCUT + " SELECT CAST(part AS INTEGER) AS part, count(*) AS n, min(label) AS lo, max(label) AS hi FROM spread GROUP BY 1")
+@query(UE + _LABELCUT + " SELECT CAST(part AS INTEGER) AS part, count(*) AS n, min(label) AS lo, max(label) AS hi FROM spread GROUP BY 1")
 def label_space_partitions(spark, sf_dir):
     return open_store(spark, sf_dir).by_label().groupBy(F.col("region_id").alias("part")).agg(F.count(F.lit(1)).alias("n"), F.min("label").alias("lo"), F.max("label").alias("hi"))
 

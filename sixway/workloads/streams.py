@@ -5,9 +5,11 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from ..operators import baselines
+from ..plans.algebra import Pattern
 from ..registry import query
 from ..store import open_store
 from ..streaming import events as ev
+from .answers import BGPS, bgp_sql
 from .sqltext import RAW
 
 
@@ -80,7 +82,33 @@ def stream_stream_join(spark, sf_dir):
 @query(RAW["u"] + " SELECT perm, count(*) AS n FROM t, (SELECT unnest(['spo', 'pos', 'osp']) AS perm) GROUP BY perm")
 def baseline_three(spark, sf_dir):
     """Rows of the predecessor's three orders."""
-    return baselines.indexed_rows(spark, baselines.import_three(spark, sf_dir))
+    st = _three(spark, sf_dir)
+    out = None
+    for perm, rows in st.orders.items():
+        one = rows.agg(F.count(F.lit(1)).alias("n")).select(F.lit(perm).alias("perm"), "n")
+        out = one if out is None else out.union(one)
+    return out
+
+
+_KEPT: dict[tuple, baselines.ThreeStore] = {}
+
+
+def _three(spark, sf_dir) -> baselines.ThreeStore:
+    key = (spark.sparkContext.applicationId, sf_dir)
+    if key not in _KEPT:
+        _KEPT[key] = baselines.import_three(spark, sf_dir)
+    return _KEPT[key]
+
+
+def _three_join(name: str, texts: list[str]):
+    @query(bgp_sql(texts), name)
+    def f(spark, sf_dir):
+        """The predecessor's hash joins over its own three orders."""
+        return _three(spark, sf_dir).join([Pattern.of(t) for t in texts])
+
+
+for _n in ("bgp_q1", "bgp_q2", "bgp_q3", "bgp_q10"):
+    _three_join("three_" + _n, BGPS[_n])
 
 
 @query(RAW["u"] + " SELECT perm, count(*) AS n FROM t, (SELECT unnest(['ops', 'osp', 'pos', 'pso', 'sop', 'spo']) AS perm) GROUP BY perm")
@@ -89,8 +117,26 @@ def baseline_central(spark, sf_dir):
     return baselines.indexed_rows(spark, baselines.import_central(spark, sf_dir))
 
 
-@query(RAW["u"] + " SELECT p, count(*) AS n FROM t GROUP BY p")
+@query(RAW["u"] + ", f AS (SELECT p, count(*) AS n_rows FROM t GROUP BY p), r AS (SELECT p, count(*) AS n_raw FROM raw GROUP BY p), g AS (SELECT p, s, count(*) AS n FROM raw GROUP BY p, s), d AS (SELECT p, count(*) AS subjects, max(n) AS most FROM g GROUP BY p) SELECT p, n_raw, n_rows, subjects, most FROM f JOIN r USING (p) JOIN d USING (p)")
 def baseline_flat(spark, sf_dir):
-    """Rows of the flat store's files by predicate."""
-    path = baselines.import_flat(spark, sf_dir)
-    return spark.read.schema("s string, o string, p string").parquet(path).groupBy("p").agg(F.count(F.lit(1)).alias("n"))
+    """Products of the flat store's jobs for each predicate: occurrences, rows of its file, subjects, largest subject."""
+    st = baselines.import_flat(spark, sf_dir)
+    rows = spark.read.schema("s string, o string, p string").parquet(st.files).groupBy("p").agg(F.count(F.lit(1)).alias("n_rows"))
+    return rows.join(st.counts.withColumnRenamed("n", "n_raw"), "p").join(st.degrees, "p")
+
+
+@query(RAW["u"] + " SELECT o AS class, count(*) AS n FROM t WHERE p = 'type' GROUP BY o")
+def baseline_flat_classes(spark, sf_dir):
+    """Rows of the flat store's files by class."""
+    st = baselines.import_flat(spark, sf_dir)
+    return spark.read.schema("s string, o string").parquet(st.classes).groupBy(F.col("o").alias("class")).agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("SELECT date_trunc('day', ts) AS start, count(*) AS n FROM events WHERE ts < (SELECT date_trunc('day', max(ts)) FROM events) GROUP BY 1")
+def stream_late_data(spark, sf_dir):
+    """Daily counts in append mode where every event is sent a second time after the watermark has passed: the late ones are dropped.
+
+    The last day stays open, as nothing closes it.
+    """
+    events = spark.read.parquet(f"{sf_dir}/events.parquet")
+    return ev.counts_with_late(spark, events)

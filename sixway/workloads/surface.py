@@ -11,11 +11,11 @@ from ..operators.stats import grouping_sets
 from ..plans.algebra import Group, Pattern
 from ..plans.execute import run
 from ..plans.parser import parse_query
-from ..plans.paths import reachable
 from ..registry import query
 from ..sources.mapping import triples
 from ..store import open_store
 from .answers import bgp_sql, number
+from .loading import _cuts
 from .sqltext import ENC, IDS, RAW
 
 U, UE, UI, Y = RAW["u"], ENC["u"], IDS["u"], RAW["y"]
@@ -230,7 +230,7 @@ def win_frequency_rank(spark, sf_dir):
     return agg_count_by_predicate(spark, sf_dir).select("p", "n", F.rank().over(w).alias("place"), F.dense_rank().over(w).alias("dense"))
 
 
-@query()
+@query(UE + _cuts("pos") + ", b AS (SELECT region_id, min((k1, k2, k3)) AS lo, max((k1, k2, k3)) AS hi FROM placed_pos GROUP BY 1) SELECT region_id, lo[1] AS lo_k1, lo[2] AS lo_k2, hi[1] AS hi_k1, hi[2] AS hi_k2, lead(lo[1]) OVER (ORDER BY region_id) AS next_k1, lead(lo[2]) OVER (ORDER BY region_id) AS next_k2 FROM b")
 def win_region_bounds(spark, sf_dir):
     """Each region's least and greatest key and the least key of the next one."""
     w = Window.orderBy("region_id")  # one row for each region
@@ -376,7 +376,7 @@ def fn_json_prop(spark, sf_dir):
     return spark.read.parquet(f"{sf_dir}/events.parquet").select("event_id", F.from_json("props", "k bigint")["k"].alias("k"))
 
 
-@query()
+@query(U + """ SELECT concat('{"s":"', a.s, '","n":"', replace(b.o, '"', chr(92) || '"'), '"}') AS row FROM t a JOIN t b ON a.s = b.s WHERE a.p = 'ofNation' AND a.o = 'nation:15' AND b.p = 'name' AND a.s LIKE 'supplier:%'""")
 def fn_json_rows(spark, sf_dir):
     return _u(sf_dir, spark, "?s ofNation nation:15", "?s name ?n", "?s type Supplier").select(F.to_json(F.struct("s", "n")).alias("row"))
 
@@ -408,62 +408,36 @@ def ask_exists(spark, sf_dir):
     return run(open_store(spark, sf_dir), parse_query("ASK { ?x ofNation nation:3 }"))
 
 
-@query(U + " SELECT DISTINCT a.s AS s, 'inRegion' AS p, b.o AS o FROM t a JOIN t b ON a.o = b.s WHERE a.p = 'ofNation' AND b.p = 'inRegion' AND a.s LIKE 'customer:%'")
-def construct_nation_region(spark, sf_dir):
-    g = _u(sf_dir, spark, "?c type Customer", "?c ofNation ?n", "?n inRegion ?r")
-    made = g.select(F.explode(F.array(F.struct(F.col("c").alias("s"), F.lit("inRegion").alias("p"), F.col("r").alias("o")))).alias("x"))
-    return made.select("x.*").distinct()
-
-
-@query(U + " SELECT s, p, o FROM t WHERE s = 'supplier:1' OR o = 'supplier:1'")
-def describe_supplier(spark, sf_dir):
-    """Triples out of and into one node: two range scans."""
-    st = open_store(spark, sf_dir)
-    out = _decoded(st, "supplier:1 ?p ?o").select(F.lit("supplier:1").alias("s"), "p", "o")
-    return out.unionAll(_decoded(st, "?s ?p supplier:1").select("s", "p", F.lit("supplier:1").alias("o"))).distinct()
-
-
-def _decoded(st, text: str):
-    df = joins.scan_pattern(st, Pattern.of(text))
-    return decode_ids(df, st.ids(), df.columns)
-
-
-@query(U + " SELECT s AS x, o AS n FROM t WHERE p = 'name' AND s IN ('region:0', 'nation:1', 'part:2')")
-def values_inline(spark, sf_dir):
-    st = open_store(spark, sf_dir)
-    rows = spark.createDataFrame([(i,) for i in st.id_of("region:0", "nation:1", "part:2", "no:thing").values()], "x long")
-    return decode_ids(joins.scan_pattern(st, Pattern.of("?x name ?n")).join(F.broadcast(rows), "x"), st.ids(), ["x", "n"])
-
-
-@query(U + f", b AS (SELECT a.s AS s FROM t a JOIN t c ON a.s = c.s WHERE a.p = 'type' AND a.o = 'Supplier' AND c.p = 'balance' ORDER BY {_num('c.o')} DESC, a.s LIMIT 3) SELECT b.s AS s, t.o AS n FROM b JOIN t ON t.s = b.s AND t.p = 'ofNation'")
-def subselect_top(spark, sf_dir):
-    top = _u(sf_dir, spark, "?s type Supplier", "?s balance ?b").orderBy(number("b").desc(), "s").limit(3).select("s")
-    return _u(sf_dir, spark, "?s ofNation ?n").join(F.broadcast(top), "s").select("s", "n")
-
-
-@query(U + " SELECT a.s AS c, b.o AS r FROM t a JOIN t b ON a.o = b.s WHERE a.p = 'ofNation' AND b.p = 'inRegion' AND a.s LIKE 'supplier:%'")
-def path_sequence(spark, sf_dir):
-    return _u(sf_dir, spark, "?c type Supplier", "?c ofNation ?n", "?n inRegion ?r", select=["c", "r"])
-
-
-@query(U + " SELECT o AS c, s AS o FROM t WHERE p = 'placedBy' AND o = 'customer:5'")
-def path_inverse(spark, sf_dir):
-    return _u(sf_dir, spark, "?o placedBy ?c").filter("c = 'customer:5'").select("c", "o")
-
-
-@query(U + " SELECT DISTINCT s, o FROM t WHERE p IN ('ofNation', 'inRegion')")
-def path_alternative(spark, sf_dir):
-    return _u(sf_dir, spark, "?s ofNation ?o").unionByName(_u(sf_dir, spark, "?s inRegion ?o")).distinct()
+def _text(name: str, text: str, sql: str, dataset: str = "u"):
+    """A query given as text, with its twin."""
 
-
-_REACH = U + ", e AS (SELECT s, o FROM t WHERE p IN ('placedBy', 'ofNation', 'inRegion') AND (p <> 'placedBy' OR s IN ('order:1', 'order:2', 'order:3', 'order:7')))"
-
-
-@query("WITH RECURSIVE" + _REACH.removeprefix("WITH") + ", r AS (SELECT s, o FROM e UNION SELECT r.s, e.o FROM r JOIN e ON r.o = e.s) SELECT s, o FROM r")
-def path_plus_links(spark, sf_dir):
-    """All pairs joined by one or more steps: only the newest pairs are extended in each round."""
-    edges = _u(sf_dir, spark, "?s placedBy ?o").filter("s IN ('order:1', 'order:2', 'order:3', 'order:7')").unionByName(_u(sf_dir, spark, "?s ofNation ?o")).unionByName(_u(sf_dir, spark, "?s inRegion ?o"))
-    return reachable(edges)
+    @query(sql, name)
+    def f(spark, sf_dir):
+        return run(open_store(spark, sf_dir, dataset), parse_query(text))
+
+
+_text("construct_nation_region", "CONSTRUCT { ?c inRegion ?r } WHERE { ?c a Customer ; ofNation ?n . ?n inRegion ?r }", U + " SELECT DISTINCT a.s AS s, 'inRegion' AS p, b.o AS o FROM t a JOIN t b ON a.o = b.s WHERE a.p = 'ofNation' AND b.p = 'inRegion' AND a.s LIKE 'customer:%'")
+_text("describe_supplier", "DESCRIBE supplier:1", U + " SELECT s, p, o FROM t WHERE s = 'supplier:1' OR o = 'supplier:1'")
+_text("describe_found", "DESCRIBE ?n WHERE { ?n inRegion region:1 }", U + ", d AS (SELECT s FROM t WHERE p = 'inRegion' AND o = 'region:1') SELECT s, p, o FROM t WHERE s IN (FROM d) OR o IN (FROM d)")
+_text("values_inline", "SELECT ?x ?n WHERE { ?x name ?n . VALUES ?x { region:0 nation:1 part:2 no:thing } }", U + " SELECT s AS x, o AS n FROM t WHERE p = 'name' AND s IN ('region:0', 'nation:1', 'part:2')")
+_text("values_pairs", "SELECT ?s ?o WHERE { ?s ofNation ?o . VALUES (?s ?o) { (supplier:1 nation:0) (supplier:2 nation:1) (customer:3 nation:4) (customer:5 nation:5) } }", U + " SELECT s, o FROM t WHERE p = 'ofNation' AND (s, o) IN (('supplier:1', 'nation:0'), ('supplier:2', 'nation:1'), ('customer:3', 'nation:4'), ('customer:5', 'nation:5'))")
+_text("subselect_top", "SELECT ?s ?n WHERE { ?s ofNation ?n . { SELECT ?s WHERE { ?s a Supplier ; balance ?b . BIND(?b * 1 AS ?v) } ORDER BY DESC(?v) ?s LIMIT 3 } }", U + f", b AS (SELECT a.s AS s FROM t a JOIN t c ON a.s = c.s WHERE a.p = 'type' AND a.o = 'Supplier' AND c.p = 'balance' ORDER BY {_num('c.o')} DESC, a.s LIMIT 3) SELECT b.s AS s, t.o AS n FROM b JOIN t ON t.s = b.s AND t.p = 'ofNation'")
+_text("group_having", "SELECT ?n (COUNT(?c) AS ?k) (SUM(?b) AS ?total) WHERE { ?c a Customer ; ofNation ?n ; balance ?b } GROUP BY ?n HAVING(COUNT(*) > 5)", U + f" SELECT a.o AS n, count(a.s) AS k, CAST(sum({_num('b.o')}) AS DOUBLE) AS total FROM t a JOIN t b ON a.s = b.s WHERE a.p = 'ofNation' AND b.p = 'balance' AND a.s LIKE 'customer:%' GROUP BY 1 HAVING count(*) > 5")
+_text("filter_text", 'SELECT ?c ?x WHERE { ?c a Customer ; name ?x ; balance ?b . FILTER(?b >= 1000 && ?b < 5000) FILTER CONTAINS(?x, "1") FILTER(?c NOT IN (customer:1, customer:11)) }', U + f" SELECT a.s AS c, a.o AS x FROM t a JOIN t b ON a.s = b.s WHERE a.p = 'name' AND b.p = 'balance' AND a.s LIKE 'customer:%' AND {_num('b.o')} >= 1000 AND {_num('b.o')} < 5000 AND contains(trim(a.o, '\"'), '1') AND a.s NOT IN ('customer:1', 'customer:11')")
+_text("bind_text", "SELECT ?s ?twice WHERE { ?s a Supplier ; balance ?b . BIND(?b * 2 AS ?v) BIND(STRLEN(?b) AS ?twice) }", U + " SELECT s, length(trim(o, '\"')) AS twice FROM t WHERE p = 'balance' AND s LIKE 'supplier:%'")
+_text("exists_text", "SELECT ?o WHERE { ?o a Order . FILTER EXISTS { ?o shippedBy supplier:1 } FILTER NOT EXISTS { ?o status \"F\" } }", U + " SELECT s AS o FROM t WHERE p = 'type' AND o = 'Order' AND s IN (SELECT s FROM t WHERE p = 'shippedBy' AND o = 'supplier:1') AND s NOT IN (SELECT s FROM t WHERE p = 'status' AND o = '\"F\"')")
+_text("path_sequence", "SELECT ?c ?r WHERE { ?c a Supplier . ?c ofNation/inRegion ?r }", U + " SELECT a.s AS c, b.o AS r FROM t a JOIN t b ON a.o = b.s WHERE a.p = 'ofNation' AND b.p = 'inRegion' AND a.s LIKE 'supplier:%'")
+_text("path_inverse", "SELECT ?o WHERE { customer:5 ^placedBy ?o }", U + " SELECT s AS o FROM t WHERE p = 'placedBy' AND o = 'customer:5'")
+_text("path_alternative", "SELECT DISTINCT ?s ?o WHERE { ?s ofNation|inRegion ?o }", U + " SELECT DISTINCT s, o FROM t WHERE p IN ('ofNation', 'inRegion')")
+_text("path_grouped", "SELECT DISTINCT ?a ?b WHERE { ?a a Nation . ?a (^ofNation/segment)|(inRegion/name) ?b }", U + " SELECT DISTINCT a.o AS a, b.o AS b FROM t a JOIN t b ON a.s = b.s WHERE a.p = 'ofNation' AND b.p = 'segment' UNION SELECT a.s, b.o FROM t a JOIN t b ON a.o = b.s WHERE a.p = 'inRegion' AND b.p = 'name'")
+
+_EDGES = U + ", e AS (SELECT s, o FROM t WHERE p IN ('placedBy', 'ofNation', 'inRegion'))"
+_REACH = "WITH RECURSIVE" + _EDGES.removeprefix("WITH") + ", r AS (SELECT s, o FROM e UNION SELECT r.s, e.o FROM r JOIN e ON r.o = e.s)"
+_text("path_plus_links", "SELECT ?s ?o WHERE { ?s (placedBy|ofNation|inRegion)+ ?o }", _REACH + " SELECT s, o FROM r")
+_text("path_plus_from", "SELECT ?o WHERE { order:7 (placedBy|ofNation|inRegion)+ ?o }", _REACH + " SELECT o FROM r WHERE s = 'order:7'")
+_text("path_plus_into", "SELECT ?s WHERE { ?s (placedBy|ofNation|inRegion)+ region:2 }", _REACH + " SELECT s FROM r WHERE o = 'region:2'")
+_text("path_star", "SELECT ?s ?o WHERE { ?s a Nation . ?s inRegion* ?o }", U + " SELECT s, o FROM t WHERE p = 'inRegion' UNION SELECT s, s FROM t WHERE p = 'type' AND o = 'Nation'")
+_text("path_opt", "SELECT ?s ?o WHERE { ?s a Supplier . ?s (ofNation/inRegion)? ?o }", U + " SELECT a.s AS s, b.o AS o FROM t a JOIN t b ON a.o = b.s WHERE a.p = 'ofNation' AND b.p = 'inRegion' AND a.s LIKE 'supplier:%' UNION SELECT s, s FROM t WHERE p = 'type' AND o = 'Supplier'")
 
 
 @query(U + " SELECT s, count(*) AS n FROM t WHERE s LIKE 'nation:%' GROUP BY s")
@@ -475,15 +449,57 @@ def sql_view_star(spark, sf_dir):
 
 # other sources
 def _source(kind: str):
-    @query(name=f"source_{kind}")
+    @query("SELECT * FROM customer", name=f"source_{kind}")
     def f(spark, sf_dir):
         from ..staging import fresh
 
         path = fresh(spark, f"source-{kind}")
-        rows = spark.read.parquet(f"{sf_dir}/nation.parquet")
+        rows = spark.read.parquet(f"{sf_dir}/customer.parquet")
         rows.write.format(kind).save(path)
         return spark.read.schema(rows.schema).format(kind).load(path)
 
 
 for _k in ("csv", "json", "orc"):
     _source(_k)
+
+
+def _sink(kind: str):
+    @query(bgp_sql(["?c ofNation nation:2", "?c segment ?g"]), name=f"sink_{kind}")
+    def f(spark, sf_dir):
+        """Answers written to a sink and read back."""
+        from ..sources.sinks import read_back, write_answers
+        from ..staging import fresh
+
+        out = _u(sf_dir, spark, "?c ofNation nation:2", "?c segment ?g")
+        path = fresh(spark, f"sink-{kind}")
+        write_answers(out, kind, path)
+        return read_back(spark, kind, path, out.schema)
+
+
+for _k in ("parquet", "csv", "json"):
+    _sink(_k)
+
+
+@query(U + " SELECT s, p, o FROM t WHERE p = 'inRegion' OR p = 'ofNation'")
+def sink_triples(spark, sf_dir):
+    """Constructed triples written as text lines, read by the line source with a filter on the predicate."""
+    from ..sources import ntriples
+    from ..staging import fresh
+
+    made = run(open_store(spark, sf_dir), parse_query("CONSTRUCT { ?s inRegion ?r . ?x ofNation ?n . ?x name ?t } WHERE { { ?s inRegion ?r } UNION { ?x ofNation ?n . ?x name ?t } }"))
+    path = fresh(spark, "sink-triples")
+    ntriples.write(made, path)
+    return ntriples.source(spark, path).filter("p <> 'name'").select("s", "p", "o")
+
+
+@query(U + " SELECT a.o AS o, b.s AS s FROM t a JOIN t b ON a.o = b.o WHERE a.s = 'supplier:1' AND a.p = 'ofNation' AND b.p = 'ofNation'")
+def udtf_neighbours(spark, sf_dir):
+    """Subjects that share an object, by a table function over lines of text."""
+    from ..sources import ntriples
+
+    spark.udtf.register("parse_line", ntriples.ParseLine)
+    facts = triples(spark, sf_dir).filter("p = 'ofNation'").select("s", "p", "o").distinct()
+    ntriples.to_lines(facts).createOrReplaceTempView("sixway_lines")
+    rows = spark.sql("SELECT x.s, x.p, x.o FROM sixway_lines, LATERAL parse_line(value) x")
+    rows.createOrReplaceTempView("sixway_parsed")
+    return spark.sql("SELECT a.o AS o, b.s AS s FROM sixway_parsed a JOIN sixway_parsed b ON a.o = b.o WHERE a.s = 'supplier:1'")

@@ -6,7 +6,7 @@ from sixway.operators.indexes import set_bucket_ordering
 from sixway.operators.ids import decode_ids
 from sixway.plans import planner
 from sixway.plans.algebra import Group, Pattern
-from sixway.plans.execute import bindings, run
+from sixway.plans.execute import bindings, run, run_many
 from sixway.plans.parser import QuerySyntaxError, parse_query
 from sixway.store import EncodedStore, Sizing, open_store
 from sixway.workloads.answers import BGPS, TWO
@@ -171,6 +171,14 @@ def test_planner_rules():
 def test_parser():
     g = parse_query('PREFIX k: <urn:part:> SELECT DISTINCT ?o WHERE { ?o includesPart k:7 ; a Order . FILTER(?o != "x") OPTIONAL { ?o status ?t } } ORDER BY DESC(?o) LIMIT 3 OFFSET 1')
     assert [p.o.text for p in g.patterns] == ["part:7", "Order"] and g.distinct and g.limit == 3 and g.offset == 1 and g.order == [("o", False)]
+    g = parse_query("SELECT ?n (COUNT(DISTINCT ?c) AS ?k) WHERE { ?c ^knows/ofNation ?n . FILTER NOT EXISTS { ?c gone ?x } } GROUP BY ?n HAVING(SUM(?c) > 2) ORDER BY DESC(?k)")
+    assert [(p.s.text, p.p.text, p.o.text) for p in g.patterns] == [("?_path0", "knows", "?c"), ("?_path0", "ofNation", "?n")] and g.variables == ["c", "n"]
+    assert g.aggregates == [("COUNT", "c", True, "k"), ("SUM", "c", False, "_having1")] and g.group_by == ["n"] and g.exists[0][0] is False
+    g = parse_query("CONSTRUCT { ?a near ?b } WHERE { ?a (x|^y)+ ?b . VALUES (?a ?b) { (k:1 k:2) } { SELECT ?a WHERE { ?a z ?c } LIMIT 2 } }")
+    assert g.form == "construct" and g.paths[0][1].kind == "plus" and g.paths[0][1].parts[0].kind == "alt" and g.values == [(["a", "b"], [("k:1", "k:2")])] and g.subs[0].limit == 2
+    for bad in ("SELECT ?x { ?x a/ }", "SELECT (FOO(?x) AS ?y) { ?x a ?y }", "DESCRIBE", "SELECT ?x { ?x a y } GROUP ?x", "SELECT ?x { VALUES ?x { } } trailing"):
+        with pytest.raises(QuerySyntaxError, match="position"):
+            parse_query(bad)
     for bad in ("SELECT WHERE { }", "SELECT ?x { ?x a }", "SELECT ?x { ?x a y ", "PICK ?x {}"):
         with pytest.raises(QuerySyntaxError, match="position"):
             parse_query(bad)
@@ -192,6 +200,22 @@ def test_tasks_flat_then_linear(spark, sf):
     assert all(abs(t / n * fixed - 4) < 1 for n, t in big)
 
 
+def test_closure_of_long_chains_and_cycles(spark):
+    from sixway.plans.paths import reachable, reachable_from
+
+    chain = spark.createDataFrame([(k, k + 1) for k in range(150)] + [(200, 201), (201, 202), (202, 200)], "s long, o long")
+    got = reachable(chain)
+    assert got.count() == 150 * 151 // 2 + 9
+    assert {r["o"] for r in reachable_from(chain, 145).collect()} == {146, 147, 148, 149, 150}
+    assert {r["o"] for r in reachable_from(chain, 201).collect()} == {200, 201, 202}
+
+
+def test_several_users_at_once(st):
+    groups = [Group.of(*BGPS[n]) for n in ("bgp_q1", "bgp_q4", "bgp_q8", "bgp_q10")]
+    for g, df in zip(groups, run_many(st, groups, slots=6)):
+        assert bag(df) == bag(run(st, g))
+
+
 def test_names_are_complete():
     import __spark_entry__
 
