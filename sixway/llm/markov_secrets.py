@@ -53,7 +53,7 @@ class Markov:
     strings: int = 150_000
     drawn: int = 3000
     smooth: float = 0.5
-    length: int = 14
+    length: int = 16
     quantile: float = 0.9995
 
 
@@ -161,9 +161,10 @@ def ratio(string: Column, ratios: tuple[float, ...]) -> Column:
 
 
 def markov_spans(text: Column, model: Model) -> Column:
-    """Runs of key characters which the model of random strings explains better."""
+    """Runs of key characters which the model of random strings explains better; only texts that hold one are cut up."""
     pattern = f"{RUN}{{{model.how.length},}}"
-    runs = F.when(text.rlike(pattern), located(text, pattern, 0, model.how.length, "markov")).otherwise(no_spans())
+    holds = text.rlike(pattern) & F.exists(F.regexp_extract_all(text, F.lit(pattern), F.lit(0)), lambda r: is_random(r, model))
+    runs = F.when(holds, located(text, pattern, 0, model.how.length, "markov")).otherwise(no_spans())
     return F.filter(runs, lambda s: is_random(F.substring(text, s["start"] + 1, s["end"] - s["start"]), model))
 
 

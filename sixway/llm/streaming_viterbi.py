@@ -38,7 +38,7 @@ from .recent import Recent
 MARK = "▁"
 UNKNOWN_PENALTY = 10.0
 _NEVER = float("-inf")
-CACHE_WORDS, WORD_LIMIT = 150_000, 48
+CACHE_WORDS, WORD_LIMIT = 110_000, 40
 MARKS = ".,;:!?|"
 
 
