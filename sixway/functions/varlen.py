@@ -9,8 +9,10 @@ payload is the value's low bits in two's complement; every value takes its short
 from __future__ import annotations
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import Column
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 BITS = (6, 13, 20, 27, 34, 40, 48, 56, 64)
 POSITIVE = (0x80, 0xC0, 0xE0, 0xF0, 0xF8, 0xFC, 0xFD, 0xFE, 0xFF)
@@ -110,7 +112,7 @@ def fixed_header_length(value: Column) -> Column:
 
 
 def vl_encode_np(values: np.ndarray) -> list[bytes]:
-    """The code by integer arithmetic in Python, for pandas UDFs and as a cross-check of the columns."""
+    """The code by integer arithmetic in Python."""
     out = []
     for v in values.tolist():
         n = next((k for k, b in enumerate(BITS, 1) if -(1 << b) <= v < 1 << b), 9)
@@ -120,6 +122,15 @@ def vl_encode_np(values: np.ndarray) -> list[bytes]:
     return out
 
 
+@F.pandas_udf(T.BinaryType())
+def vl_encode_udf(values: pd.Series) -> pd.Series:
+    """The code as a pandas function over batches, a cross-check of the column expression; nulls stay null."""
+    known = values.notna()
+    out = pd.Series([None] * len(values), dtype=object)
+    out[known.to_numpy()] = vl_encode_np(values[known].to_numpy(np.int64))
+    return out
+
+
 #: DuckDB twins as text macros: {x} is the value.
 SQL_LENGTH = "CASE " + " ".join(f"WHEN {{x}} BETWEEN {-(1 << b)} AND {(1 << b) - 1} THEN {n}" for n, b in enumerate(BITS[:-1], 1)) + " ELSE 9 END"
 SQL_FIXED = "CASE " + " ".join(f"WHEN {{x}} BETWEEN {-(1 << (3 + 8 * (n - 1)))} AND {(1 << (3 + 8 * (n - 1))) - 1} THEN {n}" for n in range(1, 9)) + " ELSE 9 END"

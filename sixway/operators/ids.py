@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..staging import materialise
-from .labels import local_ids
+from .labels import local_ids, reducer_of
 from .ranges import global_rank
 
 
@@ -32,6 +32,11 @@ def reducer_offsets(local: DataFrame, reducers: int) -> DataFrame:
     return wide.withColumn("first", (F.col("least") * reducers + F.coalesce(F.sum(F.col("num_keys") - F.col("least")).over(before), F.lit(0))).cast("bigint"))
 
 
+def empty_reducers(counts: DataFrame, reducers: int) -> int:
+    """Reducers without a label: with any, no ids interleave and the order is by reducer only."""
+    return reducers - counts.select(reducer_of(F.col("label"), reducers).alias("red")).distinct().count()
+
+
 def loose_ids(counts: DataFrame, reducers: int) -> DataFrame:
     """(label, id, n): dense ids, small for frequent labels; only a row for each reducer is exchanged."""
     local = local_ids(counts, reducers)

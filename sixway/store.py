@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import warnings
 from bisect import bisect_right
 from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass
@@ -95,7 +96,14 @@ class TripleStore:
 
     def ids(self) -> DataFrame:
         """(label, id, n), as assigned."""
-        return self._once("ids", lambda: materialise(ids_.loose_ids(self.label_counts(), self.reducers), "ids"))
+
+        def make() -> DataFrame:
+            empty = ids_.empty_reducers(self.label_counts(), self.reducers)
+            if empty:
+                warnings.warn(f"{empty} of {self.reducers} reducers have no label: ids don't follow frequency; use fewer reducers", stacklevel=2)
+            return materialise(ids_.loose_ids(self.label_counts(), self.reducers), "ids")
+
+        return self._once("ids", make)
 
     def label_cuts(self) -> list[ranges.Cut]:
         """Cuts of the label space: every sampled triple gives its three labels, so frequent ones weigh more."""

@@ -14,7 +14,7 @@ from ..operators.ids import decode_ids
 from ..operators.labels import hash32
 from ..plans import planner
 from ..plans.algebra import Group, Pattern
-from ..plans.execute import bindings, plan_table, run
+from ..plans.execute import bindings, plan_table, run, run_many
 from ..plans.parser import parse_query
 from ..registry import query
 from ..sources.mapping import relation_sql
@@ -259,38 +259,85 @@ def join_size_estimates(spark, sf_dir):
     return spark.createDataFrame(rows, "query string, estimate double, actual long, q_error double")
 
 
-def _inputs(rows: int, bindings_: int, regions: int, ordered: bool) -> planner.Input:
-    return planner.Input("x", ("v",), rows, {"v": bindings_}, Pattern.of("?v p ?o") if ordered else None, regions)
+# decisions over real joins: the sizes come from the stored statistics on one side and from counts on the other
+_DECIDED = {**_ESTIMATED, "merge_two": "o", "links": "s"}
+_PAIRS = {**{n: BGPS[n] for n in _ESTIMATED}, "merge_two": TWO, "links": ["?o shippedBy ?s", "?s supplies ?p"]}
 
 
-_COSTED = [(1_000, 1_000, 1, True), (50_000, 10_000, 2, True), (150_000, 90_000, 4, True), (5_000_000, 900_000, 40, True), (1_000, 1_000, 1, False), (90_000, 40_000, 3, False)]
-_L = planner.Limits()
+def _decided_sql(tail: str) -> str:
+    """Sizes, bindings and regions of both inputs of each join, and the cost formulas with the defaults written out."""
+    from .loading import _cuts
+
+    sides = []
+    for name, texts in _PAIRS.items():
+        for k, text in enumerate(texts):
+            s, p, o = text.split(None, 2)
+            rel = relation_sql("u", p, None if o.startswith("?") else o)
+            binds = "greatest(count(DISTINCT s), count(DISTINCT o))" if o.startswith("?") else "count(*)"
+            where = f"x.k1 = (SELECT id FROM ids WHERE label = '{p}')" if o.startswith("?") else f"x.k1 = (SELECT id FROM ids WHERE label = '{o}') AND x.k2 = (SELECT id FROM ids WHERE label = '{p}')"
+            perm = "pos" if o.startswith("?") else "ops"
+            sides.append(f"SELECT '{name}' AS query, {k} AS k, count(*) AS n, {binds} AS b, (SELECT count(DISTINCT region_id) FROM placed_{perm} x WHERE {where}) AS g FROM ({rel})")
+    return UE + _cuts("pos") + _cuts("ops") + ", side AS (" + " UNION ALL ".join(sides) + """),
+j AS (SELECT query, CAST(sum(n) AS BIGINT) AS total, max(b) AS most, greatest(1, max(g)) AS tasks FROM side GROUP BY query),
+d AS (SELECT *, CAST(greatest(1, least(60, most // 100)) AS INTEGER) AS threads FROM j),
+c AS (SELECT *, 0.05 * 2 + total * CAST(2e-6 AS DOUBLE) / threads AS central, 2.0 + total * CAST(2e-6 AS DOUBLE) / tasks AS distributed FROM d) """ + tail
+
+
+def _decided(spark, sf_dir) -> list[tuple]:
+    st = open_store(spark, sf_dir)
+    rows = []
+    for name, texts in _PAIRS.items():
+        ins = [planner.lookup(st, Pattern.of(t)) for t in texts]
+        algorithm = planner.choose_algorithm(ins)
+        most = int(max(max(i.bindings.values()) for i in ins))
+        costs = [round(planner.join_cost(ins, algorithm, place), 9) for place in ("central", "distributed")]
+        rows.append((name, int(sum(i.rows for i in ins)), most, planner.threads(most), planner.map_tasks(ins), *costs, algorithm, planner.choose_place(ins, algorithm)))
+    return rows
+
 
+_DECIDED_SCHEMA = "query string, total long, most long, threads int, tasks int, central double, distributed double, algorithm string, place string"
 
-def _cost_sql(rows: int, binds: int, regions: int, ordered: bool) -> str:
-    """The cost formulas written out with the defaults."""
-    work = f"2 * {rows} * 2e-6" + ("" if ordered else f" + {rows} * (4e-6 + 2e-7 * log2({max(rows, 2)}))")
-    return f"({rows}, {binds}, {regions}, {str(ordered).lower()}, 0.05 * 2 + ({work}) / greatest(1, least(60, {binds} // 100)), 2.0 + ({work}) / {regions})"
 
+def _decisions(spark, sf_dir):
+    return spark.createDataFrame(_decided(spark, sf_dir), _DECIDED_SCHEMA)
 
-@query("SELECT CAST(r AS BIGINT) AS rows, CAST(b AS BIGINT) AS bindings, CAST(g AS INTEGER) AS regions, ord AS ordered, round(CAST(c AS DOUBLE), 9) AS central, round(CAST(d AS DOUBLE), 9) AS distributed FROM (VALUES " + ", ".join(_cost_sql(*x) for x in _COSTED) + ") AS v(r, b, g, ord, c, d)")
+
+@query(_decided_sql("SELECT query, total, CAST(tasks AS INTEGER) AS tasks, round(CAST(central AS DOUBLE), 9) AS central, round(CAST(distributed AS DOUBLE), 9) AS distributed FROM c"))
 def join_costs(spark, sf_dir):
-    rows = []
-    for r, b, g, ordered in _COSTED:
-        ins = [_inputs(r, b, g, True), _inputs(r, b, g, ordered)]
-        algo = planner.choose_algorithm(ins)
-        rows.append((r, b, g, ordered, round(planner.join_cost(ins, algo, "central"), 9), round(planner.join_cost(ins, algo, "distributed"), 9)))
-    return spark.createDataFrame(rows, "rows long, bindings long, regions int, ordered boolean, central double, distributed double")
+    """Modelled seconds of joins on one machine and on the cluster."""
+    return _decisions(spark, sf_dir).select("query", "total", "tasks", "central", "distributed")
 
 
-@query("SELECT CAST(r AS BIGINT) AS rows, p AS place FROM (VALUES (1000, 'central'), (50000, 'central'), (99000, 'central'), (150000, 'distributed'), (5000000, 'distributed')) AS v(r, p)")
+@query(_decided_sql("SELECT query, CASE WHEN total > 200000 OR distributed < central THEN 'distributed' ELSE 'central' END AS place FROM c"))
 def join_placement(spark, sf_dir):
-    return spark.createDataFrame([(r, planner.choose_place([_inputs(r, r, 4, True)] * 2, "merge")) for r in (1_000, 50_000, 99_000, 150_000, 5_000_000)], "rows long, place string")
+    """Where each join runs."""
+    return _decisions(spark, sf_dir).select("query", "place")
+
+
+@query(_decided_sql("SELECT query, most, threads FROM c"))
+def thread_counts(spark, sf_dir):
+    """Threads of each join on one machine, by the larger number of bindings."""
+    return _decisions(spark, sf_dir).select("query", "most", "threads")
 
 
-@query("SELECT * FROM (VALUES (true, true, 'merge'), (true, false, 'sort-merge'), (false, false, 'sort-merge')) AS v(first_ordered, second_ordered, algorithm)")
+@query("SELECT query, CAST(k AS INTEGER) AS k, CASE WHEN k = 0 THEN 'merge' ELSE 'sort-merge' END AS algorithm FROM (SELECT unnest(['bgp_q8', 'bgp_long_chain']) AS query), (SELECT unnest([0, 1]) AS k)")
 def join_algorithm(spark, sf_dir):
-    return spark.createDataFrame([(a, b, planner.choose_algorithm([_inputs(1, 1, 1, a), _inputs(1, 1, 1, b)])) for a, b in ((True, True), (True, False), (False, False))], "first_ordered boolean, second_ordered boolean, algorithm string")
+    """First a merge of ordered scans, then a sort-merge with the intermediate result."""
+    st = open_store(spark, sf_dir)
+    rows = []
+    for name in ("bgp_q8", "bgp_long_chain"):
+        first, second = plan_table(st, name, Group.of(*BGPS[name]))[:2]
+        rows += [(name, 0, first[4]), (name, 1, next(r[4] for r in [second, *plan_table(st, name, Group.of(*BGPS[name]))[2:]] if "(" in r[3]))]
+    return spark.createDataFrame(rows, "query string, k int, algorithm string")
+
+
+@query("SELECT query, n FROM (" + " UNION ALL ".join(f"SELECT '{n}' AS query, (SELECT count(*) FROM ({bgp_sql(BGPS[n])})) AS n" for n in ("bgp_q1", "bgp_q4", "bgp_q8", "bgp_q10")) + ")")
+def several_users(spark, sf_dir):
+    """Rows of four queries that run at once, each in a pool of its own with its share of slots."""
+    st = open_store(spark, sf_dir)
+    names = ("bgp_q1", "bgp_q4", "bgp_q8", "bgp_q10")
+    found = run_many(st, [Group.of(*BGPS[n]) for n in names])
+    return reduce(DataFrame.unionAll, (df.agg(F.lit(n).alias("query"), F.count(F.lit(1)).alias("n")) for n, df in zip(names, found)))
 
 
 @query()
@@ -301,14 +348,6 @@ def plan_steps(spark, sf_dir):
     return spark.createDataFrame(rows, "query string, step int, variable string, inputs string, algorithm string, place string, resources int")
 
 
-_B = (0, 1, 99, 100, 199, 200, 5_999, 6_000, 10**9)
-
-
-@query("SELECT CAST(b AS BIGINT) AS bindings, CAST(greatest(1, least(60, b // 100)) AS INTEGER) AS threads FROM (SELECT unnest([" + ", ".join(map(str, _B)) + "]) AS b)")
-def thread_counts(spark, sf_dir):
-    return spark.createDataFrame([(b, planner.threads(b)) for b in _B], "bindings long, threads int")
-
-
 _HIST = UE.replace("WITH ", "WITH RECURSIVE ", 1) + """, h AS (SELECT e.o AS k, count(*) AS n FROM enc e JOIN ids i ON i.id = e.p WHERE i.label = 'ofNation' GROUP BY 1),
 r AS (SELECT k, n, row_number() OVER (ORDER BY k) AS i, sum(n) OVER () AS total, sum(n) OVER (ORDER BY k) AS upto FROM h),
 walk AS (

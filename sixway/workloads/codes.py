@@ -36,6 +36,12 @@ def vl_encode(spark, sf_dir):
     return edges(spark).select("x", F.hex(vl.vl_encode(F.col("x"))).alias("code"))
 
 
+@query(UI + f" SELECT id, {vl.sql_hex('id')} AS code FROM ids")
+def vl_encode_udf(spark, sf_dir):
+    """Codes of all ids by the batch function."""
+    return open_store(spark, sf_dir).ids().select("id", F.hex(vl.vl_encode_udf("id")).alias("code"))
+
+
 @query("WITH " + _EDGE_SQL + " SELECT x, x AS decoded, x AS in_key FROM v")
 def vl_decode_roundtrip(spark, sf_dir):
     """Decoding gives the value back, alone and from the middle of a longer key."""
@@ -83,7 +89,7 @@ def header_comparison(spark, sf_dir):
 _GAPSUM = f"sum(CASE WHEN r IS NULL OR k1 <> p1 THEN ({_len('(k1 - coalesce(p1, 0))')}) + ({_len('k2')}) + ({_len('k3')}) WHEN k2 <> p2 THEN 1 + ({_len('(k2 - p2)')}) + ({_len('k3')}) ELSE 2 + ({_len('(k3 - p3)')}) END)"
 _GAPS = " UNION ALL ".join(
     f"SELECT '{p}' AS perm, CAST({_GAPSUM} AS BIGINT) AS gap_bytes, CAST(sum(({_len('k1')}) + ({_len('k2')}) + ({_len('k3')})) AS BIGINT) AS plain_bytes FROM (SELECT *, lag(k1) OVER w AS p1, lag(k2) OVER w AS p2, lag(k3) OVER w AS p3, lag(k1) OVER w AS r FROM (SELECT {p[0]} AS k1, {p[1]} AS k2, {p[2]} AS k3 FROM enc) WINDOW w AS (ORDER BY k1, k2, k3))"
-    for p in ("spo", "pos")
+    for p in PERMS
 )
 
 
@@ -95,7 +101,7 @@ def gap_coded_bytes(spark, sf_dir):
     """
     st = open_store(spark, sf_dir)
     out = None
-    for perm in ("spo", "pos"):
+    for perm in PERMS:
         idx = st.index(perm)
         key = F.struct("k1", "k2", "k3")
         last = idx.groupBy("region_id").agg(F.max(key).alias("last"))
