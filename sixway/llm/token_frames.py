@@ -50,6 +50,7 @@ PRINTABLE = [*range(33, 127), *range(161, 173), *range(174, 256)]
 MARKS = frozenset(".,;:!?|")
 WRITTEN = {b: chr(256 + k) for k, b in enumerate(b for b in range(256) if b not in PRINTABLE)}
 BLANK = WRITTEN[32]
+LINE = "\n\n"
 
 
 class UnitEncoder:
@@ -57,8 +58,8 @@ class UnitEncoder:
 
     Byte-level pre-tokenisation never joins what stands before a run of white space with
     the run, nor a single blank with anything but the word after it. So a text whose white
-    space comes in runs of at most two may be cut before every blank, and each distinct
-    piece is encoded once. Any other text, and every text that holds the string of an
+    space comes in runs of at most two may be cut before every blank, and at line breaks
+    that stand alone; each distinct piece is encoded once. Any other text, and every text that holds the string of an
     added token, goes to the library in one piece.
     """
 
@@ -79,6 +80,7 @@ class UnitEncoder:
         self.merge = self.tok.model.tokenize
         self.units = Recent(CACHE_UNITS)
         self.pieces = Recent(CACHE_PIECES)
+        self.line_break = self._ids(WRITTEN[10])
         self.long_runs = re.compile(r"\s\s\s|\s\s\Z").search
 
     def _ids(self, piece: str) -> bytes:
@@ -97,9 +99,33 @@ class UnitEncoder:
             self.pieces.put(piece, got)
         return got
 
+    @staticmethod
+    def _cut(text: str) -> list[str]:
+        """What stands between blanks; the first word of a later line comes behind ``LINE``.
+
+        After a blank no word begins so, since that would be a run of three.
+        """
+        lines = text.split("\n")
+        if len(lines) == 1 or not all(x and not x[0].isspace() and not x[-1].isspace() for x in lines):
+            return text.split(" ")
+        words = lines[0].split(" ")
+        for line in lines[1:]:
+            words += (LINE + line).split(" ")
+        return words
+
+    def _start(self, word: str) -> bytes:
+        """Ids of a line break and the word after it."""
+        if word.isascii() and word.isalpha():
+            return self.line_break + self._ids(word)
+        if word.isascii() and word[-1:] in MARKS and word[:-1].isalpha():
+            return self.line_break + self._ids(word[:-1]) + self._piece(word[-1])
+        return self.line_break + b"".join([self._piece(piece) for piece, _ in self.split(word)])
+
     def _word(self, word: str) -> bytes:
         """Ids of a blank and what stands up to the next blank."""
         found = self.units.old.get(word)
+        if found is None and word[:2] == LINE:
+            found = self._start(word[2:])
         if found is None:
             # a blank and Latin letters are one piece, and so is a single mark after them
             latin = word.isascii() or max(word) < "\u0250"
@@ -119,7 +145,7 @@ class UnitEncoder:
             return np.array(self.tok.encode(text, add_special_tokens=False).ids, self.kind).tobytes()
         self.units.settle()
         self.pieces.settle()
-        words = text.split(" ")
+        words = self._cut(text)
         young, word = self.units.young, self._word
         first = b"".join([self._piece(piece) for piece, _ in self.split(words[0])]) if words[0] else b""
         for new in set(words).difference(young):

@@ -167,8 +167,8 @@ def test_unit_encoder_is_the_library():
 
     e = token_frames.UnitEncoder(queries._tokenizer("byte_bpe_50k.json"))
     rnd = random.Random(5)
-    for _ in range(4000):
-        x = "".join(rnd.choice(["a", "b'", "'s", " ", "  ", "\n", "\t", "é", "9", "!", " ", " ", "\x1c", "x y", "中", "word."]) for _ in range(rnd.randint(1, 9)))
+    for _ in range(6000):
+        x = "".join(rnd.choice(["a", "b'", "\n", "Word\nNext", ".\n", "\n ", "\r\n", "two.\nThree,", "l\n1 x", "'s", " ", "  ", "\n", "\t", "é", "9", "!", " ", " ", "\x1c", "x y", "中", "word."]) for _ in range(rnd.randint(1, 9)))
         assert np.frombuffer(e.encode(x), e.kind).tolist() == e.tok.encode(x, add_special_tokens=False).ids
 
 
