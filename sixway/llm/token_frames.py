@@ -44,7 +44,7 @@ from .shared import new_folder, open_shared, rename_shared
 #: Fixed values of the public frame formats.
 SKIPPABLE_INDEX, SKIPPABLE_SEEK, SEEK_FOOTER = 0x184D2A50, 0x184D2A5E, 0x8F92EAB1
 FRAME_IDS = 1 << 16
-CACHE_UNITS, CACHE_PIECES = 450_000, 60_000
+CACHE_UNITS, CACHE_PIECES = 340_000, 60_000
 #: Fixed alphabet of byte-level vocabularies: printable bytes stand for themselves, the rest follow from 256 on.
 PRINTABLE = [*range(33, 127), *range(161, 173), *range(174, 256)]
 MARKS = frozenset(".,;:!?|")
