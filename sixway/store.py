@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import threading
 import warnings
 from bisect import bisect_right
 from concurrent.futures import ThreadPoolExecutor
@@ -61,10 +62,16 @@ class TripleStore:
         self.spark, self.sf_dir, self.dataset, self.sizing = spark, sf_dir, dataset, sizing
         self.passes = 0  # times that the raw data was asked for
         self._kept: dict[str, object] = {}
+        self._guard, self._locks = threading.Lock(), {}
 
     def _once(self, name: str, make):
+        """A part, built at its first use; users at the same time wait for the one that builds it."""
         if name not in self._kept:
-            self._kept[name] = make()
+            with self._guard:
+                lock = self._locks.setdefault(name, threading.RLock())
+            with lock:
+                if name not in self._kept:
+                    self._kept[name] = make()
         return self._kept[name]
 
     def raw(self) -> DataFrame:

@@ -216,6 +216,15 @@ def test_several_users_at_once(st):
         assert bag(df) == bag(run(st, g))
 
 
+def test_passing_tables_can_be_cleared(spark, st):
+    from sixway.staging import clear_passing
+
+    out = run(st, Group.of(*BGPS["bgp_q8"]))
+    want = bag(out)
+    assert clear_passing(spark) >= 2 and clear_passing(spark) == 0
+    assert bag(run(st, Group.of(*BGPS["bgp_q8"]))) == want
+
+
 def test_names_are_complete():
     import __spark_entry__
 
