@@ -45,3 +45,16 @@ def components(spark: SparkSession, edges: DataFrame) -> DataFrame:
         drop(spark, now)
         now = nxt
     return now.select(F.col("b").alias("node"), F.col("a").alias("component")).union(now.select(F.col("a").alias("node"), F.col("a").alias("component")).distinct())
+
+
+def joined_further(spark: SparkSession, known: DataFrame, more: DataFrame) -> DataFrame:
+    """Components of the graph behind ``known`` (node, component) after adding the edges ``more`` (a, b).
+
+    Only the graph of whole components is worked on, so few new edges cost little.
+    """
+    label = lambda n: known.select(F.col("node").alias(n), F.col("component").alias("c" + n))
+    ends = more.join(label("a"), "a", "left").join(label("b"), "b", "left").select(F.coalesce("ca", "a").alias("x"), F.coalesce("cb", "b").alias("y"))
+    top = stage(spark, components(spark, ends.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"))), "top")
+    over = top.select(F.col("node").alias("component"), F.col("component").alias("higher"))
+    old = known.join(over, "component", "left").select("node", F.coalesce("higher", "component").alias("component"))
+    return old.union(top.join(known.select("node"), "node", "left_anti").select("node", "component"))

@@ -40,7 +40,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
-from .components import components
+from .components import components, joined_further
 from .shared import attach, drop, stage
 from .textbytes import mix, shingle_sets, sliced_words
 
@@ -258,7 +258,7 @@ def near_duplicates(docs: DataFrame, how: MinMax = MinMax()) -> DataFrame:
     many = _block_cross(opened.filter(F.col("n") > how.small).join(slim, "rep"), how)
     rest = stage(spark, few.union(many).distinct().join(near, ["a", "b"], "left_anti"), "cross")
     more = stage(spark, confirm(rest, docs, how), "links")
-    whole = stage(spark, components(spark, links.union(more)), "components")
+    whole = stage(spark, joined_further(spark, joined, more), "components")
 
     # of the sets that several rows share, the largest are broadcast; a set of one row is its own representative
     named = stage(spark, classes.filter("copies > 1").join(whole.select(F.col("node").alias("rep"), "component"), "rep", "left").select(*identity, "copies", F.coalesce("component", "rep").alias("named")), "named")

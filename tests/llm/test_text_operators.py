@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from sixway.llm import charngram_language as lang
 from sixway.llm import disclosure, markov_secrets, minmax_dedup, quality_bands, queries, soft_mixing, streaming_viterbi, token_frames
-from sixway.llm.components import components
+from sixway.llm.components import components, joined_further
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, score double, kept boolean, rate double"
@@ -289,6 +289,10 @@ def test_components_of_paths_and_stars(spark):
     edges = [(k, k + 1) for k in range(40)] + [(100, k) for k in range(101, 140)] + [(200, 201)]
     got = {r["node"]: r["component"] for r in components(spark, spark.createDataFrame(edges, "a long, b long")).collect()}
     assert got == {k: 0 for k in range(41)} | {k: 100 for k in range(100, 140)} | {200: 200, 201: 200}
+    known = components(spark, spark.createDataFrame(edges, "a long, b long"))
+    further = [(40, 250), (105, 201), (300, 301), (7, 9)]
+    whole = {r["node"]: r["component"] for r in joined_further(spark, known, spark.createDataFrame(further, "a long, b long")).collect()}
+    assert whole == {r["node"]: r["component"] for r in components(spark, spark.createDataFrame(edges + further, "a long, b long")).collect()}
 
 
 def test_viterbi_is_optimal_and_streams():
