@@ -55,12 +55,15 @@ class Vocabulary:
         n = sp.vocab_size()
         names = [sp.id_to_piece(i) for i in range(n)]
         plain = [i for i in range(n) if not (sp.is_byte(i) or sp.is_control(i) or sp.is_unknown(i) or sp.is_unused(i))]
-        self.table: dict[str, tuple[int, float]] = {}  # a mere prefix has the id -1
-        for i in plain:
-            for k in range(1, len(names[i])):
-                self.table.setdefault(names[i][:k], (-1, 0.0))
-        for i in plain:
-            self.table[names[i]] = (i, sp.get_score(i))
+        # a node of the tree of pieces: nodes by next character, the piece that ends here or -1, its score
+        leaf: dict[str, tuple] = {}
+        below: dict[str, dict[str, tuple]] = {"": {}}
+        ids = {names[i]: i for i in plain}
+        prefixes = {names[i][:k] for i in plain for k in range(1, len(names[i]) + 1)}
+        for text in sorted(prefixes, key=len, reverse=True):
+            i = ids.get(text, -1)
+            below.setdefault(text[:-1], {})[text[-1]] = (below.pop(text, leaf), i, sp.get_score(i) if i >= 0 else 0.0)
+        self.root = below[""]
         self.longest = max(len(names[i]) for i in plain)
         self.unknown = min(sp.get_score(i) for i in plain) - UNKNOWN_PENALTY
         self.bytes = [0] * 256
@@ -72,10 +75,19 @@ class Vocabulary:
         self.names = ["" if sp.is_control(i) else names[i] for i in range(n)]
         self.is_byte = np.zeros(n, bool)
         self.is_byte[list(self.byte_of)] = True
-        self.words_stand_alone = all(MARK not in names[i].lstrip(MARK) for i in plain) and "\n" not in self.table and not any("\n" in names[i] for i in plain)
+        self.words_stand_alone = all(MARK not in names[i].lstrip(MARK) for i in plain) and not any("\n" in names[i] for i in plain)
         inside = {n[k : k + 2] for n in (names[i] for i in plain) for k in range(len(n) - 1)}
         self.marks_stand_alone = frozenset(m for m in MARKS if not any(x[0].isalpha() and x[1] == m for x in inside))
 
+    def entry(self, text: str) -> tuple[int, float] | None:
+        """Piece and score of a text, -1 for a mere prefix of pieces, None for anything else."""
+        node: tuple = (self.root, -1, 0.0)
+        for c in text:
+            node = node[0].get(c)
+            if node is None:
+                return None
+        return node[1], node[2]
+
     def byte_ids(self, char: str) -> list[int]:
         return [self.bytes[b] for b in char.encode("utf-8", "surrogatepass")]
 
@@ -125,24 +137,28 @@ class StreamingViterbi:
 
     def _search(self, stop: int) -> None:
         """Extend every path that ends before ``stop`` by all pieces of the vocabulary."""
-        text, best, back, piece, look, unknown = self.text, self.best, self.back, self.piece, self.vocab.table.get, self.vocab.unknown
+        text, best, back, piece, root, unknown = self.text, self.best, self.back, self.piece, self.vocab.root, self.vocab.unknown
         size = len(text)
         for i in range(self.next, stop):
             here = best[i]
             if here == _NEVER:
                 continue
+            node = root.get(text[i])
             j = i + 1
-            entry = look(text[i])
-            if (entry is None or entry[0] < 0) and here + unknown > best[j]:
+            if (node is None or node[1] < 0) and here + unknown > best[j]:
                 best[j], back[j], piece[j] = here + unknown, i, -1
-            while entry is not None:
-                k, gain = entry
-                if k >= 0 and here + gain > best[j]:
-                    best[j], back[j], piece[j] = here + gain, i, k
-                j += 1
-                if j > size:
+            while node is not None:
+                following, k, gain = node
+                if k >= 0:
+                    gain += here
+                    if gain > best[j]:
+                        best[j] = gain
+                        back[j] = i
+                        piece[j] = k
+                if j == size:
                     break
-                entry = look(text[i:j])
+                node = following.get(text[j])
+                j += 1
         self.next = max(self.next, stop)
 
     def _ids(self, end: int) -> list[int]:

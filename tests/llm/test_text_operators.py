@@ -307,7 +307,7 @@ def test_viterbi_is_optimal_and_streams():
             for i in range(max(0, j - v.longest), j):
                 if best[i] is None:
                     continue
-                e = v.table.get(s[i:j])
+                e = v.entry(s[i:j])
                 if e and e[0] >= 0:
                     score, ids = best[i] + e[1], [e[0]]
                 elif j == i + 1:
