@@ -222,19 +222,25 @@ class TripleStore:
         got = self.singles(perm).filter(f"region_id = {region} and k1 = {k1}").select("n_k2", "avg_k3").first()
         return (got["n_k2"], got["avg_k3"]) if got else (0, 0.0)
 
-    def load(self, at_once: int = 3) -> "TripleStore":
+    def load(self, at_once: int = 6) -> "TripleStore":
         """The full bulk load: two dictionaries, six orders, twelve statistics.
 
-        ``at_once`` orders are written side by side; with one at a time the shuffle needs a sixth of the space.
+        ``at_once`` parts are written side by side; with one at a time the shuffle needs a sixth of the space.
         """
         self.encoded()
         self.sample()
+
+        def statistics(perm: str) -> None:
+            self.pairs(perm)
+            self.singles(perm)
+
         with ThreadPoolExecutor(at_once) as pool:
-            list(pool.map(lambda f: f(), (self.by_label, self.by_id, lambda: [self.cuts(p) for p in stats.PERMS])))
+            others = [pool.submit(self.by_label), pool.submit(self.by_id)]
             list(pool.map(self._table, stats.PERMS))
-            list(pool.map(self.pairs, ("spo", "pos", "sop")))  # the mirrored three are the same rows in another order
-            list(pool.map(self.pairs, stats.PERMS))
-            list(pool.map(self.singles, stats.PERMS))
+            list(pool.map(statistics, ("spo", "pos", "sop")))  # the mirrored three are the same rows in another order
+            list(pool.map(statistics, ("pso", "ops", "osp")))
+            for f in others:
+                f.result()
         return self
 
     def bucketed(self, by: str) -> str:

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from concurrent.futures import ThreadPoolExecutor
 from functools import reduce
 
 from pyspark.sql import DataFrame
@@ -461,10 +462,13 @@ def elastic_plan(spark, sf_dir) -> list[tuple]:
     """(step, rows of the sample, of the fixed relation, keys, threads, tasks) as the planner has them from the stored manifests and statistics."""
     fixed, samples = elastic_stores(spark, sf_dir)
     p = Pattern.of(_PATTERN)
-    a = planner.lookup(fixed, p)
+    p_id = open_store(spark, sf_dir).id_of("includesPart")
+    for st in (fixed, *samples.values()):
+        st._once("terms", dict).update(p_id)
+    with ThreadPoolExecutor(len(samples) + 1) as pool:  # the stores are built side by side
+        a, *found = pool.map(lambda st: planner.lookup(st, p), (fixed, *samples.values()))
     out = []
-    for k, st in samples.items():
-        b = planner.lookup(st, p)
+    for k, b in zip(samples, found):
         most = int(max(a.bindings["s"], b.bindings["s"]))
         out.append((k, int(b.rows), int(a.rows), int(b.bindings["s"]), most, planner.threads(most), planner.map_tasks([a, b])))
     return out
