@@ -149,7 +149,7 @@ class _Lines(DataSourceReader):
 
 
 class TripleLines(DataSource):
-    """``spark.dataSource.register(TripleLines)``; then format("triplelines") with a file or folder."""
+    """Format "triplelines" over a file or folder; :func:`source` registers it and turns filter pushdown on, which it needs."""
 
     @classmethod
     def name(cls):

@@ -45,5 +45,4 @@ def test_lines_tags_types_and_bad(spark):
 def test_data_source(spark, tmp_path):
     f = tmp_path / "x.nt"
     f.write_text("<urn:a> <urn:b> <urn:c> .\nnonsense\n")
-    spark.dataSource.register(ntriples.TripleLines)
-    assert [tuple(r) for r in spark.read.format("triplelines").load(f"file://{f}").collect()] == [("a", "b", "c")]
+    assert [tuple(r) for r in ntriples.source(spark, f"file://{f}").collect()] == [("a", "b", "c")]
