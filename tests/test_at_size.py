@@ -41,3 +41,12 @@ def test_decoding_many_rows_is_decoding_few(st):
     want = bag(decode_ids(some, st.ids(), some.columns))
     assert bag(decode_ids(some, st.ids(), some.columns, many=0)) == want
     assert bag(decode_ids(some, st.ids(), some.columns, most=10, many=0)) == want
+
+
+def test_a_join_beyond_one_machine_goes_to_the_cluster(st):
+    ps = [Pattern.of(t) for t in ("?c ofNation nation:2", "?c segment ?g", "?c balance ?b")]
+    small = planner.Limits(central_rows=5)
+    with pytest.raises(joins.TooLarge):
+        joins.central_join(st, ps, "c", small)
+    got = answers._central_or_far(lambda: joins.central_join(st, ps, "c", small), lambda: joins.region_merge_join(st, ps, "c"))
+    assert bag(got) == bag(joins.central_join(st, ps, "c"))
