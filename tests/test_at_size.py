@@ -50,3 +50,15 @@ def test_a_join_beyond_one_machine_goes_to_the_cluster(st):
         joins.central_join(st, ps, "c", small)
     got = answers._central_or_far(lambda: joins.central_join(st, ps, "c", small), lambda: joins.region_merge_join(st, ps, "c"))
     assert bag(got) == bag(joins.central_join(st, ps, "c"))
+
+
+def test_neighbours_as_they_lie(spark, st, tmp_path):
+    rows = [(0, 1, 1, 1), (0, 1, 1, 3), (0, 1, 1, 2), (0, 2, 0, 0), (1, 3, 0, 0), (1, 2, 9, 9)]
+    df = spark.createDataFrame(rows, "region_id int, k1 long, k2 long, k3 long").coalesce(1)
+    assert indexes.unsorted_neighbours(df).first()[0] == 2
+    df.write.parquet(f"file://{tmp_path}/x")
+    kept = spark.read.schema(df.schema).parquet(f"file://{tmp_path}/x")
+    assert indexes.unsorted_neighbours(kept).first()[0] == 2
+    assert indexes.unsorted_neighbours(df.withColumn("region_id", 1 - F.col("region_id"))).first()[0] == 3  # the second region begins below the first one's end
+    plan = indexes.sorted_runs(st.index("spo"), indexes.below_np)._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange" not in plan and "Window" not in plan
