@@ -62,3 +62,9 @@ def test_neighbours_as_they_lie(spark, st, tmp_path):
     assert indexes.unsorted_neighbours(df.withColumn("region_id", 1 - F.col("region_id"))).first()[0] == 3  # the second region begins below the first one's end
     plan = indexes.sorted_runs(st.index("spo"), indexes.below_np)._jdf.queryExecution().executedPlan().toString()
     assert "Exchange" not in plan and "Window" not in plan
+
+
+def test_lengths_by_numpy(spark):
+    xs = [x for x in codes.EDGES]
+    want = [r[0] for r in spark.createDataFrame([(x,) for x in xs], "x long").select(vl.vl_length(F.col("x"))).collect()]
+    assert vl.vl_length_np(np.array(xs, np.int64)).tolist() == want
