@@ -68,3 +68,9 @@ def test_lengths_by_numpy(spark):
     xs = [x for x in codes.EDGES]
     want = [r[0] for r in spark.createDataFrame([(x,) for x in xs], "x long").select(vl.vl_length(F.col("x"))).collect()]
     assert vl.vl_length_np(np.array(xs, np.int64)).tolist() == want
+
+
+def test_views_are_built_by_name(spark, sf):
+    new = TripleStore(spark, sf, "u")
+    assert new.sql("SELECT sum(n) AS n FROM v_sp_o", "v_").first()["n"] == new.encoded().count()
+    assert new.has("pairs spo") and not new.has("table spo") and not new.has("singles spo")
