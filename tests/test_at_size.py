@@ -74,3 +74,10 @@ def test_views_are_built_by_name(spark, sf):
     new = TripleStore(spark, sf, "u")
     assert new.sql("SELECT sum(n) AS n FROM v_sp_o", "v_").first()["n"] == new.encoded().count()
     assert new.has("pairs spo") and not new.has("table spo") and not new.has("singles spo")
+
+
+def test_paths_from_known_starts_build_no_statistics(spark, sf):
+    new = TripleStore(spark, sf, "u")
+    got = run(new, parse_query("SELECT ?s ?o WHERE { ?s a Nation . ?s inRegion* ?o }"))
+    assert got.count() == 50 and not new.has("singles osp")
+    assert run(new, parse_query("SELECT ?s ?o WHERE { ?s inRegion* ?o }")).count() == new.encoded().selectExpr("explode(array(s, o)) AS x").distinct().count() + 25
