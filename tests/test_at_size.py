@@ -81,3 +81,20 @@ def test_paths_from_known_starts_build_no_statistics(spark, sf):
     got = run(new, parse_query("SELECT ?s ?o WHERE { ?s a Nation . ?s inRegion* ?o }"))
     assert got.count() == 50 and not new.has("singles osp")
     assert run(new, parse_query("SELECT ?s ?o WHERE { ?s inRegion* ?o }")).count() == new.encoded().selectExpr("explode(array(s, o)) AS x").distinct().count() + 25
+
+
+def test_edges_are_decoded(spark):
+    rows = codes.roundtrip(codes.edges(spark)).collect()
+    assert [r["decoded"] for r in rows] == codes.EDGES and [r["in_key"] for r in rows] == codes.EDGES
+
+
+@pytest.mark.parametrize("query", [codes.code_table, codes.vl_decode_roundtrip, answers.parsed_patterns, answers.slot_allotment])
+def test_a_given_table_is_read(spark, sf, query):
+    seen = []
+    real = type(spark.read).parquet
+    try:
+        type(spark.read).parquet = lambda self, *paths, **o: seen.extend(paths) or real(self, *paths, **o)
+        assert query(spark, sf).count() > 0
+    finally:
+        type(spark.read).parquet = real
+    assert any(str(p).startswith(sf) for p in seen)
