@@ -47,12 +47,38 @@ FRAME_IDS = 1 << 16
 CACHE_UNITS, CACHE_PIECES = 340_000, 60_000
 #: Fixed alphabet of byte-level vocabularies: printable bytes stand for themselves, the rest follow from 256 on.
 PRINTABLE = [*range(33, 127), *range(161, 173), *range(174, 256)]
-MARKS = frozenset(".,;:!?|")
+#: Characters that a byte-level cut takes as one run; without the apostrophe, which can begin a piece of its own.
+MARKS = ".,;:!?|#*$%&<>"
+LATIN = "\u0250"
 WRITTEN = {b: chr(256 + k) for k, b in enumerate(b for b in range(256) if b not in PRINTABLE)}
 BLANK = WRITTEN[32]
 LINE = "\n\n"
 
 
+class Units(dict):
+    """Ids of a blank and what stands up to the next blank: the young generation of a bounded memory.
+
+    A word that isn't held is taken from the old generation or made when it is asked for, so
+    a text is one pass over its words.
+    """
+
+    def __init__(self, old: dict[str, bytes], make):
+        super().__init__()
+        self.old, self.make = old, make
+
+    def __missing__(self, word: str) -> bytes:
+        self[word] = found = self.old.get(word) or self.make(word)
+        return found
+
+
+class Written(dict):
+    """The byte alphabet's text of each character."""
+
+    def __missing__(self, char: str) -> str:
+        self[char] = found = char.encode().decode("latin-1").translate(WRITTEN)
+        return found
+
+
 class UnitEncoder:
     """Whole texts to ids by the tokenizers library, with a bounded memory of units.
 
@@ -78,10 +104,12 @@ class UnitEncoder:
         self.packers = [struct.Struct(f"<{n}{'H' if self.width == 2 else 'I'}").pack for n in range(32)]
         self.split = self.tok.pre_tokenizer.pre_tokenize_str
         self.merge = self.tok.model.tokenize
-        self.units = Recent(CACHE_UNITS)
+        self.units = Units({}, self._word)
         self.pieces = Recent(CACHE_PIECES)
+        self.written = Written().__getitem__
         self.line_break = self._ids(WRITTEN[10])
         self.long_runs = re.compile(r"\s\s\s|\s\s\Z").search
+        self.lone_breaks = re.compile(r"\n(?<=\S\n)(?=\S)").sub
 
     def _ids(self, piece: str) -> bytes:
         """Ids of one piece, in the byte alphabet."""
@@ -99,59 +127,51 @@ class UnitEncoder:
             self.pieces.put(piece, got)
         return got
 
-    @staticmethod
-    def _cut(text: str) -> list[str]:
-        """What stands between blanks; the first word of a later line comes behind ``LINE``.
+    def _cut(self, text: str) -> list[str]:
+        """What stands between blanks; a word after a line break that stands alone comes behind ``LINE``.
 
         After a blank no word begins so, since that would be a run of three.
         """
-        lines = text.split("\n")
-        if len(lines) == 1 or not all(x and not x[0].isspace() and not x[-1].isspace() for x in lines):
-            return text.split(" ")
-        words = lines[0].split(" ")
-        for line in lines[1:]:
-            words += (LINE + line).split(" ")
-        return words
+        return (self.lone_breaks(" " + LINE, text) if "\n" in text else text).split(" ")
 
     def _start(self, word: str) -> bytes:
         """Ids of a line break and the word after it."""
-        if word.isascii() and word.isalpha():
-            return self.line_break + self._ids(word)
-        if word.isascii() and word[-1:] in MARKS and word[:-1].isalpha():
-            return self.line_break + self._ids(word[:-1]) + self._piece(word[-1])
+        base = word.rstrip(MARKS)
+        if base.isalpha() and (base.isascii() or max(base) < LATIN):
+            ids = self.line_break + self._ids(base if base.isascii() else "".join(map(self.written, base)))
+            return ids if base == word else ids + self._piece(word[len(base) :])
         return self.line_break + b"".join([self._piece(piece) for piece, _ in self.split(word)])
 
     def _word(self, word: str) -> bytes:
         """Ids of a blank and what stands up to the next blank."""
-        found = self.units.old.get(word)
-        if found is None and word[:2] == LINE:
-            found = self._start(word[2:])
-        if found is None:
-            # a blank and Latin letters are one piece, and so is a single mark after them
-            latin = word.isascii() or max(word) < "\u0250"
-            if latin and word.isalpha():
-                found = self._ids(BLANK + word if word.isascii() else (" " + word).encode().decode("latin-1").translate(WRITTEN))
-            elif latin and word[-1:] in MARKS and word[:-1].isalpha():
-                found = (self.units.young.get(word[:-1]) or self._word(word[:-1])) + self._piece(word[-1])
-            else:
-                found = b"".join([self._piece(piece) for piece, _ in self.split(" " + word)])
-        self.units.young[word] = found
-        return found
+        if word[:2] == LINE:
+            return self._start(word[2:])
+        # a blank and Latin letters are one piece, and so is a run of marks after them
+        base = word.rstrip(MARKS)
+        if base.isalpha():
+            if base is not word and base != word:
+                if base.isascii() or max(base) < LATIN:
+                    return self.units[base] + self._piece(word[len(base) :])
+            elif word.isascii():
+                return self._ids(BLANK + word)
+            elif max(word) < LATIN:
+                return self._ids(BLANK + "".join(map(self.written, word)))
+        return b"".join([self._piece(piece) for piece, _ in self.split(" " + word)])
 
     def encode(self, text: str) -> bytes:
         if not text:
             return b""
         if self.long_runs(text) or (self.added and self.added(text)):
             return np.array(self.tok.encode(text, add_special_tokens=False).ids, self.kind).tobytes()
-        self.units.settle()
+        if len(self.units) >= CACHE_UNITS:
+            self.units.old = {}
+            self.units = Units(self.units, self._word)
         self.pieces.settle()
         words = self._cut(text)
-        young, word = self.units.young, self._word
-        first = b"".join([self._piece(piece) for piece, _ in self.split(words[0])]) if words[0] else b""
-        for new in set(words).difference(young):
-            word(new)
-        out = list(map(young.get, words))
-        out[0] = first
+        # the first word has no blank before it
+        words[0], first = "", words[0]
+        out = list(map(self.units.__getitem__, words))
+        out[0] = b"".join([self._piece(piece) for piece, _ in self.split(first)]) if first else b""
         return b"".join(out)
 
 

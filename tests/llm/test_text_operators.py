@@ -172,6 +172,15 @@ def test_unit_encoder_is_the_library():
         assert np.frombuffer(e.encode(x), e.kind).tolist() == e.tok.encode(x, add_special_tokens=False).ids
 
 
+def test_words_are_cut_beside_empty_lines_and_marks():
+    e = token_frames.UnitEncoder(queries._tokenizer("byte_bpe_50k.json"))
+    assert e._cut("a b\n\nc d\ne f") == ["a", "b\n\nc", "d", token_frames.LINE + "e", "f"]
+    for x in ("a b\n\nc d\ne f", "été###\nmañana%%% word$$$ it's.'s 12.|", "\na\n b \nc\n", "x.\u0085y\nž\u0250z|", "#\n##\n\n## & a&b <x> \n'll"):
+        assert np.frombuffer(e.encode(x), e.kind).tolist() == e.tok.encode(x, add_special_tokens=False).ids, x
+    e.split = None  # a run of marks after Latin letters needs no cut by the library
+    assert e._word("new###") and e._word("été%%%") and e._word(token_frames.LINE + "mañana.")
+
+
 def test_language_held_out(spark, docs):
     held = queries.held_out(F.col("doc_id"))
     model = lang.train(docs.filter(~held))
