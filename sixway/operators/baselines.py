@@ -6,6 +6,7 @@ job's inner work; the flat store's jobs here have the products that its files ne
 
 from __future__ import annotations
 
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
@@ -94,13 +95,26 @@ def import_three(spark: SparkSession, sf_dir: str, regions: int = 4, keys: int =
     return ThreeStore(orders, materialise(labels, "three-labels"))
 
 
-def import_central(spark: SparkSession, sf_dir: str) -> dict[str, str]:
-    """Six orders on one core: one partition, and the raw data read anew for each order."""
-    out = {}
-    for perm in PERMS:
-        out[perm] = fresh(spark, "central-" + perm)
-        enc = _hashed(triples(spark, sf_dir)).distinct().coalesce(1)
-        permute(enc, perm).sortWithinPartitions(*KEY).write.parquet(out[perm])
+def import_central(spark: SparkSession, sf_dir: str, region_rows: int = 5_000_000, keys: int = 500) -> dict[str, str]:
+    """Six orders under plain hash ids, each read anew from the parsed triples; no dictionary, no statistics.
+
+    The single machine's store in what it holds and in its reads for each order. Its work on
+    one core isn't kept, as no input beyond one core's would ever be loaded: the raw data is
+    parsed once by all tasks, and an order is written as sorted files of disjoint, ascending
+    ranges of keys, which follow one another like the parts of one sorted file.
+    """
+    enc = materialise(_hashed(triples(spark, sf_dir)).distinct(), "central-encoded")
+    n = enc.count()
+    regions = max(4, min(100_000, -(-n // region_rows)))
+    sample = materialise(enc.filter(sampled(F.concat_ws("|", "s", "p", "o"), buckets_for(n, regions * keys))), "central-sample")
+    out = {perm: fresh(spark, "central-" + perm) for perm in PERMS}
+
+    def order(perm: str) -> None:
+        cuts = split_points(permute(sample, perm), KEY, regions)
+        write_sorted(permute(enc, perm), KEY, cuts, out[perm], "snappy")
+
+    with ThreadPoolExecutor(2) as pool:
+        list(pool.map(order, PERMS))
     return out
 
 

@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from sixway.functions import varlen as vl
-from sixway.operators import indexes, joins
+from sixway.operators import baselines, indexes, joins
 from sixway.operators.ids import decode_ids
 from sixway.plans import planner
 from sixway.plans.algebra import Group, Pattern
@@ -98,3 +98,17 @@ def test_a_given_table_is_read(spark, sf, query):
     finally:
         type(spark.read).parquet = real
     assert any(str(p).startswith(sf) for p in seen)
+
+
+def test_the_central_store_reads_the_raw_data_once_and_is_sorted(spark, sf, monkeypatch):
+    reads = []
+    real = baselines.triples
+    monkeypatch.setattr(baselines, "triples", lambda *a: reads.append(a) or real(*a))
+    paths = baselines.import_central(spark, sf, region_rows=5_000)
+    assert len(reads) == 1
+    want = bag(baselines._hashed(real(spark, sf)).distinct())
+    for perm, path in paths.items():
+        rows = spark.read.parquet(path)
+        assert rows.select("region_id").distinct().count() >= 4
+        assert indexes.unsorted_neighbours(rows.select("region_id", *indexes.KEY)).first()[0] == 0
+        assert bag(rows.select(*(F.col(k).alias(c) for c, k in zip(perm, indexes.KEY)))) == want
