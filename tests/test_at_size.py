@@ -5,6 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from sixway.functions import varlen as vl
+from sixway.measures import compressed_sizes, folder_bytes
 from sixway.operators import baselines, indexes, joins
 from sixway.operators.ids import decode_ids
 from sixway.plans import planner
@@ -112,3 +113,16 @@ def test_the_central_store_reads_the_raw_data_once_and_is_sorted(spark, sf, monk
         assert rows.select("region_id").distinct().count() >= 4
         assert indexes.unsorted_neighbours(rows.select("region_id", *indexes.KEY)).first()[0] == 0
         assert bag(rows.select(*(F.col(k).alias(c) for c, k in zip(perm, indexes.KEY)))) == want
+
+
+def test_sizes_are_those_of_files_sorted_for_each_compression(spark, st, tmp_path, monkeypatch):
+    dealt = []
+    real = type(st.encoded()).repartitionById
+    monkeypatch.setattr(type(st.encoded()), "repartitionById", lambda self, *a: dealt.append(a) or real(self, *a))
+    got = {r["compression"]: r["bytes"] for r in compressed_sizes(st).collect()}
+    assert len(dealt) == 6
+    for codec, size in got.items():
+        paths = [f"file://{tmp_path}/{codec}-{perm}" for perm in planner.PERMS]
+        for perm, path in zip(planner.PERMS, paths):
+            indexes.write_index(st.encoded(), perm, st.cuts(perm), path, codec)
+        assert size == sum(folder_bytes(spark, path) for path in paths) > 0
