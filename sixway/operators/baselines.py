@@ -16,7 +16,7 @@ from ..plans.algebra import Pattern
 from ..sources.mapping import triples
 from ..staging import fresh, materialise
 from .indexes import KEY, permute, write_sorted
-from .labels import buckets_for, sampled
+from .labels import SAMPLE_BUCKETS, buckets_for, sampled
 from .ranges import split_points
 from .stats import PERMS
 
@@ -106,7 +106,8 @@ def import_central(spark: SparkSession, sf_dir: str, region_rows: int = 5_000_00
     enc = materialise(_hashed(triples(spark, sf_dir)).distinct(), "central-encoded")
     n = enc.count()
     regions = max(4, min(100_000, -(-n // region_rows)))
-    sample = materialise(enc.filter(sampled(F.concat_ws("|", "s", "p", "o"), buckets_for(n, regions * keys))), "central-sample")
+    chosen = F.pmod(F.xxhash64("s", "p", "o"), F.lit(SAMPLE_BUCKETS)) < buckets_for(n, regions * keys)
+    sample = materialise(enc.filter(chosen), "central-sample")
     out = {perm: fresh(spark, "central-" + perm) for perm in PERMS}
 
     def order(perm: str) -> None:
