@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from concurrent.futures import ThreadPoolExecutor
+from functools import reduce
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -214,12 +217,10 @@ def index_partitions(spark, sf_dir):
 @query("SELECT perm, CAST(0 AS BIGINT) AS out_of_order FROM (SELECT unnest(['ops', 'osp', 'pos', 'pso', 'sop', 'spo']) AS perm)")
 def index_sorted_check(spark, sf_dir):
     """Neighbours out of order in the six written orders: none."""
-    st = open_store(spark, sf_dir)
-    out = None
-    for perm in stats.PERMS:
-        one = indexes.unsorted_neighbours(st.index(perm)).select(F.lit(perm).alias("perm"), "out_of_order")
-        out = one if out is None else out.union(one)
-    return out
+    st = open_store(spark, sf_dir).orders()
+    with ThreadPoolExecutor(3) as pool:  # orders are compared side by side
+        found = pool.map(lambda p: indexes.unsorted_neighbours(st.index(p)).select(F.lit(p).alias("perm"), "out_of_order"), stats.PERMS)
+        return reduce(DataFrame.union, found)
 
 
 def _stats(perm: str):

@@ -126,3 +126,28 @@ def test_sizes_are_those_of_files_sorted_for_each_compression(spark, st, tmp_pat
         for perm, path in zip(planner.PERMS, paths):
             indexes.write_index(st.encoded(), perm, st.cuts(perm), path, codec)
         assert size == sum(folder_bytes(spark, path) for path in paths) > 0
+
+
+def test_packed_keys_never_fall(spark):
+    values = [-(1 << 40), -1, 0, 1, 2, 7, 8, 1 << 31, 1 << 62]
+    keys = [(a, b, c) for a in values for b in values for c in values]
+    df = spark.createDataFrame(keys, "k1 long, k2 long, k3 long")
+    for width in (1, 3, 21, 22, 31, 40):
+        rows = sorted(df.select(*indexes.KEY, indexes.packed(width).alias("x")).collect())
+        assert all(a["x"] <= b["x"] for a, b in zip(rows, rows[1:]))
+    assert df.filter("k1 between 0 and 8 and k2 between 0 and 8 and k3 between 0 and 8").select(indexes.packed(20)).distinct().count() == 5**3
+
+
+def test_orders_are_written_side_by_side_and_sorted(spark, sf):
+    new = TripleStore(spark, sf, "u").orders()
+    for perm in planner.PERMS:
+        assert new.has("table " + perm) and indexes.unsorted_neighbours(new.index(perm)).first()[0] == 0
+        assert bag(new.index(perm).select(*(F.col(k).alias(c) for c, k in zip(perm, indexes.KEY)))) == bag(new.encoded())
+
+
+def test_files_of_a_region_are_compared_by_name(spark, tmp_path):
+    for name, keys in (("a", [1, 2]), ("b", [3, 5, 4]), ("c", [6]), ("d", [9]), ("e", [8])):
+        spark.createDataFrame([(0, k, 0, 0) for k in keys], "region_id int, k1 long, k2 long, k3 long").coalesce(1).write.parquet(f"file://{tmp_path}/{name}")
+    kept = spark.read.parquet(*(f"file://{tmp_path}/{name}" for name in "abcde"))
+    assert indexes.unsorted_neighbours(kept).first()[0] == 2
+    assert "file_path" not in str(indexes.sorted_runs(kept, indexes.below_np).columns) and dict(indexes.sorted_runs(kept, indexes.below_np).dtypes)["file"] == "bigint"
