@@ -6,12 +6,13 @@ from pyspark.sql import functions as F
 
 from sixway.functions import varlen as vl
 from sixway.measures import compressed_sizes, folder_bytes
-from sixway.operators import baselines, indexes, joins
+from sixway.operators import baselines, indexes, joins, translate
 from sixway.operators.ids import decode_ids
 from sixway.plans import planner
 from sixway.plans.algebra import Group, Pattern
 from sixway.plans.execute import run
 from sixway.plans.parser import parse_query
+from sixway.sources import mapping
 from sixway.store import TripleStore, open_store
 from sixway.workloads import answers, codes
 
@@ -151,3 +152,22 @@ def test_files_of_a_region_are_compared_by_name(spark, tmp_path):
     kept = spark.read.parquet(*(f"file://{tmp_path}/{name}" for name in "abcde"))
     assert indexes.unsorted_neighbours(kept).first()[0] == 2
     assert "file_path" not in str(indexes.sorted_runs(kept, indexes.below_np).columns) and dict(indexes.sorted_runs(kept, indexes.below_np).dtypes)["file"] == "bigint"
+
+
+@pytest.mark.parametrize("dataset", ["u", "y", "s"])
+def test_wide_rows_are_the_triples(spark, sf, dataset, monkeypatch):
+    new = TripleStore(spark, sf, dataset)
+    monkeypatch.setattr(translate, "LOOKUP_ROWS", 100)
+    wide = translate.encode_triples(new.raw_wide(), new.translation(), translate.crowded_blocks(new.block_counts(), 70), mapping.shapes(dataset))
+    want = translate.encode_triples(mapping.triples(spark, sf, dataset), new.translation())
+    assert bag(wide) == bag(want) == bag(new.encoded()) and new.raw_rows() >= want.count()
+    back = decode_ids(want, new.ids(), ["s", "p", "o"])
+    assert bag(back) == bag(mapping.triples(spark, sf, dataset).select("s", "p", "o").distinct())
+
+
+def test_wide_rows_without_a_subject_or_an_object_give_no_fact(spark):
+    rows = [(0, 0, "a", "x"), (0, 0, "a", None), (0, 0, None, "x"), (1, 0, "x", "a")]
+    wide = spark.createDataFrame(rows, "block_id int, kind int, a0 string, a1 string")
+    words = spark.createDataFrame([(b, w, i) for b in (0, 1) for i, w in enumerate(["a", "x", "p", "q"])], "block_id int, label string, id long")
+    got = translate.encode_triples(wide, words, None, {0: [(0, "p", 1), (1, "q", 0)]})
+    assert bag(got) == bag(spark.createDataFrame([(0, 2, 1), (1, 3, 0), (1, 2, 0), (0, 3, 1)], "s long, p long, o long"))
