@@ -171,3 +171,13 @@ def test_wide_rows_without_a_subject_or_an_object_give_no_fact(spark):
     words = spark.createDataFrame([(b, w, i) for b in (0, 1) for i, w in enumerate(["a", "x", "p", "q"])], "block_id int, label string, id long")
     got = translate.encode_triples(wide, words, None, {0: [(0, "p", 1), (1, "q", 0)]})
     assert bag(got) == bag(spark.createDataFrame([(0, 2, 1), (1, 3, 0), (1, 2, 0), (0, 3, 1)], "s long, p long, o long"))
+
+
+def test_the_central_experiment_brings_the_fixed_relation_once(spark, sf, monkeypatch):
+    fixed, samples = answers.elastic_stores(spark, sf)
+    scanned = []
+    real = joins.scan_pattern
+    monkeypatch.setattr(joins, "scan_pattern", lambda st, *a: scanned.append(st) or real(st, *a))
+    got = answers.elastic_join_central(spark, sf)
+    assert sum(st is fixed for st in scanned) == 1 and all(st.has("regions pso") for st in (fixed, *samples.values()))
+    assert bag(got) == bag(answers.elastic_join_rows(spark, sf))
