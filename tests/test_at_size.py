@@ -181,3 +181,12 @@ def test_the_central_experiment_brings_the_fixed_relation_once(spark, sf, monkey
     got = answers.elastic_join_central(spark, sf)
     assert sum(st is fixed for st in scanned) == 1 and all(st.has("regions pso") for st in (fixed, *samples.values()))
     assert bag(got) == bag(answers.elastic_join_rows(spark, sf))
+
+
+@pytest.mark.parametrize("query", [answers.executed_steps, answers.estimate_quality])
+def test_the_suite_finds_its_orders_written(spark, sf, monkeypatch, query):
+    new, seen = TripleStore(spark, sf, "u"), []
+    monkeypatch.setattr(answers, "open_store", lambda *a: new)
+    monkeypatch.setattr(answers, "bindings", lambda st, *a, **k: seen.append([st.has("table " + p) for p in ("pos", "pso")]))
+    assert query(spark, sf).count() == 0
+    assert len(seen) == len(answers.BGPS) and all(map(all, seen))
